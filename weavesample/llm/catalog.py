@@ -6,16 +6,22 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from weavesample.llm import contamination
+from weavesample.llm import contamination, exact, mixing, sharding, urls
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op2_decontamination": contamination.query,
+        "op6_exact_dedup": exact.query,
+        "op8_url_filters": urls.query,
+        "op9_mixing": mixing.query,
+        "op10_sharding": sharding.query,
     }
 
 
 def oracle_sql() -> dict[str, str]:
     return {
         "op2_decontamination": contamination.ORACLE,
+        "op6_exact_dedup": exact.ORACLE,
+        "op9_mixing": mixing.ORACLE,
     }
