@@ -28,8 +28,6 @@ from pyspark.sql import functions as F
 from weavesample.llm import common, tokens
 
 WINDOW, GRAM = 50, 8
-#: Lists of places are sent to every task up to this estimate of their bytes; beyond it the texts are shuffled to them.
-SMALL_PLACES = 48 << 20
 
 _PATH = "doc_id long, text_hash long, at int, n int, node long, path long"
 
@@ -98,11 +96,9 @@ def _single_windows(window: int):
 
 def with_places(docs: DataFrame, places: DataFrame, fields: str) -> DataFrame:
     """docs joined with places(doc_id, text_hash, <fields>) gathered into one list per text."""
-    places = common.checkpointed(places)
     names = [f.strip() for f in fields.split(",")]
     lists = places.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct(*names)).alias("places"))
-    small = places.count() * (16 + 8 * len(names)) <= SMALL_PLACES
-    return docs.join(F.broadcast(lists) if small else lists, ["doc_id", "text_hash"], "left")
+    return docs.join(lists.hint("merge"), ["doc_id", "text_hash"], "left")
 
 
 def removable(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
