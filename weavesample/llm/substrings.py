@@ -106,7 +106,8 @@ def removable(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFr
     known = docs.where("doc_id is not null and text is not null")
     paths = common.checkpointed(known.select("doc_id", "text_hash", "text").mapInArrow(_paths(window, gram), _PATH))
     nodes = paths.groupBy("node").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), F.min("path").alias("one"), F.max("path").alias("other"))
-    nodes = nodes.where("low < high").select("node", "low", (F.col("one") != F.col("other")).alias("branches"))
+    # Written first, so that both sides of the join are read anew and a hot node can be split.
+    nodes = common.checkpointed(nodes.where("low < high").select("node", "low", (F.col("one") != F.col("other")).alias("branches")))
     shared = common.checkpointed(paths.join(nodes, "node"))
     place = ["doc_id", "text_hash", "at", "n"]
     straight = shared.where("not branches and doc_id > low").select(*place)
@@ -121,6 +122,7 @@ def removable(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFr
     windows = texts.select("doc_id", "text", "places").mapInArrow(_single_windows(window), "node long, path long, i int, word_hash long, doc_id long")
     windows = common.checkpointed(windows)
     lows = windows.groupBy("node", "word_hash").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("node", "word_hash", "low")
+    lows = common.checkpointed(lows)
     hit = windows.join(lows, ["node", "word_hash"]).where("low < doc_id").select("node", "path", "i").distinct()
     single = again.where("doc_id = first").join(hit, ["node", "path"]).select("doc_id", "text_hash", (F.col("at") + F.col("i")).alias("at"), F.lit(1).alias("n"))
     return straight.unionByName(copied).unionByName(single)
