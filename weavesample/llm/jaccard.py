@@ -75,6 +75,25 @@ def shingle_sets(data: np.ndarray, offsets: np.ndarray, size: int = SHINGLE) ->
     return row[new], grams[new]
 
 
+def bitmap(grams: np.ndarray) -> bytes:
+    """A power of two of bits, two per shingle at least, with the bit of each shingle set."""
+    bits = 1 << max(6, int(2 * len(grams) - 1).bit_length())
+    out = np.zeros(bits, np.uint8)
+    out[(grams & np.uint64(bits - 1)).astype(np.int64)] = 1
+    return np.packbits(out, bitorder="little").tobytes()
+
+
+def _may_link(a: np.ndarray, n: int, b: np.ndarray, m: int) -> bool:
+    """False only where sets of n and m shingles with these bitmaps (as 64-bit words) differ in too many shingles."""
+    if not n or not m or 3 * max(n, m) > 4 * min(n, m):
+        return False
+    while len(a) > len(b):
+        a = a[: len(a) // 2] | a[len(a) // 2 :]
+    while len(b) > len(a):
+        b = b[: len(b) // 2] | b[len(b) // 2 :]
+    return int(np.bitwise_count(a ^ b).sum()) <= (n + m) // 7
+
+
 def _totals(row: np.ndarray, values: np.ndarray, rows: int) -> np.ndarray:
     out = np.zeros(rows, np.uint64)
     np.add.at(out, row, values)
@@ -82,9 +101,9 @@ def _totals(row: np.ndarray, values: np.ndarray, rows: int) -> np.ndarray:
 
 
 def _set_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows (doc_id, text_hash, n, set_a, set_b, hot); the first row of a stretch carries shingles frequent in it."""
+    """Rows (doc_id, text_hash, n, set_a, set_b, bits, hot); the first row of a stretch carries shingles frequent in it."""
     for batch in batches:
-        n, a, b, seen, since, rows, hot = [], [], [], [], 0, 0, {}
+        n, a, b, bits, seen, since, rows, hot = [], [], [], [], [], 0, 0, {}
 
         def flush() -> None:
             nonlocal seen, since, rows
@@ -99,6 +118,8 @@ def _set_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             n.append(np.bincount(row, minlength=hi - lo))
             a.append(_totals(row, tokens.mix(grams ^ _C[0]), hi - lo))
             b.append(_totals(row, tokens.mix(grams ^ _C[1]), hi - lo))
+            cut = np.searchsorted(row, np.arange(hi - lo + 1))
+            bits += [bitmap(grams[x:y]) if y > x else None for x, y in zip(cut, cut[1:], strict=False)]
             seen.append(grams)
             since, rows = since + len(grams), rows + hi - lo
             if since > 3_000_000:
@@ -108,8 +129,8 @@ def _set_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             top = sorted(hot.items(), key=lambda x: (-x[1], x[0]))[:HOT_SHINGLES]
             lists = [[{"s": s - (1 << 64) if s >> 63 else s, "c": c} for s, c in top]] + [None] * (batch.num_rows - 1)
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), batch.column(batch.schema.get_field_index("text_hash")), pa.array(np.concatenate(n), pa.int64()), pa.array(np.concatenate(a).view(np.int64)), pa.array(np.concatenate(b).view(np.int64)), pa.array(lists, pa.list_(pa.struct([("s", pa.int64()), ("c", pa.int64())])))],
-                names=["doc_id", "text_hash", "n", "set_a", "set_b", "hot"],
+                [batch.column(0), batch.column(batch.schema.get_field_index("text_hash")), pa.array(np.concatenate(n), pa.int64()), pa.array(np.concatenate(a).view(np.int64)), pa.array(np.concatenate(b).view(np.int64)), pa.array(bits, pa.binary()), pa.array(lists, pa.list_(pa.struct([("s", pa.int64()), ("c", pa.int64())])))],
+                names=["doc_id", "text_hash", "n", "set_a", "set_b", "bits", "hot"],
             )
 
 
@@ -315,31 +336,42 @@ def _similar(a: np.ndarray, b: np.ndarray) -> bool:
     return 100 * same >= 75 * (len(a) + len(b) - same)
 
 
-def _verify_stars(table: pa.Table) -> pa.Table:
-    centre, doc = table.column("a").to_numpy(), table.column("doc_id").to_numpy()
-    blobs = table.column("items")
-    sets = lambda i: np.frombuffer(blobs[int(i)].as_py(), np.uint64)
-    links = set()
-    order = np.argsort(centre, kind="stable")
-    start, length = _runs(centre[order])
-    for s, n in zip(start, length, strict=True):
-        mine = order[s : s + n]
-        own = [sets(i) for i in mine[doc[mine] == centre[mine]]]
-        for i in mine[doc[mine] != centre[mine]]:
-            other = sets(i)
-            if any(_similar(x, other) for x in own):
-                links.add((int(centre[i]), int(doc[i])))
-    return pa.table([pa.array([x for x, _ in sorted(links)], pa.int64()), pa.array([x for _, x in sorted(links)], pa.int64())], names=["a", "b"])
-
-
-def verified(docs: DataFrame, edges: DataFrame) -> DataFrame:
-    """The edges (a, b) whose sets link. Sets meet in cells by their centre a; a large centre is split."""
+def _stars(test):
+    """For cells of rows (a, doc_id, n, items): the pairs of a centre's row (doc_id = a) and another that pass the test."""
+
+    def run(table: pa.Table) -> pa.Table:
+        centre, doc, n = (table.column(c).to_numpy() for c in ("a", "doc_id", "n"))
+        blobs = table.column("items")
+        at = lambda i: (np.frombuffer(blobs[int(i)].as_py(), np.uint64), int(n[i]))
+        links = set()
+        order = np.argsort(centre, kind="stable")
+        start, length = _runs(centre[order])
+        for s, count in zip(start, length, strict=True):
+            mine = order[s : s + count]
+            own = [at(i) for i in mine[doc[mine] == centre[mine]]]
+            for i in mine[doc[mine] != centre[mine]]:
+                other = at(i)
+                if any(test(*x, *other) for x in own):
+                    links.add((int(centre[i]), int(doc[i])))
+        return pa.table([pa.array([x for x, _ in sorted(links)], pa.int64()), pa.array([x for _, x in sorted(links)], pa.int64())], names=["a", "b"])
+
+    return run
+
+
+def _dealt(edges: DataFrame) -> DataFrame:
+    """Places (doc_id, cell, a) of edges(a, b): cells by the centre a; a large centre is split."""
     degree = edges.groupBy("a").agg((F.floor((F.count("*") - 1) / AROUND) + 1).alias("parts"))
     cells = max(1, -(-edges.count() * 3 // 2 // CELL_SETS))
     dealt = edges.join(degree, "a").withColumn("cell", F.pmod(F.xxhash64("a", F.pmod(F.xxhash64("b"), "parts")), F.lit(cells)).cast("int"))
-    places = dealt.select(F.col("b").alias("doc_id"), "cell", "a").union(dealt.select("a", "cell", "a").distinct())
-    sets = _sets_at(docs, common.checkpointed(places), ["cell", "a"])
-    return common.checkpointed(sets.groupBy("cell").applyInArrow(_verify_stars, "a long, b long").distinct())
+    return common.checkpointed(dealt.select(F.col("b").alias("doc_id"), "cell", "a").union(dealt.select("a", "cell", "a").distinct()))
+
+
+def verified(docs: DataFrame, bitmaps: DataFrame, edges: DataFrame) -> DataFrame:
+    """The edges (a, b) whose sets link. Bitmaps(doc_id, n, bits) rule most of them out; the rest is compared whole."""
+    rows = _dealt(edges).join(bitmaps.withColumnRenamed("bits", "items"), "doc_id").select("cell", "a", "doc_id", "n", "items")
+    rest = common.checkpointed(rows.groupBy("cell").applyInArrow(_stars(_may_link), "a long, b long").distinct())
+    sets = _sets_at(docs, _dealt(rest), ["cell", "a"]).withColumn("n", F.octet_length("items") / 8)
+    return common.checkpointed(sets.groupBy("cell").applyInArrow(_stars(lambda x, n, y, m: _similar(x, y)), "a long, b long").distinct())
 
 
 def _verify_block(table: pa.Table) -> pa.Table:
@@ -399,7 +431,7 @@ def _block_links(docs: DataFrame, families: DataFrame, found: DataFrame) -> Data
 def joined(docs: DataFrame) -> DataFrame:
     """docs(doc_id, text) to doc_id, n_shingles, component_id; one row per document."""
     docs = docs.select("doc_id", "text", F.xxhash64("text").alias("text_hash"))
-    sets = common.checkpointed(docs.mapInArrow(_set_rows, "doc_id long, text_hash long, n long, set_a long, set_b long, hot array<struct<s:long,c:long>>"))
+    sets = common.checkpointed(docs.mapInArrow(_set_rows, "doc_id long, text_hash long, n long, set_a long, set_b long, bits binary, hot array<struct<s:long,c:long>>"))
     same = ["n", "set_a", "set_b"]
     known = sets.where("doc_id is not null and n > 0")
     first = common.checkpointed(known.groupBy(*same).agg(F.min("doc_id").alias("first")))
@@ -412,7 +444,7 @@ def joined(docs: DataFrame) -> DataFrame:
     small = spare.count() * 24 <= SMALL_PLACES
     own = docs.where("doc_id is not null and text is not null").join(F.broadcast(spare) if small else spare, ["doc_id", "text_hash"], "left_anti").select("doc_id", "text")
     edges = candidates(own, hot, max(8, -(-total * 2 // 3 // CELL_SIGNATURES)))
-    links = verified(own, edges.select("a", "b"))
+    links = verified(own, sets.where("n > 0").select("doc_id", "n", "bits"), edges.select("a", "b"))
     # An id that stands on several sets is one node.
     several = copies.where("first is not null").groupBy("doc_id").agg(F.min("first").alias("a"), F.max("first").alias("z")).where("a < z")
     twins = copies.join(several, "doc_id").where("first <> a").select("a", F.col("first").alias("b"))
