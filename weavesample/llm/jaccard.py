@@ -11,9 +11,10 @@ differ in fewer segments than there are (pigeonhole). Two allocations are weighe
 
 Signatures are packed by the thousand into binary cells, so a shuffled row carries many. A signature that many texts
 of one task share leaves only its smallest id for other tasks; the rest is a star around it. Within a cell, few
-owners give all their pairs, many give a star. All candidates are verified on whole sets. Owners of frequent
-signatures form families: if a family is not one component after the stars are verified, its stray members are
-compared with all members, block by block, so no link between components is lost, and no list of pairs is built.
+owners give all their pairs, many give a star. All candidates are verified, first by bitmaps and then on whole sets.
+The owners around a star's centre are a group: if a group is not one component after the stars are verified, its
+stray members are compared with all members, block by block, so no link between components is lost, and no list of
+pairs is built.
 
 Nulls: a null or blank text has no shingles and links with nothing; its component is its own id. A document without
 id has no component. Rows that share an id are one node. An empty table gives no rows.
@@ -39,7 +40,7 @@ CELL_SIGNATURES, PACK = 1_500_000, 1_500_000
 #: Runs of equal signatures up to this size give all pairs; in a task, runs from MANY on leave one owner.
 FEW, MANY = 8, 32
 #: Sets per verification cell, sets of one side of a block, candidates around one centre before they are split.
-CELL_SETS, BLOCK, AROUND = 2_000, 512, 256
+CELL_SETS, BLOCK, AROUND = 2_000, 1_024, 256
 SMALL_PLACES = 48 << 20
 
 _C = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5)]
@@ -191,19 +192,23 @@ def _runs(sig: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return start, np.diff(np.append(start, len(sig)))
 
 
-def _star(doc: np.ndarray, start: np.ndarray, length: np.ndarray) -> np.ndarray:
-    """Edges (centre, other, 1) of runs; the centre is the smallest id. Owners must be sorted within runs."""
+#: Why two owners are candidates: both stand in a short run, in a star of a cell, or in a star within a task.
+SHORT, CELL, TASK = 0, 1, 2
+
+
+def _star(doc: np.ndarray, start: np.ndarray, length: np.ndarray, kind: int) -> np.ndarray:
+    """Edges (centre, other, kind) of runs; the centre is the smallest id. Owners must be sorted within runs."""
     of = np.repeat(start, length)
     at = of + np.arange(len(of)) - np.repeat(np.cumsum(length) - length, length)
-    edges = np.stack([doc[of], doc[at], np.ones(len(of), np.int64)], 1)
+    edges = np.stack([doc[of], doc[at], np.full(len(of), kind, np.int64)], 1)
     return edges[edges[:, 0] != edges[:, 1]]
 
 
 def _distinct(edges: list[np.ndarray]) -> np.ndarray:
     edges = np.concatenate([np.zeros((0, 3), np.int64), *edges])
-    edges = edges[np.lexsort((-edges[:, 2], edges[:, 1], edges[:, 0]))]
+    edges = edges[np.lexsort((edges[:, 2], edges[:, 1], edges[:, 0]))]
     keep = np.ones(len(edges), bool)
-    keep[1:] = (edges[1:, :2] != edges[:-1, :2]).any(1)
+    keep[1:] = (edges[1:] != edges[:-1]).any(1)
     return edges[keep]
 
 
@@ -214,13 +219,14 @@ def _pack(sig: np.ndarray, doc: np.ndarray, size: np.ndarray, cells: int) -> Ite
     order = np.lexsort((doc, sig))
     start, length = _runs(sig[order])
     many = length >= MANY
-    edges = _distinct([_star(doc[order], start[many], length[many])])
-    drop = np.zeros(len(sig), bool)
+    edges = _distinct([_star(doc[order], start[many], length[many], TASK)])
+    drop, stands = np.zeros(len(sig), bool), np.zeros(len(sig), bool)
     of = np.repeat(np.where(many, start, -1), length)
     drop[order] = (of >= 0) & (np.arange(len(sig)) != of)
+    stands[order] = of >= 0
     # Stars need no meeting place: they are spread evenly.
     spread = (tokens.mix(edges[:, 1].astype(np.uint64)) % np.uint64(cells)).astype(np.int64)
-    sig, doc, size, cell, short = (x[~drop] for x in (sig, doc, size, cell, short))
+    doc, size, cell, short, stands = (x[~drop] for x in (doc, size, cell, short, stands))
     order = np.argsort(cell, kind="stable")
     cut = np.searchsorted(cell[order], np.arange(cells + 1))
     edge_order = np.argsort(spread, kind="stable")
@@ -231,11 +237,12 @@ def _pack(sig: np.ndarray, doc: np.ndarray, size: np.ndarray, cells: int) -> Ite
             who, first, which = np.unique(doc[mine], return_index=True, return_inverse=True)
             s = short[mine]
             head = np.array([len(who), len(mine), len(star)], np.int64)
-            parts = [head, who, size[mine][first].astype(np.int32), which.astype(np.uint32), (s & np.uint64(0xFFFFFFFF)).astype(np.uint32), (s >> np.uint64(32)).astype(np.uint8), star.astype(np.int64)]
+            parts = [head, who, size[mine][first].astype(np.int32), (which | stands[mine].astype(np.int64) << 31).astype(np.uint32), (s & np.uint64(0xFFFFFFFF)).astype(np.uint32), (s >> np.uint64(32)).astype(np.uint8), star.astype(np.int64)]
             yield c, b"".join(np.ascontiguousarray(x).tobytes() for x in parts)
 
 
-def _unpack(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def _unpack(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Signatures, owners, sizes, whether the owner stands for many of its task, and the task's stars."""
     w, k, e = (int(x) for x in np.frombuffer(blob, np.int64, 3))
     at = 24
     out = []
@@ -243,7 +250,8 @@ def _unpack(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray
         out.append(np.frombuffer(blob, kind, n, at))
         at += n * np.dtype(kind).itemsize
     who, size, which, low, high, star = out
-    return low.astype(np.uint64) | high.astype(np.uint64) << np.uint64(32), who[which], size[which].astype(np.int64), star.reshape(-1, 2)
+    owner = which & np.uint32(0x7FFFFFFF)
+    return low.astype(np.uint64) | high.astype(np.uint64) << np.uint64(32), who[owner], size[owner].astype(np.int64), which >> np.uint32(31), star.reshape(-1, 2)
 
 
 def _packed(hot: np.ndarray, cells: int):
@@ -278,31 +286,46 @@ def _packed(hot: np.ndarray, cells: int):
 
 
 def _meet(table: pa.Table) -> pa.Table:
-    """Candidate edges (a, b, hot) of one cell."""
+    """Candidate edges (a, b, kind) of one cell."""
     parts = [_unpack(x.as_py()) for x in table.column("blob")]
-    sig, doc, size = (np.concatenate([p[i] for p in parts]) for i in range(3))
-    edges = [np.hstack([p[3], np.ones((len(p[3]), 1), np.int64)]) for p in parts]
+    sig, doc, size, stands = (np.concatenate([p[i] for p in parts]) for i in range(4))
+    edges = [np.hstack([p[4], np.full((len(p[4]), 1), TASK)]) for p in parts]
     del parts
     order = np.lexsort((doc, sig))
-    sig, doc, size = sig[order], doc[order], size[order]
+    sig, doc, size, stands = sig[order], doc[order], size[order], stands[order]
     start, length = _runs(sig)
-    few = np.repeat(length <= FEW, length)
-    edges.append(_star(doc, start[length > FEW], length[length > FEW]))
-    for gap in range(1, FEW):
-        i = np.flatnonzero((sig[gap:] == sig[:-gap]) & few[gap:]) if len(sig) > gap else np.zeros(0, np.int64)
-        j = i + gap
-        ok = (doc[i] != doc[j]) & ~((size[i] & size[j] & 1) == 1) & (3 * np.maximum(size[i] >> 1, size[j] >> 1) <= 4 * np.minimum(size[i] >> 1, size[j] >> 1))
-        i, j = i[ok], j[ok]
-        edges.append(np.stack([np.minimum(doc[i], doc[j]), np.maximum(doc[i], doc[j]), np.zeros(len(i), np.int64)], 1))
+    if len(start):
+        large = (length > FEW) | (length > 1) & (np.maximum.reduceat(stands, start) > 0)
+        few = np.repeat(~large, length)
+        edges.append(_star(doc, start[large], length[large], CELL))
+        for gap in range(1, min(FEW, len(sig))):
+            i = np.flatnonzero((sig[gap:] == sig[:-gap]) & few[gap:])
+            j = i + gap
+            ok = (doc[i] != doc[j]) & ~((size[i] & size[j] & 1) == 1) & (3 * np.maximum(size[i] >> 1, size[j] >> 1) <= 4 * np.minimum(size[i] >> 1, size[j] >> 1))
+            i, j = i[ok], j[ok]
+            edges.append(np.stack([np.minimum(doc[i], doc[j]), np.maximum(doc[i], doc[j]), np.full(len(i), SHORT)], 1))
     out = _distinct(edges)
-    return pa.table([pa.array(out[:, 0]), pa.array(out[:, 1]), pa.array(out[:, 2])], names=["a", "b", "hot"])
+    return pa.table([pa.array(out[:, 0]), pa.array(out[:, 1]), pa.array(out[:, 2])], names=["a", "b", "kind"])
 
 
 def candidates(docs: DataFrame, hot: np.ndarray, cells: int) -> DataFrame:
-    """Candidate edges (a, b, hot) between docs(doc_id, text)."""
+    """Candidate edges (a, b, in_cell, in_task) between docs(doc_id, text); the flags tell stars."""
     packed = docs.select("doc_id", "text").mapInArrow(_packed(hot, cells), "cell int, blob binary")
-    met = packed.groupBy("cell").applyInArrow(_meet, "a long, b long, hot long")
-    return common.checkpointed(met.groupBy("a", "b").agg(F.max("hot").alias("hot")))
+    met = packed.groupBy("cell").applyInArrow(_meet, "a long, b long, kind long")
+    return common.checkpointed(met.groupBy("a", "b").agg(F.bool_or(F.col("kind") == CELL).alias("in_cell"), F.bool_or(F.col("kind") == TASK).alias("in_task")))
+
+
+def star_groups(edges: DataFrame) -> DataFrame:
+    """(family, doc_id): around each centre, all owners of its frequent signatures.
+
+    A centre of a cell gathers the owners that met it there, and those for whom they stand in their tasks.
+    """
+    cell = edges.where("in_cell").select(F.col("a").alias("family"), F.col("b").alias("doc_id"))
+    cell = cell.union(cell.select("family", "family")).distinct()
+    task = edges.where("in_task").select(F.col("a").alias("doc_id"), F.col("b").alias("other"))
+    beyond = cell.join(task, "doc_id").select("family", F.col("other").alias("doc_id"))
+    alone = task.select(F.col("doc_id").alias("family"), F.col("other").alias("doc_id"))
+    return common.checkpointed(cell.union(beyond).union(alone).union(alone.select("family", "family")).distinct())
 
 
 def _sets_at(docs: DataFrame, places: DataFrame, fields: list[str]) -> DataFrame:
@@ -409,22 +432,21 @@ def _verify_block(table: pa.Table) -> pa.Table:
     return pa.table([pa.array([x for x, _ in links], pa.int64()), pa.array([x for _, x in links], pa.int64())], names=["a", "b"])
 
 
-def _block_links(docs: DataFrame, families: DataFrame, found: DataFrame) -> DataFrame:
-    """Links across components inside families(node, component): strays against all members, in blocks."""
-    at = families.select(F.col("node").alias("doc_id"), F.col("component").alias("family")).join(found.withColumnRenamed("node", "doc_id"), "doc_id", "left")
+def _block_links(docs: DataFrame, groups: DataFrame, found: DataFrame) -> DataFrame:
+    """Links across components inside groups(family, doc_id): strays against all members, in blocks."""
+    at = groups.join(found.select(F.col("node").alias("doc_id"), "component"), "doc_id", "left")
     at = common.checkpointed(at.select("doc_id", "family", F.coalesce("component", "doc_id").alias("part")))
     sizes = at.groupBy("family", "part").count()
     top = sizes.groupBy("family").agg(F.max(F.struct("count", (-F.col("part")).alias("p"))).alias("x"), F.count("*").alias("parts"), F.sum("count").alias("members")).where("parts > 1")
-    at = at.join(top.select("family", (-F.col("x.p")).alias("top"), (F.floor((F.col("members") - 1) / BLOCK) + 1).alias("blocks")), "family")
-    at = at.withColumn("block", F.pmod(F.xxhash64("doc_id"), "blocks").cast("int"))
+    top = common.checkpointed(top.select("family", (-F.col("x.p")).alias("top"), (F.floor((F.col("members") - 1) / BLOCK) + 1).alias("blocks")))
+    at = at.join(top, "family").withColumn("block", F.pmod(F.xxhash64("doc_id"), "blocks").cast("int"))
     strays = at.where("part <> top")
-    rows = strays.select("family", "block", "blocks").distinct()
     cell = ["family", "bi", "bj"]
-    mine = strays.select("doc_id", "family", F.col("block").alias("bi"), F.explode(F.sequence(F.lit(0), (F.col("blocks") - 1).cast("int"))).alias("bj"), F.lit(0).alias("side"))
-    other = at.join(rows.select("family", F.col("block").alias("bi")), "family").select("doc_id", "family", "bi", F.col("block").alias("bj"), F.when((F.col("part") != F.col("top")) & (F.col("bi") == F.col("block")), 2).otherwise(1).alias("side"))
-    # A stray meets its own block once, on both sides.
-    places = mine.where("not (bi = bj)").join(strays.select("doc_id", "block"), "doc_id").where("block = bi").drop("block").unionByName(other)
-    sets = _sets_at(docs, common.checkpointed(places), [*cell, "side"])
+    rows = strays.select("family", F.col("block").alias("bi")).distinct()
+    mine = strays.select("doc_id", "family", F.col("block").alias("bi"), F.explode(F.sequence(F.lit(0), (F.col("blocks") - 1).cast("int"))).alias("bj"), F.lit(0).alias("side")).where("bi <> bj")
+    # In the block of its own, a stray stands on both sides.
+    other = at.join(rows, "family").select("doc_id", "family", "bi", F.col("block").alias("bj"), F.when((F.col("part") != F.col("top")) & (F.col("bi") == F.col("block")), 2).otherwise(1).alias("side"))
+    sets = _sets_at(docs, common.checkpointed(mine.unionByName(other)), [*cell, "side"])
     return common.checkpointed(sets.groupBy(*cell).applyInArrow(_verify_block, "a long, b long").distinct())
 
 
@@ -450,8 +472,7 @@ def joined(docs: DataFrame) -> DataFrame:
     twins = copies.join(several, "doc_id").where("first <> a").select("a", F.col("first").alias("b"))
     links = common.checkpointed(links.union(twins))
     found = common.checkpointed(common.components(links))
-    families = common.components(edges.where("hot = 1").select("a", "b"))
-    more = _block_links(own, families, found)
+    more = _block_links(own, star_groups(edges), found)
     if more.limit(1).count():
         found = common.checkpointed(common.components(links.union(more)))
     out = copies.join(found.withColumnRenamed("node", "first"), "first", "left")
