@@ -109,6 +109,10 @@ def _joined(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", F.get(names, s["rank"]), s["start"], s["end"])), ",")
 
 
+def _count(spans: Column, rank: int) -> Column:
+    return F.size(F.filter(spans, lambda s: s["rank"] == rank)).cast("long")
+
+
 def scanned(docs: DataFrame, classes=CLASSES, allow=ALLOWED) -> DataFrame:
     """docs(text, ...) with ``base`` and ``found`` (arrays of spans: start, rank of the kind, end) added."""
     docs = docs.drop(*({"base", "found"} & set(docs.columns)))
@@ -126,5 +130,5 @@ def scanned(docs: DataFrame, classes=CLASSES, allow=ALLOWED) -> DataFrame:
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = scanned(common.read(spark, sf_dir, "documents").select("doc_id", "text"))
-    counts = [F.size(F.filter("base", lambda s, i=i: s["rank"] == i)).cast("long").alias(f"n_{k}") for i, k in enumerate(KINDS[:3])]
+    counts = [_count(F.col("base"), i).alias(f"n_{k}") for i, k in enumerate(KINDS[:3])]
     return out.select("doc_id", *counts, F.sha2(_joined(F.col("base")), 256).alias("base_sha256"), _joined(F.col("found")).alias("spans"))
