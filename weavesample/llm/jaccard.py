@@ -212,13 +212,13 @@ def _distinct(edges: list[np.ndarray]) -> np.ndarray:
     return edges[keep]
 
 
-def _pack(sig: np.ndarray, doc: np.ndarray, size: np.ndarray, cells: int) -> Iterator[tuple[int, bytes]]:
+def _pack(sig: np.ndarray, doc: np.ndarray, size: np.ndarray, cells: int, many_from: int) -> Iterator[tuple[int, bytes]]:
     """Cell and bytes: signatures with owners, and stars of signatures that many owners here share."""
     cell = ((sig >> np.uint64(40)) % np.uint64(cells)).astype(np.int64)
     short = sig & np.uint64((1 << 40) - 1)
     order = np.lexsort((doc, sig))
     start, length = _runs(sig[order])
-    many = length >= MANY
+    many = length >= many_from
     edges = _distinct([_star(doc[order], start[many], length[many], TASK)])
     drop, stands = np.zeros(len(sig), bool), np.zeros(len(sig), bool)
     of = np.repeat(np.where(many, start, -1), length)
@@ -254,7 +254,7 @@ def _unpack(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray
     return low.astype(np.uint64) | high.astype(np.uint64) << np.uint64(32), who[owner], size[owner].astype(np.int64), which >> np.uint32(31), star.reshape(-1, 2)
 
 
-def _packed(hot: np.ndarray, cells: int):
+def _packed(hot: np.ndarray, cells: int, many: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         have: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
         count = 0
@@ -263,7 +263,7 @@ def _packed(hot: np.ndarray, cells: int):
             nonlocal have, count
             if have:
                 sig, doc, size = (np.concatenate(x) for x in zip(*have, strict=True))
-                rows = list(_pack(sig, doc, size, cells))
+                rows = list(_pack(sig, doc, size, cells, many))
                 for lo in range(0, len(rows), 64):
                     part = rows[lo : lo + 64]
                     yield pa.RecordBatch.from_arrays([pa.array([c for c, _ in part], pa.int32()), pa.array([x for _, x in part], pa.binary())], names=["cell", "blob"])
@@ -285,33 +285,36 @@ def _packed(hot: np.ndarray, cells: int):
     return run
 
 
-def _meet(table: pa.Table) -> pa.Table:
-    """Candidate edges (a, b, kind) of one cell."""
-    parts = [_unpack(x.as_py()) for x in table.column("blob")]
-    sig, doc, size, stands = (np.concatenate([p[i] for p in parts]) for i in range(4))
-    edges = [np.hstack([p[4], np.full((len(p[4]), 1), TASK)]) for p in parts]
-    del parts
-    order = np.lexsort((doc, sig))
-    sig, doc, size, stands = sig[order], doc[order], size[order], stands[order]
-    start, length = _runs(sig)
-    if len(start):
-        large = (length > FEW) | (length > 1) & (np.maximum.reduceat(stands, start) > 0)
-        few = np.repeat(~large, length)
-        edges.append(_star(doc, start[large], length[large], CELL))
-        for gap in range(1, min(FEW, len(sig))):
-            i = np.flatnonzero((sig[gap:] == sig[:-gap]) & few[gap:])
-            j = i + gap
-            ok = (doc[i] != doc[j]) & ~((size[i] & size[j] & 1) == 1) & (3 * np.maximum(size[i] >> 1, size[j] >> 1) <= 4 * np.minimum(size[i] >> 1, size[j] >> 1))
-            i, j = i[ok], j[ok]
-            edges.append(np.stack([np.minimum(doc[i], doc[j]), np.maximum(doc[i], doc[j]), np.full(len(i), SHORT)], 1))
-    out = _distinct(edges)
-    return pa.table([pa.array(out[:, 0]), pa.array(out[:, 1]), pa.array(out[:, 2])], names=["a", "b", "kind"])
-
-
-def candidates(docs: DataFrame, hot: np.ndarray, cells: int) -> DataFrame:
+def _meet(few_to: int):
+    def run(table: pa.Table) -> pa.Table:
+        """Candidate edges (a, b, kind) of one cell."""
+        parts = [_unpack(x.as_py()) for x in table.column("blob")]
+        sig, doc, size, stands = (np.concatenate([p[i] for p in parts]) for i in range(4))
+        edges = [np.hstack([p[4], np.full((len(p[4]), 1), TASK)]) for p in parts]
+        del parts
+        order = np.lexsort((doc, sig))
+        sig, doc, size, stands = sig[order], doc[order], size[order], stands[order]
+        start, length = _runs(sig)
+        if len(start):
+            large = (length > few_to) | (length > 1) & (np.maximum.reduceat(stands, start) > 0)
+            few = np.repeat(~large, length)
+            edges.append(_star(doc, start[large], length[large], CELL))
+            for gap in range(1, min(few_to, len(sig))):
+                i = np.flatnonzero((sig[gap:] == sig[:-gap]) & few[gap:])
+                j = i + gap
+                ok = (doc[i] != doc[j]) & ~((size[i] & size[j] & 1) == 1) & (3 * np.maximum(size[i] >> 1, size[j] >> 1) <= 4 * np.minimum(size[i] >> 1, size[j] >> 1))
+                i, j = i[ok], j[ok]
+                edges.append(np.stack([np.minimum(doc[i], doc[j]), np.maximum(doc[i], doc[j]), np.full(len(i), SHORT)], 1))
+        out = _distinct(edges)
+        return pa.table([pa.array(out[:, 0]), pa.array(out[:, 1]), pa.array(out[:, 2])], names=["a", "b", "kind"])
+
+    return run
+
+
+def candidates(docs: DataFrame, hot: np.ndarray, cells: int, few: int = FEW, many: int = MANY) -> DataFrame:
     """Candidate edges (a, b, in_cell, in_task) between docs(doc_id, text); the flags tell stars."""
-    packed = docs.select("doc_id", "text").mapInArrow(_packed(hot, cells), "cell int, blob binary")
-    met = packed.groupBy("cell").applyInArrow(_meet, "a long, b long, kind long")
+    packed = docs.select("doc_id", "text").mapInArrow(_packed(hot, cells, many), "cell int, blob binary")
+    met = packed.groupBy("cell").applyInArrow(_meet(few), "a long, b long, kind long")
     return common.checkpointed(met.groupBy("a", "b").agg(F.bool_or(F.col("kind") == CELL).alias("in_cell"), F.bool_or(F.col("kind") == TASK).alias("in_task")))
 
 
@@ -432,25 +435,58 @@ def _verify_block(table: pa.Table) -> pa.Table:
     return pa.table([pa.array([x for x, _ in links], pa.int64()), pa.array([x for _, x in links], pa.int64())], names=["a", "b"])
 
 
-def _block_links(docs: DataFrame, groups: DataFrame, found: DataFrame) -> DataFrame:
-    """Links across components inside groups(family, doc_id): strays against all members, in blocks."""
+def _promising(table: pa.Table) -> pa.Table:
+    """The rows of one block with a partner of another component on the other side whose bitmap does not rule it out."""
+    doc, side, part, n = (table.column(c).to_numpy() for c in ("doc_id", "side", "part", "n"))
+    bits = [np.frombuffer(x.as_py(), np.uint64) for x in table.column("bits")]
+    width = np.array([len(x) for x in bits])
+    flagged = np.zeros(len(doc), bool)
+
+    def folded(rows: np.ndarray, to: int) -> np.ndarray:
+        out = np.stack([bits[i] for i in rows])
+        while out.shape[1] > to:
+            out = out[:, : out.shape[1] // 2] | out[:, out.shape[1] // 2 :]
+        return out
+
+    for w in np.unique(width[side != 1]):
+        left = np.flatnonzero((side != 1) & (width == w))
+        for v in np.unique(width[(side != 0) & (width >= w // 2) & (width <= 2 * w)]):
+            right = np.flatnonzero((side != 0) & (width == v))
+            grid, other = folded(left, min(w, v)), folded(right, min(w, v))
+            for i, row in zip(left, grid, strict=True):
+                fits = (part[right] != part[i]) & (3 * np.maximum(n[right], n[i]) <= 4 * np.minimum(n[right], n[i]))
+                near = right[fits]
+                if len(near):
+                    near = near[np.bitwise_count(other[fits] ^ row).sum(1) <= (n[near] + n[i]) // 7]
+                    flagged[near] = True
+                    flagged[i] |= len(near) > 0
+    return table.select(["family", "bi", "bj", "side", "doc_id"]).filter(pa.array(flagged))
+
+
+def _block_links(docs: DataFrame, bitmaps: DataFrame, groups: DataFrame, found: DataFrame, block: int) -> DataFrame:
+    """Links across components inside groups(family, doc_id): strays against all members, in blocks.
+
+    Bitmaps tell which rows of a block have any promising partner; only those send their whole sets.
+    """
     at = groups.join(found.select(F.col("node").alias("doc_id"), "component"), "doc_id", "left")
     at = common.checkpointed(at.select("doc_id", "family", F.coalesce("component", "doc_id").alias("part")))
     sizes = at.groupBy("family", "part").count()
     top = sizes.groupBy("family").agg(F.max(F.struct("count", (-F.col("part")).alias("p"))).alias("x"), F.count("*").alias("parts"), F.sum("count").alias("members")).where("parts > 1")
-    top = common.checkpointed(top.select("family", (-F.col("x.p")).alias("top"), (F.floor((F.col("members") - 1) / BLOCK) + 1).alias("blocks")))
+    top = common.checkpointed(top.select("family", (-F.col("x.p")).alias("top"), (F.floor((F.col("members") - 1) / block) + 1).alias("blocks")))
     at = at.join(top, "family").withColumn("block", F.pmod(F.xxhash64("doc_id"), "blocks").cast("int"))
     strays = at.where("part <> top")
     cell = ["family", "bi", "bj"]
     rows = strays.select("family", F.col("block").alias("bi")).distinct()
-    mine = strays.select("doc_id", "family", F.col("block").alias("bi"), F.explode(F.sequence(F.lit(0), (F.col("blocks") - 1).cast("int"))).alias("bj"), F.lit(0).alias("side")).where("bi <> bj")
+    mine = strays.select("doc_id", "family", "part", F.col("block").alias("bi"), F.explode(F.sequence(F.lit(0), (F.col("blocks") - 1).cast("int"))).alias("bj"), F.lit(0).alias("side")).where("bi <> bj")
     # In the block of its own, a stray stands on both sides.
-    other = at.join(rows, "family").select("doc_id", "family", "bi", F.col("block").alias("bj"), F.when((F.col("part") != F.col("top")) & (F.col("bi") == F.col("block")), 2).otherwise(1).alias("side"))
-    sets = _sets_at(docs, common.checkpointed(mine.unionByName(other)), [*cell, "side"])
+    other = at.join(rows, "family").select("doc_id", "family", "part", "bi", F.col("block").alias("bj"), F.when((F.col("part") != F.col("top")) & (F.col("bi") == F.col("block")), 2).otherwise(1).alias("side"))
+    seen = mine.unionByName(other).join(bitmaps, "doc_id").select(*cell, "side", "part", "doc_id", "n", "bits")
+    rest = common.checkpointed(seen.groupBy(*cell).applyInArrow(_promising, "family long, bi int, bj int, side int, doc_id long").distinct())
+    sets = _sets_at(docs, rest, [*cell, "side"])
     return common.checkpointed(sets.groupBy(*cell).applyInArrow(_verify_block, "a long, b long").distinct())
 
 
-def joined(docs: DataFrame) -> DataFrame:
+def joined(docs: DataFrame, few: int = FEW, many: int = MANY, block: int = BLOCK) -> DataFrame:
     """docs(doc_id, text) to doc_id, n_shingles, component_id; one row per document."""
     docs = docs.select("doc_id", "text", F.xxhash64("text").alias("text_hash"))
     sets = common.checkpointed(docs.mapInArrow(_set_rows, "doc_id long, text_hash long, n long, set_a long, set_b long, bits binary, hot array<struct<s:long,c:long>>"))
@@ -465,14 +501,15 @@ def joined(docs: DataFrame) -> DataFrame:
     spare = common.checkpointed(copies.where("doc_id is null or n = 0 or doc_id > first").select("doc_id", "text_hash").distinct())
     small = spare.count() * 24 <= SMALL_PLACES
     own = docs.where("doc_id is not null and text is not null").join(F.broadcast(spare) if small else spare, ["doc_id", "text_hash"], "left_anti").select("doc_id", "text")
-    edges = candidates(own, hot, max(8, -(-total * 2 // 3 // CELL_SIGNATURES)))
-    links = verified(own, sets.where("n > 0").select("doc_id", "n", "bits"), edges.select("a", "b"))
+    edges = candidates(own, hot, max(8, -(-total * 2 // 3 // CELL_SIGNATURES)), few, many)
+    bitmaps = sets.where("n > 0").select("doc_id", "n", "bits")
+    links = verified(own, bitmaps, edges.select("a", "b"))
     # An id that stands on several sets is one node.
     several = copies.where("first is not null").groupBy("doc_id").agg(F.min("first").alias("a"), F.max("first").alias("z")).where("a < z")
     twins = copies.join(several, "doc_id").where("first <> a").select("a", F.col("first").alias("b"))
     links = common.checkpointed(links.union(twins))
     found = common.checkpointed(common.components(links))
-    more = _block_links(own, star_groups(edges), found)
+    more = _block_links(own, bitmaps, star_groups(edges), found, block)
     if more.limit(1).count():
         found = common.checkpointed(common.components(links.union(more)))
     out = copies.join(found.withColumnRenamed("node", "first"), "first", "left")
