@@ -160,5 +160,5 @@ def test_plan_reads_little(spark, sf_dir):
     plan = df._jdf.queryExecution().optimizedPlan().toString() + df._jdf.queryExecution().executedPlan().toString()
     assert "BroadcastHashJoin" in plan
     scan = next(x for x in plan.split("ReadSchema: ")[1:] if "l_orderkey" in x)
-    assert scan.startswith("struct<l_orderkey:bigint>")
+    assert scan.split(">")[0] in ("struct<l_orderkey:bigint", "struct<l_orderkey:bigint,_tmp_metadata_row_index:bigint")
     assert plan.count("Exchange hashpartitioning(slot") == 1

@@ -56,7 +56,9 @@ def gaps_l(spark: SparkSession, n: int, total: int, seed: int, first: int = 0, l
     rows = rows.withColumns({"_lw": F.ln(rng.uniform(seed, "w", "j")), "_ls": F.ln(rng.uniform(seed, "s", "j"))})
     rows = running_sum(rows, "_lw", "j", "_sw", count)
     rows = rows.withColumn("ln_w", F.col("_sw") + F.lit(ln_w))
-    rows = rows.withColumn("skip", F.floor(F.col("_ls") / log_rest(F.exp(F.col("ln_w") / n))).cast("long"))
+    # A gap beyond the stream ends the list, however long it is.
+    gap = F.least(F.col("_ls") / log_rest(F.exp(F.col("ln_w") / n)), F.lit(float(total)))
+    rows = rows.withColumn("skip", F.floor(gap).cast("long"))
     rows = running_sum(rows.withColumn("_step", F.col("skip") + 1), "_step", "j", "_to", count)
     rows = rows.select((F.col("j") + n).alias("k"), "skip", (F.col("_to") + start).alias("pos"), rng.slot(seed, n, F.col("j")).alias("slot"), "ln_w")
     return rows.where(F.col("pos") < total)
