@@ -1,6 +1,7 @@
 """A supervised subword classifier of text quality.
 
-A text is the bag of its words and of its 3- and 4-byte sequences, each hashed to a bucket with a learned vector.
+A text is the bag of its words, of pairs of equal words, and of its 3- and 4-byte sequences, each hashed to a bucket
+with a learned vector.
 The vectors are averaged and a softmax layer gives two probabilities; both layers are trained by stochastic
 gradient descent in numpy. For scoring the output layer is folded into the buckets, so a text costs one table
 look-up per feature, over whole arrays of bytes.
@@ -28,6 +29,8 @@ SAMPLE = 4_000
 FOLDS, HELD_OUT = 3, 1
 BUCKETS, SIZE = 1 << 16, 8
 GRAMS = (3, 4)
+#: The bucket of a word that repeats the one before it.
+REPEAT = 1
 EPOCHS, RATE = 12, 4.0
 
 
@@ -37,6 +40,10 @@ def row_features(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.
     mask = np.uint64(BUCKETS - 1)
     rows = [np.repeat(np.arange(len(offsets) - 1), np.diff(words.first))]
     buckets = [(words.hashes & mask).astype(np.int32)]
+    # A pair of equal words is one feature, whichever word it is.
+    again = np.flatnonzero((words.hashes[1:] == words.hashes[:-1]) & (rows[0][1:] == rows[0][:-1]))
+    rows.append(rows[0][1:][again])
+    buckets.append(np.full(len(again), REPEAT, np.int32))
     wide = data.astype(np.uint32)
     ends = offsets[1:]
     of_byte = np.repeat(np.arange(len(offsets) - 1), np.diff(offsets))
