@@ -26,9 +26,11 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 def oracle_sql() -> dict[str, str]:
     return {
+        "op1_secret_scan": secrets.ORACLE,
         "op2_decontamination": contamination.ORACLE,
         "op4_substring_dedup": substrings.ORACLE,
         "op5_jaccard_join": jaccard.ORACLE,
         "op6_exact_dedup": exact.ORACLE,
+        "op8_url_filters": urls.ORACLE,
         "op9_mixing": mixing.ORACLE,
     }

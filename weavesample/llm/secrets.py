@@ -132,3 +132,38 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = scanned(common.read(spark, sf_dir, "documents").select("doc_id", "text"))
     counts = [_count(F.col("base"), i).alias(f"n_{k}") for i, k in enumerate(KINDS[:3])]
     return out.select("doc_id", *counts, F.sha2(_joined(F.col("base")), 256).alias("base_sha256"), _joined(F.col("found")).alias("spans"))
+
+
+def _oracle() -> str:
+    """The same scan in DuckDB, position by position and window by window."""
+    either = lambda word: "".join(f"[{c.upper()}{c}]" if c.isalpha() else c for c in word)
+    words = "|".join([*(either(w) for w in ("password", "passwd", "secret", "token")), f"{either('api')}_?{either('key')}"])
+    assign = f"(?:{words})[\"'']?\\x20*[:=]\\x20*[\"'']?([A-Za-z0-9+/_.=-]+)"
+    patterns = [(0, assign), (1, ACCESS), (2, HEX), *((3 + i, c.run) for i, c in enumerate(CLASSES))]
+    parts = ["d as (select doc_id, coalesce(text, '') t from documents)"]
+    for rank, p in patterns:
+        parts.append(f"m{rank} as (select doc_id, string_split_regex(t, '{p}') gaps, regexp_extract_all(t, '{p}') hits from d where regexp_matches(t, '{p}'))")
+        start = "(list_sum(list_transform(gaps[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(hits[1:i - 1], lambda x: length(x))), 0))::bigint"
+        parts.append(f"s{rank} as (select doc_id, {start} s, {start} + length(hits[i]) e, {rank} k, hits[i] run from (select *, unnest(range(1, len(hits) + 1)) i from m{rank}))")
+    parts.append(f"base as (select doc_id, s, e, k from s0 where length(regexp_extract(run, '{assign}', 1)) >= {LEAST_VALUE} union all select doc_id, s, e, k from s1 union all select doc_id, s, e, k from s2)")
+    taken = "base"
+    for i, c in enumerate(CLASSES):
+        k, w = 3 + i, c.window
+        sure = " or ".join(f"regexp_matches(run, '{p}')" for p in ALLOWED)
+        parts.append(f"c{k} as (select * from s{k} where not ({sure}))")
+        parts.append(f"w{k} as (select doc_id, s, i, ch, count(*) n from (select doc_id, s, i, unnest(string_split(substr(run, i, {w}), '')) ch from (select *, unnest(range(1, length(run) - {w - 2})) i from c{k})) group by all)")
+        parts.append(f"h{k} as (select doc_id, s, max(h) h from (select doc_id, s, i, round(log2({w}.0::double) - sum(n * log2(n)) / {w}, 6) h from w{k} group by all) group by all)")
+        parts.append(f"f{k} as (select c.doc_id, c.s, c.e, {k} k from c{k} c join h{k} h using (doc_id, s) where h >= {c.bits} and not exists (select 1 from {taken} b where b.doc_id = c.doc_id and b.s < c.e and c.s < b.e))")
+        parts.append(f"t{k} as (select * from {taken} union all select * from f{k})")
+        taken = f"t{k}"
+    name = "case k " + " ".join(f"when {i} then '{n}'" for i, n in enumerate(KINDS)) + " end || ':' || s || ':' || e"
+    text = f"string_agg({name}, ',' order by s, k, e)"
+    counts = ", ".join(f"coalesce(count(*) filter (k = {i}), 0) n_{n}" for i, n in enumerate(KINDS[:3]))
+    return "with " + ",\n".join(parts) + f""",
+b as (select doc_id, {counts}, {text} x from base group by doc_id),
+a as (select doc_id, {text} x from {taken} group by doc_id)
+select d.doc_id, {", ".join(f"coalesce(n_{n}, 0) n_{n}" for n in KINDS[:3])}, sha256(coalesce(b.x, '')) base_sha256, coalesce(a.x, '') spans
+from d left join b using (doc_id) left join a using (doc_id)"""
+
+
+ORACLE = _oracle()

@@ -89,3 +89,26 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     labels = common.read(spark, sf_dir, "labels").select(F.col("doc_id").alias("page_id"), ((F.col("quality") == 0) | (F.col("toxic") == 1)).alias("bad"))
     out = judged(common.read(spark, sf_dir, "pages").select("page_id", "url"), labels)
     return out.select("page_id", "host", "path", "rule", "verdict", "mined")
+
+
+def _oracle() -> str:
+    """The same judgement in DuckDB; all subsets of labelled token sets take the place of FP-growth."""
+    rules = sorted(RULES, key=lambda r: -len(r[1] + r[2]))
+    fits = lambda h, p: f"(host = '{h}' or ends_with(host, '.{h}')) and starts_with(path, '{p}')"
+    rule = "case " + " ".join(f"when {fits(h, p)} then '{h}{p}'" for _, h, p in rules) + " end"
+    verdict = "case " + " ".join(f"when {fits(h, p)} then '{v}'" for v, h, p in rules) + " end"
+    labels = "list_transform(string_split(host, '.'), lambda x: 'h:' || x)"
+    parts = "list_transform(string_split_regex(lower(path), '[^a-z0-9]+'), lambda x: 'p:' || case when regexp_matches(x, '^[0-9]+$') then '#' else x end)"
+    return f"""with p as (select page_id, coalesce(translate(regexp_extract(url, '://([^/?#]*)', 1), '{UPPER}', '{LOWER}'), '') host, coalesce(regexp_extract(url, '://[^/?#]*([^?#]*)', 1), '') path from pages),
+t as (select *, {rule} as rule, {verdict} fixed, list_sort(list_distinct(list_filter(list_concat({labels}, {parts}), lambda x: length(x) > 2))) tokens from p),
+l as (select tokens, quality = 0 or toxic = 1 bad from t join labels on page_id = doc_id),
+n as (select count(*) n, count(*) filter (bad) b from l),
+g as (select tokens, bad, count(*) c from l group by all),
+subs as (select list_filter(tokens, lambda x, i: (mask >> (i - 1)) & 1 = 1) items, bad, c from (select *, unnest(range(1, (1 << len(tokens))::bigint)) mask from g)),
+freq as (select items, sum(c) c, coalesce(sum(c) filter (bad), 0) cb from subs group by items),
+r as (select items, cb / c confidence from freq, n where b > 0 and n >= {LEAST} and cb >= ceil(greatest({SUPPORT}, {LEAST}.0::double / n) * n) and cb / c >= {CONFIDENCE} and (cb / c) / (b / n) >= {LIFT}),
+hit as (select page_id, max(confidence) mined from t join r on list_has_all(t.tokens, r.items) where fixed is null group by page_id)
+select page_id, host, path, rule, coalesce(fixed, case when mined is null then 'allow' else 'block' end) verdict, mined from t left join hit using (page_id)"""
+
+
+ORACLE = _oracle()
