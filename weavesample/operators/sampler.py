@@ -17,7 +17,7 @@ from weavesample.operators import skips
 from weavesample.plans import weave
 
 #: Gap lists of up to so many rows are broadcast (24 bytes a row and its hash); longer ones are joined by shuffle.
-BROADCAST_GAPS = 1_000_000
+BROADCAST_GAPS = 5_000_000
 #: Substreams (files, partitions) whose offsets are joined from a broadcast table.
 BROADCAST_STREAMS = 1_000_000
 LOCAL = (1 << 33) - 1

@@ -77,14 +77,24 @@ def merge_imbalance(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "cut int, left_rows long, right_rows long, attainable long, strict long")
 
 
-@book.add("merge_bounded_sizes")
+_BOUNDS = (0.001, 0.01, 0.05, 0.1)
+_LN_CHOOSE = "(lgamma({0} + 1) - lgamma({1} + 1) - lgamma({0} - {1} + 1))"
+
+
+@book.add(
+    "merge_bounded_sizes",
+    f"""with t as (select * from (values (100000, 100000), (150000, 50000), (190000, 10000)) v(a, b)),
+g as (select a, b, m, unnest(range(greatest(0, m - 500), least(500, m) + 1)) h from t, (select unnest(range(500, 1001)) m)),
+s as (select a, b, m, 1 - sum(exp({_LN_CHOOSE.format("a", "h")} + {_LN_CHOOSE.format("b", "(m - h)")} - {_LN_CHOOSE.format("(a + b)", "m")})) chance from g group by all)
+select a::int left_rows, x::double threshold, max(m)::int m, round(arg_max(chance, m), 6) chance from s, (values {", ".join(f"({x})" for x in _BOUNDS)}) v(x) where chance <= x group by a, x""",
+)
 def merge_bounded_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The merged size that a tolerated chance of non-uniformity buys."""
     rows = []
     for totals in ([100_000, 100_000], [150_000, 50_000], [190_000, 10_000]):
-        for threshold in (0.0, 0.001, 0.01, 0.05, 0.1):
+        for threshold in _BOUNDS:
             m = formulas.bounded_size(totals, [500, 500], threshold)
-            rows.append((totals[0], threshold, m, round(1 - formulas.feasible_share(m, totals, [500, 500]), 9)))
+            rows.append((totals[0], threshold, m, round(1 - formulas.feasible_share(m, totals, [500, 500]), 6)))
     return spark.createDataFrame(rows, "left_rows int, threshold double, m int, chance double")
 
 

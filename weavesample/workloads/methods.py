@@ -344,7 +344,7 @@ def byte_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokens.byte_chunks(tokens.document_tokens(table(spark, sf_dir, "documents")), 8)
 
 
-def _stratified_sql(name: str, by: list[str], key: str, columns: str) -> str:
+def _stratified_sql(name: str, by: list[str], columns: str) -> str:
     address = " || '/' || ".join([*(f"{c}::varchar" for c in by), "i::varchar"])
     keys = ", ".join(by)
     return f"""with t as (select *, row_number() over (partition by {keys} order by pos) - 1 i from (select (row_number() over () - 1) pos, * from {name})),
@@ -352,13 +352,13 @@ a as (select *, case when i < 32 then i::int else ({D13(SEED, "j", address)} % 3
 select {keys}, slot, i::bigint as version, {columns} from a qualify row_number() over (partition by {keys}, slot order by i desc) = 1"""
 
 
-@book.add("stratified_sample", _stratified_sql("lineitem", ["l_returnflag", "l_linestatus"], "i", "l_orderkey, l_partkey"))
+@book.add("stratified_sample", _stratified_sql("lineitem", ["l_returnflag", "l_linestatus"], "l_orderkey, l_partkey"))
 def stratified_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
     at = sampler.with_positions(table(spark, sf_dir, "lineitem"))
     return stratified.stratified_reservoir(at, ["l_returnflag", "l_linestatus"], 32, SEED, ["l_orderkey", "l_partkey"])
 
 
-@book.add("stratified_documents", _stratified_sql("documents", ["lang"], "i", "doc_id, n_chars"))
+@book.add("stratified_documents", _stratified_sql("documents", ["lang"], "doc_id, n_chars"))
 def stratified_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     at = sampler.with_positions(table(spark, sf_dir, "documents").select("doc_id", "lang", "n_chars"))
     return stratified.stratified_reservoir(at, ["lang"], 32, SEED, ["doc_id", "n_chars"])

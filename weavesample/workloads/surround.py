@@ -11,7 +11,7 @@ from weavesample.sources import tokens
 from weavesample.sources.datasource import WeaveSample
 from weavesample.streaming import reservoir
 from weavesample.workloads.base import N, SEED, Book, sample, scratch, table, with_sample
-from weavesample.workloads.methods import _TOKENS
+from weavesample.workloads.methods import _TOKENS, _stratified_sql
 
 book = Book()
 
@@ -398,7 +398,7 @@ def op_late_rows(spark, sf_dir):
     return e.withColumn("seen", F.max("t").over(order)).agg(F.count("*").alias("rows"), F.count_if(F.col("t") < F.col("seen") - 86_400_000_000).alias("late"))
 
 
-@book.add("op_stateful_strata")
+@book.add("op_stateful_strata", _stratified_sql("events", ["event_type"], "event_id"))
 def op_stateful_strata(spark, sf_dir):
     """The batch twin of the stateful stream: a reservoir per event type."""
     e = table(spark, sf_dir, "events").select("event_id", "event_type", F.col("event_id").alias("pos"))
