@@ -4,7 +4,6 @@ from __future__ import annotations
 
 import uuid
 
-from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -33,7 +32,7 @@ def hex_text(digest: Column) -> Column:
     return F.lower(F.hex(digest))
 
 
-def components(edges: DataFrame, checkpoint_every: int = 1) -> DataFrame:
+def components(edges: DataFrame) -> DataFrame:
     """Smallest node reachable from each node of edges(a, b): rows (node, component).
 
     Alternates two kinds of star contraction until nothing changes: every node first points its larger
@@ -45,12 +44,12 @@ def components(edges: DataFrame, checkpoint_every: int = 1) -> DataFrame:
     before = None
     while True:
         both = edges.union(edges.select("b", "a"))
-        low = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("low"))
+        # The smallest neighbours are written first: a join with rows read anew can be split at a hot node.
+        low = checkpointed(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("low")))
         large = both.join(low, "a").where("b > a").select(F.col("b").alias("a"), F.col("low").alias("b")).where("a <> b")
-        large = large.distinct()
-        low = large.groupBy("a").agg(F.min("b").alias("low"))
-        small = large.join(low, "a")
-        small = small.select(F.col("b").alias("a"), F.col("low").alias("b")).where("a <> b").union(low.select("a", F.col("low").alias("b")))
+        large = checkpointed(large.distinct())
+        low = checkpointed(large.groupBy("a").agg(F.min("b").alias("low")))
+        small = large.join(low, "a").select(F.col("b").alias("a"), F.col("low").alias("b")).where("a <> b").union(low.select("a", F.col("low").alias("b")))
         edges = checkpointed(small.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
         now = edges.agg(F.count("*"), F.sum(F.xxhash64("a", "b") % 1_000_000_007)).first()
         if now == before:
@@ -59,4 +58,4 @@ def components(edges: DataFrame, checkpoint_every: int = 1) -> DataFrame:
     return edges.select(F.col("a").alias("node"), F.col("b").alias("component")).union(edges.select("b", "b").distinct()).groupBy("node").agg(F.min("component").alias("component"))
 
 
-__all__ = ["StorageLevel", "checkpointed", "components", "hex_text", "read", "shared_folder"]
+__all__ = ["checkpointed", "components", "hex_text", "read", "shared_folder"]

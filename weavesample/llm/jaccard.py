@@ -36,7 +36,7 @@ SHINGLE = 5
 #: Frequent shingles that are known to all tasks at most; they only order segments.
 HOT_SHINGLES, HOT_SHARE = 20_000, 100
 #: Signatures per cell, signatures that a task gathers before it packs them.
-CELL_SIGNATURES, PACK = 1_500_000, 1_500_000
+CELL_SIGNATURES, PACK = 1_000_000, 800_000
 #: Runs of equal signatures up to this size give all pairs; in a task, runs from MANY on leave one owner.
 FEW, MANY = 8, 32
 #: Sets per verification cell, sets of one side of a block, candidates around one centre before they are split.
@@ -123,7 +123,7 @@ def _set_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             bits += [bitmap(grams[x:y]) if y > x else None for x, y in zip(cut, cut[1:], strict=False)]
             seen.append(grams)
             since, rows = since + len(grams), rows + hi - lo
-            if since > 3_000_000:
+            if since > 1_000_000:
                 flush()
         flush()
         if batch.num_rows:
@@ -386,7 +386,7 @@ def _stars(test):
 
 def _dealt(edges: DataFrame) -> DataFrame:
     """Places (doc_id, cell, a) of edges(a, b): cells by the centre a; a large centre is split."""
-    degree = edges.groupBy("a").agg((F.floor((F.count("*") - 1) / AROUND) + 1).alias("parts"))
+    degree = common.checkpointed(edges.groupBy("a").agg((F.floor((F.count("*") - 1) / AROUND) + 1).alias("parts")))
     cells = max(1, -(-edges.count() * 3 // 2 // CELL_SETS))
     dealt = edges.join(degree, "a").withColumn("cell", F.pmod(F.xxhash64("a", F.pmod(F.xxhash64("b"), "parts")), F.lit(cells)).cast("int"))
     return common.checkpointed(dealt.select(F.col("b").alias("doc_id"), "cell", "a").union(dealt.select("a", "cell", "a").distinct()))
