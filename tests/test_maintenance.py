@@ -79,6 +79,27 @@ def test_stateful_strata_equal_the_batch(spark, sf_dir, tmp_path):
     assert sorted(map(tuple, got)) == sorted((r.event_type, r.slot, r.version, r.event_id) for r in want.collect())
 
 
+def test_windows_of_a_stream_equal_the_batch(spark, sf_dir, tmp_path):
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", F.col("ts").cast("timestamp").alias("ts"))
+    events.coalesce(1).write.parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema(events.schema).parquet(str(tmp_path / "in"))
+    out = reservoir.windowed_counts(stream, "ts", "6 hours", lateness="1 hour")
+    q = out.writeStream.format("memory").queryName("windows").outputMode("complete").option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start()
+    q.awaitTermination()
+    want = reservoir.windowed_counts(events, "ts", "6 hours")
+    assert sorted(map(tuple, spark.table("windows").collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_stream_joins_the_static_sample(spark, sf_dir, tmp_path):
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", "user_id")
+    sample = sampler.reservoir_sample(events, 32, 1, ["event_id"]).select("event_id")
+    events.write.parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema(events.schema).parquet(str(tmp_path / "in")).join(sample, "event_id")
+    q = stream.writeStream.format("memory").queryName("joined").option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert sorted(r.event_id for r in spark.table("joined").collect()) == sorted(r.event_id for r in sample.collect())
+
+
 def test_change_log_is_normalised(spark):
     log = spark.createDataFrame([(1, "I", 1, "a"), (2, "U", 1, "b"), (3, "I", 2, "a"), (4, "D", 2, "a"), (5, "D", 3, "x"), (6, "I", 3, "y"), (7, "U", 4, "q")], "seq long, op string, key long, v string")
     got = {r.key: (r.op, r.v, r.deletes_before) for r in maintenance.normalized(log, "key").collect()}
