@@ -3,6 +3,7 @@ import math
 import re
 import string
 
+from tests.compare import assert_same
 from tests.llm import odd
 from weavesample.llm import secrets
 
@@ -71,6 +72,10 @@ def test_tables(spark, sf_dir, tmp_path):
     check(spark, rows, tmp_path)
 
 
+def test_query(spark, sf_dir):
+    assert_same(secrets.query(spark, sf_dir), secrets.ORACLE, sf_dir)
+
+
 def test_allow_list_suppresses(spark):
     df = spark.createDataFrame([(1, "QX7Z2K9P4M8N3B6V1C5L0")], "doc_id long, text string")
     assert secrets.scanned(df).first().found and not secrets.scanned(df, allow=("^QX",)).first().found

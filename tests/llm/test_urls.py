@@ -1,6 +1,6 @@
 import re
 
-from tests.llm import odd  # noqa: F401
+from tests.compare import assert_same
 from weavesample.llm import urls
 
 URLS = [
@@ -49,3 +49,19 @@ def test_query(spark, sf_dir):
         host, path, rule, verdict = expected(r.url)
         g = got[r.page_id]
         assert (g.host, g.path, g.rule) == (host, path, rule) and (rule is None or g.verdict == verdict)
+
+
+def test_query_against_sql(spark):
+    sf = "/root/testdata/sf0.01"
+    assert_same(urls.query(spark, sf), urls.ORACLE, sf)
+
+
+def test_mined_rules_against_sql(spark, tmp_path):
+    """Labels that depend on the url, so that rules survive and decide."""
+    rows = [(i, f"http://{'spam' if i % 4 == 0 else 'fine'}.host{i % 3}.info/{'win' if i % 6 == 0 else 'read'}/{i}") for i in range(600)]
+    pages(spark, rows).write.parquet(str(tmp_path / "pages.parquet"))
+    known = [(i, 1, int(i % 4 == 0 and i % 5 > 0)) for i in range(0, 600, 2)]
+    spark.createDataFrame(known, "doc_id long, quality int, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
+    out = urls.query(spark, str(tmp_path))
+    assert out.where("mined is not null").count() > 50
+    assert_same(out, urls.ORACLE, str(tmp_path))

@@ -28,6 +28,18 @@ def checkpointed(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Rows that go to a Python worker at once, at most. Texts are long; 10,000 of them take tens of megabytes, many times.
+BATCH_ROWS = 1_500
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Bounds the session's Arrow batches, unless they are bounded lower. A lazy result needs it when it runs."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    now = int(spark.conf.get(key))
+    if now <= 0 or now > BATCH_ROWS:
+        spark.conf.set(key, str(BATCH_ROWS))
+
+
 def hex_text(digest: Column) -> Column:
     return F.lower(F.hex(digest))
 

@@ -210,6 +210,7 @@ def contamination(docs: DataFrame, bench: DataFrame, window: int = WINDOW, gram:
 
     A document is contaminated where words in shared windows make up a twentieth of it or more.
     """
+    common.small_batches(docs.sparkSession)
     clash = {"n_words", "n_hit", "items", "contaminated"} & set(docs.columns)
     docs = docs.drop(*clash)
     bench = bench.select(F.coalesce(F.col("item_id").cast("string"), F.lit("null")).alias("item_id"), F.coalesce("text", F.lit("")).alias("text"))

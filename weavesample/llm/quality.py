@@ -120,6 +120,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> np.ndarra
 
 def scored(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFrame:
     """docs(doc_id, text, ...) with score (0 to 1) and predicted added; all columns are kept."""
+    common.small_batches(docs.sparkSession)
     docs = docs.drop(*({"score", "predicted"} & set(docs.columns)))
     model = docs.sparkSession.sparkContext.broadcast(train(docs, labels, sample))
 

@@ -98,7 +98,8 @@ def with_places(docs: DataFrame, places: DataFrame, fields: str) -> DataFrame:
     """docs joined with places(doc_id, text_hash, <fields>) gathered into one list per text."""
     names = [f.strip() for f in fields.split(",")]
     lists = places.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct(*names)).alias("places"))
-    return docs.join(lists.hint("merge"), ["doc_id", "text_hash"], "left")
+    # Written first, so that a text that very many rows repeat can be split in the join.
+    return docs.join(common.checkpointed(lists).hint("merge"), ["doc_id", "text_hash"], "left")
 
 
 def removable(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
@@ -174,6 +175,7 @@ def _kept(window: int, with_text: bool):
 
 def deduplicated(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, with_text: bool = True) -> DataFrame:
     """docs(doc_id, text, ...) with n_words, n_removed and kept (the words that stay, or their sha256) added."""
+    common.small_batches(docs.sparkSession)
     docs = docs.drop(*({"text_hash", "places", "n_words", "n_removed", "kept"} & set(docs.columns))).withColumn("text_hash", F.xxhash64("text"))
     places = removable(docs, window, gram)
     joined = with_places(docs, places, "at, n").drop("text_hash")

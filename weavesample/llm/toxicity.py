@@ -180,6 +180,7 @@ def _scorer(lexicon: Lexicon, curve: list[float] | None):
 
 def scored(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFrame:
     """docs(doc_id, text, ...) with score (0 to 1) and predicted added; all columns are kept."""
+    common.small_batches(docs.sparkSession)
     lexicon, curve = train(docs, labels, sample)
     docs = docs.drop(*({"score", "predicted"} & set(docs.columns)))
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields) + ", score double"

@@ -80,7 +80,7 @@ def judged(pages: DataFrame, labels: DataFrame, rules=RULES) -> DataFrame:
         return pages.withColumns({"verdict": F.coalesce("_fixed", F.lit("allow")), "mined": F.lit(None).cast("double")}).drop("_fixed")
     sets = pages.where("_fixed is null").select("host", "path").distinct().withColumn("tokens", tokens)
     hit = sets.select("*", F.explode("tokens").alias("key")).join(found, "key").where(F.size(F.array_except("rule_tokens", "tokens")) == 0)
-    hit = hit.groupBy("host", "path").agg(F.max("confidence").alias("mined"))
+    hit = common.checkpointed(hit.groupBy("host", "path").agg(F.max("confidence").alias("mined")))
     out = pages.join(hit, ["host", "path"], "left")
     return out.withColumn("verdict", F.coalesce("_fixed", F.when(F.col("mined").isNotNull(), "block").otherwise("allow"))).drop("_fixed")
 
