@@ -40,7 +40,7 @@ CELL_SIGNATURES, PACK = 1_000_000, 800_000
 #: Runs of equal signatures up to this size give all pairs; in a task, runs from MANY on leave one owner.
 FEW, MANY = 8, 32
 #: Sets per verification cell, sets of one side of a block, candidates around one centre before they are split.
-CELL_SETS, BLOCK, AROUND = 2_000, 1_024, 256
+CELL_SETS, BLOCK, AROUND = 2_000, 4_096, 256
 SMALL_PLACES = 48 << 20
 
 _C = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5)]
@@ -416,8 +416,8 @@ def _verify_block(table: pa.Table) -> pa.Table:
     values = values[counts > 1]
     left, right = np.flatnonzero(side != 1), np.flatnonzero(side != 0)
     same = np.zeros((len(left), len(right)), np.float32)
-    for lo in range(0, len(values), 2048):
-        part = values[lo : lo + 2048]
+    for lo in range(0, len(values), 512):
+        part = values[lo : lo + 512]
         grid = np.zeros((len(doc), len(part)), np.float32)
         for k, s in enumerate(sets):
             x = s[np.searchsorted(s, part[0]) : np.searchsorted(s, part[-1], "right")]
@@ -473,14 +473,15 @@ def _block_links(docs: DataFrame, bitmaps: DataFrame, groups: DataFrame, found:
     sizes = at.groupBy("family", "part").count()
     top = sizes.groupBy("family").agg(F.max(F.struct("count", (-F.col("part")).alias("p"))).alias("x"), F.count("*").alias("parts"), F.sum("count").alias("members")).where("parts > 1")
     top = common.checkpointed(top.select("family", (-F.col("x.p")).alias("top"), (F.floor((F.col("members") - 1) / block) + 1).alias("blocks")))
-    at = at.join(top, "family").withColumn("block", F.pmod(F.xxhash64("doc_id"), "blocks").cast("int"))
-    strays = at.where("part <> top")
-    cell = ["family", "bi", "bj"]
-    rows = strays.select("family", F.col("block").alias("bi")).distinct()
-    mine = strays.select("doc_id", "family", "part", F.col("block").alias("bi"), F.explode(F.sequence(F.lit(0), (F.col("blocks") - 1).cast("int"))).alias("bj"), F.lit(0).alias("side")).where("bi <> bj")
+    at = common.checkpointed(at.join(top, "family").select("doc_id", "family", "part", "blocks", (F.col("part") != F.col("top")).alias("stray"), F.pmod(F.xxhash64("doc_id"), "blocks").cast("int").alias("block")))
+    strays, place, cell = at.where("stray"), ["doc_id", "family", "part"], ["family", "bi", "bj"]
+    zero, later = F.lit(0), (F.col("blocks") - 1).cast("int")
     # In the block of its own, a stray stands on both sides.
-    other = at.join(rows, "family").select("doc_id", "family", "part", "bi", F.col("block").alias("bj"), F.when((F.col("part") != F.col("top")) & (F.col("bi") == F.col("block")), 2).otherwise(1).alias("side"))
-    seen = mine.unionByName(other).join(bitmaps, "doc_id").select(*cell, "side", "part", "doc_id", "n", "bits")
+    whole = at.where("blocks = 1").select(*place, zero.alias("bi"), zero.alias("bj"), F.when(F.col("stray"), 2).otherwise(1).alias("side"))
+    mine = strays.where("blocks > 1").select(*place, F.col("block").alias("bi"), F.explode(F.sequence(zero, later)).alias("bj"), zero.alias("side")).where("bi <> bj")
+    rows = common.checkpointed(strays.where("blocks > 1").select("family", F.col("block").alias("bi")).distinct())
+    other = at.where("blocks > 1").join(rows, "family").select(*place, "bi", F.col("block").alias("bj"), F.when(F.col("stray") & (F.col("bi") == F.col("block")), 2).otherwise(1).alias("side"))
+    seen = whole.unionByName(mine).unionByName(other).join(bitmaps, "doc_id").select(*cell, "side", "part", "doc_id", "n", "bits")
     rest = common.checkpointed(seen.groupBy(*cell).applyInArrow(_promising, "family long, bi int, bj int, side int, doc_id long").distinct())
     sets = _sets_at(docs, rest, [*cell, "side"])
     return common.checkpointed(sets.groupBy(*cell).applyInArrow(_verify_block, "a long, b long").distinct())
@@ -488,6 +489,7 @@ def _block_links(docs: DataFrame, bitmaps: DataFrame, groups: DataFrame, found:
 
 def joined(docs: DataFrame, few: int = FEW, many: int = MANY, block: int = BLOCK) -> DataFrame:
     """docs(doc_id, text) to doc_id, n_shingles, component_id; one row per document."""
+    common.small_batches(docs.sparkSession)
     docs = docs.select("doc_id", "text", F.xxhash64("text").alias("text_hash"))
     sets = common.checkpointed(docs.mapInArrow(_set_rows, "doc_id long, text_hash long, n long, set_a long, set_b long, bits binary, hot array<struct<s:long,c:long>>"))
     same = ["n", "set_a", "set_b"]
