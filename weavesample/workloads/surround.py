@@ -59,14 +59,26 @@ def op_scan_csv_json_orc(spark, sf_dir):
     return out
 
 
+@book.add("op_file_ordinal_all", "select (row_number() over () - 1)::bigint pos, l_orderkey, l_partkey from lineitem")
+def op_file_ordinal_all(spark, sf_dir):
+    return sampler.with_positions(table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey"), "file").select("pos", "l_orderkey", "l_partkey")
+
+
 @book.add("op_file_ordinal", "select (row_number() over () - 1)::bigint pos, l_orderkey, l_partkey from lineitem qualify pos % 97 = 0")
 def op_file_ordinal(spark, sf_dir):
-    return sampler.with_positions(table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey"), "file").where("pos % 97 = 0").select("pos", "l_orderkey", "l_partkey")
+    """A few rows of op_file_ordinal_all."""
+    return op_file_ordinal_all(spark, sf_dir).where("pos % 97 = 0")
+
+
+@book.add("op_partition_ordinal_all", "select o_orderkey pos, o_orderkey from orders")
+def op_partition_ordinal_all(spark, sf_dir):
+    return sampler.with_positions(table(spark, sf_dir, "orders").select("o_orderkey"), "partition").select("pos", "o_orderkey")
 
 
 @book.add("op_partition_ordinal", "select o_orderkey pos, o_orderkey from orders where o_orderkey % 101 = 0")
 def op_partition_ordinal(spark, sf_dir):
-    return sampler.with_positions(table(spark, sf_dir, "orders").select("o_orderkey"), "partition").where("pos % 101 = 0").select("pos", "o_orderkey")
+    """A few rows of op_partition_ordinal_all."""
+    return op_partition_ordinal_all(spark, sf_dir).where("pos % 101 = 0")
 
 
 @book.add("op_datasource", on_orders("select slot, version, o_orderkey, o_totalprice, o_orderpriority from smp"))
@@ -120,6 +132,12 @@ for _name, _how in (("op_join_left", "left"), ("op_join_right", "right"), ("op_j
         )
     )
 
+_OUTER_ALL = "select c_custkey, slot, o_orderkey from customer {} join smp on c_custkey = o_custkey"
+for _name, _how in (("op_join_left_all", "left"), ("op_join_right_all", "right"), ("op_join_full_all", "full")):
+    book.add(_name, on_orders(_OUTER_ALL.format(_how)))(
+        lambda spark, sf_dir, h=_how: table(spark, sf_dir, "customer").join(_orders(spark, sf_dir), F.col("c_custkey") == F.col("o_custkey"), h).select("c_custkey", "slot", "o_orderkey")
+    )
+
 book.add("op_semi_sampled", on_items("select count(*) n, sum(l_quantity) quantity from lineitem where l_orderkey in (select l_orderkey from smp)"))(
     lambda spark, sf_dir: table(spark, sf_dir, "lineitem").join(F.broadcast(_items(spark, sf_dir).select("l_orderkey")), "l_orderkey", "left_semi").agg(F.count("*").alias("n"), F.sum("l_quantity").alias("quantity"))
 )
@@ -147,14 +165,30 @@ def op_range_lease_join(spark, sf_dir):
     return hit.groupBy("k").agg(F.count("*").alias("rows"), F.count_if(F.col("event_type") == "error").alias("errors"))
 
 
+_BLOCK = 1 << 14
+
+
+@book.add("op_asof_snapshot_all", "select event_id, event_id // 500 * 500 snapshot from events")
+def op_asof_snapshot_all(spark, sf_dir):
+    """The newest snapshot at or before each event, by a union and one window per block of ids.
+
+    A block without a mark before an event takes the newest mark of the blocks before it.
+    """
+    events = table(spark, sf_dir, "events").select("event_id", F.lit(None).cast("long").alias("snapshot"))
+    marks = table(spark, sf_dir, "events").where("event_id % 500 = 0").select("event_id", F.col("event_id").alias("snapshot"))
+    block = F.floor(F.col("event_id") / _BLOCK)
+    both = marks.withColumn("_m", F.lit(0)).union(events.withColumn("_m", F.lit(1))).withColumn("_block", block)
+    before = Window.orderBy("_block").rowsBetween(Window.unboundedPreceding, -1)
+    newest = both.groupBy("_block").agg(F.max("snapshot").alias("_newest")).select("_block", F.max("_newest").over(before).alias("_carried"))
+    w = Window.partitionBy("_block").orderBy("event_id", "_m").rowsBetween(Window.unboundedPreceding, 0)
+    within = both.withColumn("snapshot", F.last("snapshot", ignorenulls=True).over(w)).where("_m = 1")
+    return within.join(F.broadcast(newest), "_block").select("event_id", F.coalesce("snapshot", "_carried").alias("snapshot"))
+
+
 @book.add("op_asof_snapshot", "select event_id, event_id // 500 * 500 snapshot from events where event_id % 37 = 0")
 def op_asof_snapshot(spark, sf_dir):
-    """The newest snapshot at or before each event, by a union and one window per block of ids."""
-    events = table(spark, sf_dir, "events").where("event_id % 37 = 0").select("event_id", F.lit(None).cast("long").alias("snapshot"))
-    marks = table(spark, sf_dir, "events").where("event_id % 500 = 0").select("event_id", F.col("event_id").alias("snapshot"))
-    both = marks.withColumn("_m", F.lit(0)).union(events.withColumn("_m", F.lit(1)))
-    w = Window.orderBy("event_id", "_m").rowsBetween(Window.unboundedPreceding, 0)
-    return both.withColumn("snapshot", F.last("snapshot", ignorenulls=True).over(w)).where("_m = 1").select("event_id", "snapshot")
+    """A few rows of op_asof_snapshot_all."""
+    return op_asof_snapshot_all(spark, sf_dir).where("event_id % 37 = 0")
 
 
 @book.add("op_interval_join", on_events("select s.event_id, e.event_id other from smp s join events e on e.user_id = s.user_id and e.ts >= s.ts - interval 10 minute and e.ts <= s.ts + interval 10 minute and e.event_id <> s.event_id"))
