@@ -314,6 +314,40 @@ def random_pairing_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return before.crossJoin(after).select("left_after", (F.abs((F.col("v0") - F.col("v1")) - 50 * F.col("v0") / F.col("n0")) <= 20).alias("within"))
 
 
+def _settled_sql(mode: str, rank: str) -> str:
+    """The sample after all later inserts, for entries served in the order of rank."""
+    return f"""select '{mode}' mode, 0::bigint pending, slot, max(k) as version, arg_max(o_orderkey, k) o_orderkey from (
+  select slot, k, o_orderkey from held where o_orderkey not in (select o_orderkey from gone)
+  union all select slot, k, i.o_orderkey from held join gone using (o_orderkey) join ins i on i.r = gone.{rank}
+  union all select slot, k, i.o_orderkey from ins i join skips s on s.pos = (select h from h) + i.r - (select count(*) from gone) - 1 where i.r > (select count(*) from gone)) group by slot"""
+
+
+@book.add(
+    "settle_all_orders",
+    f"""with h as (select count(*) // 2 h from orders),
+gone as (select o_orderkey, row_number() over (order by o_orderkey) by_age, row_number() over (order by {D13(SEED, "d", "o_orderkey")}, o_orderkey) by_draw from orders where o_orderkey < (select h from h) and {_GONE}),
+ins as (select o_orderkey, row_number() over (order by o_orderkey) r from orders where o_orderkey >= (select h from h)),
+{skips.sql_skip_list(N, SEED, "(select h from h) + (select count(*) from ins) - (select count(*) from gone)")},
+held as (select slot, max(k) k, arg_max(pos, k) o_orderkey from skips where pos < (select h from h) group by slot)
+{_settled_sql("fifo", "by_age")} union all {_settled_sql("random", "by_draw")}""",
+)
+def settle_all_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Half is loaded, a third of its finished orders go, and every order of the other half is inserted, in both modes."""
+    orders = table(spark, sf_dir, "orders").select("o_orderkey", "o_orderstatus")
+    half = orders.count() // 2
+    base, more = orders.where(F.col("o_orderkey") < half), orders.where(F.col("o_orderkey") >= half).select("o_orderkey")
+    s = sampler.reservoir_sample(base, N, SEED, order=["o_orderkey"], columns=["o_orderkey"])
+    deletes = base.where(_GONE).select("o_orderkey", F.col("o_orderkey").alias("seq"))
+    rest, pending = maintenance.apply_deletes(s, deletes, "o_orderkey", "seq")
+    out = None
+    for mode in ("fifo", "random"):
+        full, left, unused = maintenance.settle_deletions(rest, pending, more, "o_orderkey", mode, SEED)
+        full = maintenance.continue_sample(full, N, half, SEED, unused, "o_orderkey", ["o_orderkey"])
+        one = full.crossJoin(left.agg(F.count("*").alias("pending"))).select(F.lit(mode).alias("mode"), "pending", "slot", "version", "o_orderkey")
+        out = one if out is None else out.union(one)
+    return out
+
+
 _TOKENS = r"""(select doc_id, idx, token, (row_number() over (order by doc_id, idx) - 1)::bigint pos from
   (select doc_id, unnest(t) token, generate_subscripts(t, 1) - 1 idx from (select doc_id, string_split_regex(text, '[ \t\n\r\f]+') t from documents)) where strlen(token) between 3 and 13)"""
 
