@@ -2,7 +2,9 @@
 
 Toxic documents go; of each group of near copies the one with the smallest id stays; contaminated documents go; the
 mix is sampled to target weights; the rest is dealt to shards and shuffled. Every stage but the last returns the
-columns of documents. Null texts pass the filters as empty texts; a document without id is kept by the second stage.
+columns of documents. Null texts pass the filters as empty texts. The second stage groups rows by their texts, whether
+ids repeat or are null: a row with an id goes before one without, rows of one id with unlike texts are no copies, and
+of the rows of one id without words one stays. Rows without id and without words all stay.
 """
 
 from __future__ import annotations
@@ -14,6 +16,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from weavesample.llm import common, contamination, jaccard, mixing, sharding, toxicity
+from weavesample.operators import sampler
+from weavesample.plans import weave
 
 
 def toxicity_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -22,10 +26,31 @@ def toxicity_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
     return scored.where("predicted = 0").select(*docs.columns)
 
 
+def _keyed(docs: DataFrame, repeated: DataFrame) -> DataFrame:
+    """docs with ``_key``, which no two rows share: the id where it is the id's first row, else a number above all ids."""
+    named = common.checkpointed(docs.withColumn("_at", F.monotonically_increasing_id()))
+    task = F.shiftright("_at", sampler.LOCAL.bit_length())
+    firsts = weave.offsets(named.groupBy(task.alias("substream")).agg(F.count("*").alias("rows"))).select(F.col("substream").alias("_task"), F.col("first").alias("_first"))
+    top = named.agg(F.coalesce(F.max("doc_id"), F.lit(-1))).first()[0]
+    again = named.join(repeated.where("doc_id is not null"), "doc_id", "left_semi").groupBy("doc_id").agg(F.min("_at").alias("_least"))
+    out = named.withColumn("_task", task).join(F.broadcast(firsts), "_task").join(common.checkpointed(again), "doc_id", "left")
+    number = F.lit(top + 1).cast("long") + F.col("_first") + F.col("_at").bitwiseAND(F.lit(sampler.LOCAL))
+    own = F.col("doc_id").isNotNull() & (F.col("_least").isNull() | (F.col("_least") == F.col("_at")))
+    return common.checkpointed(out.select(*docs.columns, F.when(own, F.col("doc_id")).otherwise(number).alias("_key")))
+
+
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the smallest id of each component of linked documents."""
-    found = jaccard.joined(docs).where("doc_id <> component_id").select("doc_id").distinct()
-    return docs.join(common.checkpointed(found).hint("merge"), "doc_id", "left_anti").select(*docs.columns)
+    """Keeps one row of each group of linked texts, the one with the smallest id."""
+    repeated = common.checkpointed(docs.groupBy("doc_id").agg(F.count("*").alias("rows")).where("rows > 1 or doc_id is null").select("doc_id"))
+    if not repeated.limit(1).count():
+        found = jaccard.joined(docs).where("doc_id <> component_id").select("doc_id").distinct()
+        return docs.join(common.checkpointed(found).hint("merge"), "doc_id", "left_anti").select(*docs.columns)
+    rows = _keyed(docs, repeated)
+    linked = common.checkpointed(jaccard.joined(rows.select(F.col("_key").alias("doc_id"), "text")).withColumnRenamed("doc_id", "_key"))
+    blank = common.checkpointed(rows.where("doc_id is not null").select("doc_id", "_key").join(linked.where("n_shingles = 0").select("_key"), "_key"))
+    spare = blank.join(blank.groupBy("doc_id").agg(F.min("_key").alias("_key")).select("_key"), "_key", "left_anti").select("_key")
+    found = linked.where("_key <> component_id").select("_key").union(spare)
+    return rows.join(common.checkpointed(found).hint("merge"), "_key", "left_anti").select(*docs.columns)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

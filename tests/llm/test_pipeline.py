@@ -44,3 +44,25 @@ def test_odd_documents(spark, sf_dir):
         for _, stage in corpus_pipeline.STAGES:
             df = stage(spark, df, sf_dir)
         assert df.count() <= len(odd.ROWS)
+
+
+def test_repeated_and_missing_ids_keep_one_of_each_group(spark, sf_dir):
+    base = " ".join(f"w{i}" for i in range(80))
+    near, other = base + " end", " ".join(f"q{i}" for i in range(80))
+    third, lone = " ".join(f"r{i}" for i in range(80)), " ".join(f"s{i}" for i in range(80))
+    rows = [
+        *[(3, base)] * 3, (5, near), *[(None, base)] * 4, (None, near),
+        *[(None, other)] * 5, (None, other + " end"),
+        *[(7, third), (7, lone)], (8, third),
+        *[(9, None)] * 2, (9, ""), *[(None, " ")] * 2, (20, lone + " end"),
+    ]
+    docs = spark.createDataFrame([(i, t, "en", "a", 1) for i, t in rows], odd.SCHEMA).repartition(5)
+    got = dict(corpus_pipeline.STAGES)["near_duplicates"](spark, docs, sf_dir)
+    assert got.columns == docs.columns
+    kept = sorted(((r.doc_id, r.text) for r in got.collect()), key=str)
+    third_and_lone = [x for x in kept if x[1] and x[1].startswith(("r0", "s0"))]
+    rest = [x for x in kept if x not in third_and_lone]
+    assert sum(t.startswith("r0") for _, t in third_and_lone) == 1 and sum(t.startswith("s0") for _, t in third_and_lone) == 1
+    assert [i for i, t in rest if t and t.startswith("w0")] == [3]
+    assert [i for i, t in rest if t and t.startswith("q0")] == [None]
+    assert sum(i == 9 for i, _ in rest) == 1 and sum(t == " " for _, t in rest) == 2 and len(rest) == 5
