@@ -32,3 +32,30 @@ def test_snapshot_is_carried_over_blocks(spark, tmp_path):
     spark.createDataFrame([(i, datetime.datetime(2024, 1, 1)) for i in ids], "event_id long, ts timestamp").write.parquet(str(tmp_path / "events.parquet"))
     got = {r.event_id: r.snapshot for r in surround.op_asof_snapshot_all(spark, str(tmp_path)).collect()}
     assert got == {3: None, 499: None, 500: 500, 501: 500, 40_001: 500, 90_123: 500, 90_500: 90_500, 90_501: 90_500}
+
+
+def test_histogram_holds_every_sampled_value(spark, sf_dir):
+    got = surround.op_table_histogram(spark, sf_dir).collect()
+    for c in surround._COLUMNS:
+        mine = sorted((r.bucket, r.rows, r.low, r.high) for r in got if r.col == c)
+        assert sum(r[1] for r in mine) == 256 and mine[0][0] == 1 and mine[-1][0] == 16
+        assert all(a[3] < b[2] for a, b in zip(mine, mine[1:], strict=False))
+
+
+def test_histogram_of_one_value(spark, tmp_path):
+    spark.range(40).selectExpr("3.0d as l_quantity", "cast(id as double) as l_extendedprice", "0.0d as l_discount", "cast(id % 2 as double) as l_tax").coalesce(1).write.parquet(str(tmp_path / "lineitem.parquet"))
+    out = surround.op_table_histogram(spark, str(tmp_path))
+    assert_same(out, surround.book.sql["op_table_histogram"], str(tmp_path))
+    assert [(r.bucket, r.rows) for r in out.where("col = 'l_quantity'").collect()] == [(1, 40)]
+
+
+def test_bench_samples_behind_a_parquet_write(spark, tmp_path):
+    import bench
+
+    from weavesample.operators import sampler
+
+    spark.range(500).selectExpr("cast(id as string) as token").coalesce(1).write.parquet(str(tmp_path / "tokens"))
+    base, target = spark.read.parquet(str(tmp_path / "tokens")), str(tmp_path / "written")
+    rows, without, with_ = bench.behind_write(base, lambda df: sampler.reservoir_sample(df, 64, 42), target)
+    assert rows == 500 and without().count() == 0 and spark.read.parquet(target).count() == 500
+    assert with_().count() == 64 and spark.read.parquet(target).count() == 500

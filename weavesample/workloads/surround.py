@@ -471,4 +471,26 @@ def op_table_stats(spark, sf_dir):
     return long.groupBy("col").agg(F.min("v").alias("low"), F.max("v").alias("high"), F.countDistinct("v").alias("ndv"), F.round(F.percentile("v", 0.5), 6).alias("mid"))
 
 
+_BUCKETS = 16
+
+
+@book.add(
+    "op_table_histogram",
+    on_items(
+        " union all ".join(
+            f"select '{c}' col, bucket, count(*) as rows, min(v) low, max(v) high from (select {c} v, case when high > low then least(floor(({c} - low) / (high - low) * {_BUCKETS}::double), {_BUCKETS - 1})::bigint + 1 else 1 end bucket from smp, (select min({c}) low, max({c}) high from smp)) group by bucket"
+            for c in _COLUMNS
+        )
+    ),
+)
+def op_table_histogram(spark, sf_dir):
+    """Buckets of equal width between each column's least and greatest sampled value; the greatest is in the last."""
+    s = _items(spark, sf_dir)
+    long = s.select(F.inline(F.array(*(F.struct(F.lit(c).alias("col"), F.col(c).alias("v")) for c in _COLUMNS))))
+    ends = long.groupBy("col").agg(F.min("v").alias("_low"), F.max("v").alias("_high"))
+    share = (F.col("v") - F.col("_low")) / (F.col("_high") - F.col("_low"))
+    bucket = F.when(F.col("_high") > F.col("_low"), F.least(F.floor(share * float(_BUCKETS)), F.lit(_BUCKETS - 1)) + 1).otherwise(1).cast("long")
+    return long.join(F.broadcast(ends), "col").groupBy("col", bucket.alias("bucket")).agg(F.count("*").alias("rows"), F.min("v").alias("low"), F.max("v").alias("high"))
+
+
 __all__ = ["book"]
