@@ -5,16 +5,19 @@ digits or signs that stand for letters. One automaton finds all entries; a hit c
 no letter before it and, unless the entry is a stem, none after it, and where no exception phrase covers it. The
 sum of the weights is normalised by the length of the text; a logistic curve turns both into a score.
 
-Entries come from labels: words and stems whose share of toxic documents is far above the base rate, weighted by
-their log odds, beside a short general list. Copies of one text count once. The labelled rows that are read are a
-sample of at most ``sample`` rows, chosen by a hash of their ids; every document is scored in full.
-
-Nulls: a null or empty text has no hits and gets the score of an empty text; a null label is not read. Without
-labels of both kinds the general list and a fixed curve remain. Repeated rows get equal results.
+Entries come from labels of the training folds alone: words and stems whose share of toxic documents is far above the
+base rate, weighted by their log odds. Copies of one text count once. The labelled rows that are read are a sample of
+at most ``sample`` rows, chosen by a hash of their ids; every document is scored in full.
+
+Nulls: a null or empty text has no hits and gets the score of an empty text; a null label is not read. Without labels of
+both kinds the lexicon is empty and a fixed curve gives every text one low score. Repeated rows and ties get equal
+results, an empty table none, and texts of any length are matched in one pass. A column of the input that is named like
+a result (score, predicted) is replaced; all others stay.
 """
 
 from __future__ import annotations
 
+import bisect
 import math
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -29,9 +32,6 @@ from weavesample.llm import common
 #: Labelled rows that are read at most.
 SAMPLE = 12_000
 FOLDS, HELD_OUT = 5, 0
-#: A general list (fixed values) with its weight where labels say nothing.
-GENERAL = ("idiot", "moron", "stupid", "dumb", "imbecile", "loser", "scum", "trash", "garbage", "vermin", "pathetic", "worthless", "disgusting", "clown", "filth", "jerk", "bastard", "cretin", "coward", "freak")
-GENERAL_WEIGHT = 2.0
 #: Phrases in which an entry is harmless (fixed values).
 EXCEPTIONS = ("trash can", "trash bin", "garbage collection", "garbage collector", "clown fish", "pond scum", "jerk chicken", "freak wave", "dumb terminal", "dumb waiter")
 #: Characters that stand for letters (fixed values).
@@ -77,7 +77,7 @@ class Lexicon:
 def weigh(text: str, automaton) -> float:
     """Sum of the weights of all hits; of hits that start at one place the strongest counts."""
     best: dict[int, float] = {}
-    spared: list[tuple[int, int]] = []
+    spared: list[tuple[int, int]] = []  # by their ends, since the automaton reports matches in that order
     if len(automaton):
         for last, (n, weight, stem) in automaton.iter(text.translate(FOLD)):
             start = last - n + 1
@@ -87,7 +87,15 @@ def weigh(text: str, automaton) -> float:
                 spared.append((start, last))
             else:
                 best[start] = max(weight, best.get(start, -math.inf))
-    return sum(w for at, w in best.items() if not any(a <= at <= b for a, b in spared))
+    if not spared:
+        return sum(best.values())
+    first = [a for a, _ in spared]
+    for i in range(len(first) - 2, -1, -1):
+        first[i] = min(first[i], first[i + 1])
+    last = [b for _, b in spared]
+    # The first phrase that ends at or behind a hit, and all after it: does any of them start at or before it?
+    covered = lambda at: (i := bisect.bisect_left(last, at)) < len(first) and first[i] <= at
+    return sum(w for at, w in best.items() if not covered(at))
 
 
 def features(text: str | None, automaton) -> tuple[float, float]:
@@ -120,15 +128,15 @@ def _terms(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             words = word.findall((text or "").translate(FOLD))
             signs.append(min((xxhash.xxh64_intdigest(" ".join(words[i : i + 3])) >> 1 for i in range(max(1, len(words) - 2))), default=0))
             own = {w for w in words if len(w) >= LEAST_TERM}
-            terms.append([*own, *{f"{w[:n]}*" for w in own for n in STEMS if len(w) > n}])
+            terms.append(sorted({*own, *(f"{w[:n]}*" for w in own for n in STEMS if len(w) > n)}))
         yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(signs, pa.int64()), pa.array(terms, pa.list_(pa.string()))], names=["toxic", "sign", "terms"])
 
 
 def learn_entries(train: DataFrame) -> dict[str, tuple[float, bool]]:
     """train(toxic, text) to entries. A term needs four toxic texts and a hundredth of them, and odds ten times the base."""
-    rows = common.checkpointed(train.select("toxic", "text").mapInArrow(_terms, "toxic int, sign long, terms array<string>").dropDuplicates(["sign", "toxic"]))
+    rows = common.checkpointed(train.select("toxic", "text").mapInArrow(_terms, "toxic int, sign long, terms array<string>").groupBy("sign", "toxic").agg(F.min("terms").alias("terms")))
     n, bad = rows.agg(F.count("*"), F.coalesce(F.sum("toxic"), F.lit(0))).first()
-    entries = {w: (GENERAL_WEIGHT, False) for w in GENERAL}
+    entries: dict[str, tuple[float, bool]] = {}
     if not bad or bad == n:
         return entries
     base = math.log((bad + 0.5) / (n - bad + 0.5))
@@ -138,17 +146,17 @@ def learn_entries(train: DataFrame) -> dict[str, tuple[float, bool]]:
     for term, w in sorted((r.term, r.w) for r in chosen):
         stem = term.endswith("*")
         entries[term.rstrip("*")] = (min(w, 8.0), stem)
-    known = counts.where(F.col("term").isin(list(GENERAL)) & (F.col("n") >= 4)).select("term", odds.alias("w")).collect()
-    entries |= {r.term: (max(0.0, min(r.w, 8.0)), False) for r in known}
     return entries
 
 
 def sampled(docs: DataFrame, labels: DataFrame, label: str, folds: int, held_out: int, sample: int) -> DataFrame:
-    """(label, text) of at most ``sample`` labelled documents that are not held out, chosen by a hash of their ids."""
+    """(label, text) of at most ``sample`` labelled documents that are not held out, chosen by a hash of their ids.
+
+    An id that stands on several rows gives one text, the least."""
     fold = F.crc32(F.col("doc_id").cast("string")) % folds
-    ids = labels.where(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull() & (fold != held_out)).select("doc_id", F.col(label).cast("int").alias(label))
+    ids = labels.where(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull() & (fold != held_out)).select("doc_id", F.col(label).cast("int").alias(label)).distinct()
     ids = ids.orderBy(F.xxhash64("doc_id"), "doc_id", label).limit(sample)
-    return common.checkpointed(docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").select(label, F.coalesce("text", F.lit("")).alias("text")))
+    return common.checkpointed(docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").groupBy("doc_id", label).agg(F.coalesce(F.min("text"), F.lit("")).alias("text")).select(label, "text"))
 
 
 def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> tuple[Lexicon, list[float]]:
@@ -179,7 +187,7 @@ def _scorer(lexicon: Lexicon, curve: list[float] | None):
 
 
 def scored(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFrame:
-    """docs(doc_id, text, ...) with score (0 to 1) and predicted added; all columns are kept."""
+    """docs(doc_id, text, ...) with score (0 to 1) and predicted added."""
     common.small_batches(docs.sparkSession)
     lexicon, curve = train(docs, labels, sample)
     docs = docs.drop(*({"score", "predicted"} & set(docs.columns)))
