@@ -1,16 +1,18 @@
 """A supervised subword classifier of text quality.
 
-A text is the bag of its words, of pairs of equal words, and of its 3- and 4-byte sequences, each hashed to a bucket
-with a learned vector.
-The vectors are averaged and a softmax layer gives two probabilities; both layers are trained by stochastic
+A text is the bag of its words, its pairs of neighbouring words and its sequences of three and four characters, each
+hashed to a bucket with a learned vector. The vectors are averaged and a softmax layer gives two probabilities; both layers are trained by stochastic
 gradient descent in numpy. For scoring the output layer is folded into the buckets, so a text costs one table
-look-up per feature, over whole arrays of bytes.
+look-up per feature, over whole arrays of characters.
 
-Training reads at most ``sample`` labelled rows, chosen by a hash of their ids, half of them of each label where
-there are enough; the base rate is put back into the scores. Every document is scored over its whole text.
+Training reads at most ``sample`` labelled rows of the training folds, chosen by a hash of their ids, half of them of
+each label where there are enough, and of these no more than ``SAMPLE_BYTES`` of text; the base rate is put back into the
+scores. Every document is scored over its whole text.
 
-Nulls: a null or empty text has no features and gets the base rate. Without labels of both kinds the score is the
-share of label 1, or one half without any. Repeated rows get equal results.
+Nulls: a null or empty text has no features and gets the base rate. Without labels of both kinds the score is close to
+the only label, or one half without any. Repeated rows and ties get equal results, an empty table none, and a very long
+text is a chunk of its own. A column of the input that is named like a result (score, predicted) is replaced; all others
+stay.
 """
 
 from __future__ import annotations
@@ -19,44 +21,55 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from weavesample.llm import common, tokens
 
 #: Labelled rows that are read at most.
 SAMPLE = 4_000
+#: Bytes of text that are read at most; a text takes up to three features a byte to the driver.
+SAMPLE_BYTES = 48 << 20
 FOLDS, HELD_OUT = 3, 1
 BUCKETS, SIZE = 1 << 16, 8
 GRAMS = (3, 4)
-#: The bucket of a word that repeats the one before it.
-REPEAT = 1
 EPOCHS, RATE = 12, 4.0
 
 
+def characters(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The characters of a chunk, each as the number its UTF-8 bytes make, and the offsets of its rows among them."""
+    if not len(data) or data.max() < 128:
+        return data.astype(np.uint32), offsets
+    at = np.flatnonzero((data & 0xC0) != 0x80)
+    size = np.diff(np.append(at, len(data)))
+    wide = np.append(data, np.zeros(3, np.uint8)).astype(np.uint32)
+    value = wide[at]
+    for i in range(1, 4):
+        value |= np.where(size > i, wide[at + i], 0).astype(np.uint32) << np.uint32(8 * i)
+    return value, np.searchsorted(at, offsets)
+
+
 def row_features(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(row, bucket) of every feature of a chunk, unordered."""
     words = tokens.Words(data, offsets, tokens.SPACE, tokens.SAME)
     mask = np.uint64(BUCKETS - 1)
     rows = [np.repeat(np.arange(len(offsets) - 1), np.diff(words.first))]
     buckets = [(words.hashes & mask).astype(np.int32)]
-    # A pair of equal words is one feature, whichever word it is.
-    again = np.flatnonzero((words.hashes[1:] == words.hashes[:-1]) & (rows[0][1:] == rows[0][:-1]))
-    rows.append(rows[0][1:][again])
-    buckets.append(np.full(len(again), REPEAT, np.int32))
-    wide = data.astype(np.uint32)
-    ends = offsets[1:]
-    of_byte = np.repeat(np.arange(len(offsets) - 1), np.diff(offsets))
+    pairs = np.flatnonzero(rows[0][1:] == rows[0][:-1])
+    both = tokens.mix(words.hashes[pairs] * np.uint64(3) + words.hashes[pairs + 1])
+    rows.append(rows[0][pairs])
+    buckets.append((both & mask).astype(np.int32))
+    letters, first = characters(data, offsets)
+    of = np.repeat(np.arange(len(offsets) - 1), np.diff(first))
     for n in GRAMS:
-        if len(data) < n:
+        if len(letters) < n:
             continue
-        h = np.zeros(len(data) - n + 1, np.uint32)
+        h = np.zeros(len(letters) - n + 1, np.uint32)
         for i in range(n):
-            h = h * np.uint32(0x01000193) ^ wide[i : len(data) - n + 1 + i]
+            h = h * np.uint32(0x01000193) ^ letters[i : len(letters) - n + 1 + i]
         h *= np.uint32(0x9E3779B1)
-        own = of_byte[: len(h)]
-        inside = np.arange(len(h)) + n <= ends[own]
-        rows.append(own[inside])
+        inside = of[: len(h)] == of[n - 1 :]
+        rows.append(of[: len(h)][inside])
         buckets.append((h[inside] >> np.uint32(16)).astype(np.int32))
     return np.concatenate(rows), np.concatenate(buckets)
 
@@ -108,9 +121,14 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> np.ndarra
     if not good or good == n:
         model[-1] = 0 if not n else 5.0 if good else -5.0
         return model
-    parts = [known.where(f"label = {y}").orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample // 2) for y in (0, 1)]
+    parts = [known.where(f"label = {y}").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample // 2) for y in (0, 1)]
     ids = parts[0].union(parts[1])
-    rows = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").select("label", F.coalesce("text", F.lit("")).alias("text"))
+    # An id that stands on several rows gives one text, the least, so that repeats cannot swell the sample.
+    rows = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").groupBy("doc_id", "label").agg(F.coalesce(F.min("text"), F.lit("")).alias("text"))
+    rows = common.checkpointed(rows.withColumns({"draw": F.xxhash64("doc_id"), "size": F.octet_length("text")}))
+    upto = F.sum("size").over(Window.orderBy("draw", "doc_id", "label").rowsBetween(Window.unboundedPreceding, 0))
+    fits = rows.select("doc_id", "label", "draw", "size").withColumn("upto", upto).where(F.col("upto") <= SAMPLE_BYTES)
+    rows = rows.join(F.broadcast(fits.select("doc_id", "label")), ["doc_id", "label"]).select("label", "text")
     bags = sorted((r.label, bytes(r.ids), bytes(r.counts)) for r in rows.mapInArrow(_bags, "label int, ids binary, counts binary").collect())
     drawn = sum(b[0] for b in bags)
     model = fit(bags)
@@ -119,7 +137,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> np.ndarra
 
 
 def scored(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFrame:
-    """docs(doc_id, text, ...) with score (0 to 1) and predicted added; all columns are kept."""
+    """docs(doc_id, text, ...) with score (0 to 1) and predicted added."""
     common.small_batches(docs.sparkSession)
     docs = docs.drop(*({"score", "predicted"} & set(docs.columns)))
     model = docs.sparkSession.sparkContext.broadcast(train(docs, labels, sample))
