@@ -1,13 +1,16 @@
-"""Exact duplicates by a tree merge of digest runs.
-
-Every document gets a digest of its text without white space. Documents are dealt to runs by a hash of their id;
-a run holds one row per digest: the best identifier and a count. Runs merge in rounds, ``fan`` at a time, as in
-a binomial tree, and each merge keeps the best identifier; the last round leaves one run. A hot digest thus
-arrives at each merge as at most one row per run and task. Digests are verified at every level by a second
-hash and the text's length, which are part of the key.
-
-Nulls: a null text counts as empty; a null doc_id stays only where its group has no other. Repeated rows with
-one doc_id count each in group_size and share the flag of their id. An empty table gives no rows.
+"""Exact duplicates by a tree merge of sorted digest runs.
+
+Every document gets a digest of its text without white space. Each task's documents are one run: sorted by digest, one
+row per digest with the best identifier and a count. Runs then merge in binomial rounds: in round r, the runs whose
+numbers differ in bit r only exchange their rows, digest range by digest range, and a merge of the sorted rows keeps the
+best identifier, until one run is left. A hot digest thus arrives at a merge as one row per run. Rows merge only if a
+second hash and the length of the text agree as well as the digest; this is verified at every level, and texts for which
+it fails stay apart.
+
+Nulls: a null text counts as empty, as does one of white space only; a null doc_id stays only where its group has no
+other. Of rows that tie in length the smallest id stays, of rows that tie in id, too, the first one: one row per group,
+however often an id or a whole row repeats. A text of any length is one digest. An empty table gives no rows; other
+columns are not read, whatever their names.
 """
 
 from __future__ import annotations
@@ -17,9 +20,12 @@ from pyspark.sql import functions as F
 
 from weavesample.llm import common
 
-RUNS, FAN = 64, 8
+#: Runs at most; the tasks' numbers are taken modulo this power of two.
+RUNS = 64
+TASK_BITS = 33
 #: The white space that is deleted (fixed values).
 BLANKS = (" ", "\t", "\n", "\x0b", "\x0c", "\r")
+KEY = ["digest", "check", "size"]
 
 
 def squeezed(text: Column) -> Column:
@@ -30,23 +36,33 @@ def squeezed(text: Column) -> Column:
 
 
 def digests(docs: DataFrame) -> DataFrame:
-    plain = docs.select("doc_id", F.length(F.coalesce("text", F.lit(""))).alias("n"), squeezed(F.col("text")).alias("t"))
-    return plain.select("doc_id", "n", F.unhex(F.sha2("t", 256)).alias("digest"), F.xxhash64("t").alias("check"), F.length("t").alias("size"))
+    """docs(doc_id, text) to doc_id, row (a number of its own), n (length) and the key of the text."""
+    plain = docs.select("doc_id", F.monotonically_increasing_id().alias("row"), F.length(F.coalesce("text", F.lit(""))).alias("n"), squeezed(F.col("text")).alias("t"))
+    return plain.select("doc_id", "row", "n", F.unhex(F.sha2("t", 256)).alias("digest"), F.xxhash64("t").alias("check"), F.length("t").alias("size"))
+
+
+def sorted_runs(rows: DataFrame, runs: int = RUNS) -> DataFrame:
+    """rows to (run, key, best, group_size): per task one row of each digest."""
+    best = F.struct((-F.col("n")).alias("less"), F.col("doc_id").isNull().alias("no_id"), "doc_id", "row").alias("best")
+    return rows.groupBy(F.pmod(F.shiftright("row", TASK_BITS), F.lit(runs)).alias("run"), *KEY).agg(F.min(best).alias("best"), F.count("*").alias("group_size"))
+
+
+def exchanged(runs: DataFrame) -> DataFrame:
+    """One round: each run meets the run next to it. The aggregate merges rows sorted by key."""
+    return runs.groupBy(F.shiftright("run", 1).alias("run"), *KEY).agg(F.min("best").alias("best"), F.sum("group_size").alias("group_size"))
 
 
-def exact_groups(docs: DataFrame, runs: int = RUNS, fan: int = FAN) -> DataFrame:
+def exact_groups(docs: DataFrame, runs: int = RUNS) -> DataFrame:
     """docs(doc_id, text) to doc_id, keep_id, group_size, kept, text_sha256; one row per document."""
     rows = common.checkpointed(digests(docs))
-    key = ["digest", "check", "size"]
-    best = F.struct((-F.col("n")).alias("less"), F.col("doc_id").isNull().alias("no_id"), "doc_id").alias("best")
-    merged = rows.groupBy(*key, F.pmod(F.xxhash64("doc_id"), F.lit(runs)).alias("run")).agg(F.min(best).alias("best"), F.count("*").alias("group_size"))
-    left = runs
-    while left > 1:
-        merged = merged.groupBy(*key, F.floor(F.col("run") / fan).alias("run")).agg(F.min("best").alias("best"), F.sum("group_size").alias("group_size"))
-        left = -(-left // fan)
-    merged = merged.select(*key, F.col("best.doc_id").alias("keep_id"), "group_size")
-    out = rows.join(merged, key)
-    return out.select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), common.hex_text(F.col("digest")).alias("text_sha256"))
+    last = rows.agg(F.max(F.pmod(F.shiftright("row", TASK_BITS), F.lit(runs)))).first()[0] or 0
+    merged = sorted_runs(rows, runs)
+    for _ in range(last.bit_length()):
+        merged = exchanged(merged)
+    # Written first: a join of rows read anew can be split at a hot digest.
+    merged = common.checkpointed(merged.select(*KEY, F.col("best.doc_id").alias("keep_id"), F.col("best.row").alias("keep_row"), "group_size"))
+    out = rows.join(merged.hint("merge"), KEY)
+    return out.select("doc_id", "keep_id", "group_size", (F.col("row") == F.col("keep_row")).alias("kept"), common.hex_text(F.col("digest")).alias("text_sha256"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
