@@ -33,4 +33,5 @@ def oracle_sql() -> dict[str, str]:
         "op6_exact_dedup": exact.ORACLE,
         "op8_url_filters": urls.ORACLE,
         "op9_mixing": mixing.ORACLE,
+        "op10_sharding": sharding.ORACLE,
     }
