@@ -66,7 +66,7 @@ def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 def sharding_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Adds size, text_crc32, law, shard, bucket, slot and grown_shard."""
-    return sharding.sharded(docs)
+    return sharding.sharded(docs, stable=True)
 
 
 STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
