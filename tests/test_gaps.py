@@ -60,10 +60,26 @@ def test_round_trip_of_decisions(bits):
     assert back == bits[: len(back)] and not any(bits[len(back) :])
 
 
-def test_large_lists_use_two_levels(spark, monkeypatch):
-    want = sorted(map(tuple, skips.skip_list(spark, 64, 6_000, 7).select("k", "pos").collect()))
-    monkeypatch.setattr(skips, "LARGE", 10)
-    assert sorted(map(tuple, skips.skip_list(spark, 64, 6_000, 7).select("k", "pos").collect())) == want
+def test_forms_of_a_list_agree(spark, monkeypatch):
+    """On the driver, as columns in one level and in two, and out of a task in blocks."""
+    of = lambda algo, **how: sorted(map(tuple, skips.skip_list(spark, 64, 6_000, 7, algo, **how).collect()))
+    want = of("L")
+    assert of("L", local=0) == want
+    monkeypatch.setattr(skips.running_sum, "__defaults__", (0, 10))
+    assert of("L", local=0) == want
+    for algo in "RXZ":
+        assert of(algo) == of(algo, local=0)
+
+
+@pytest.mark.parametrize("local", [50_000, 0])
+def test_a_list_goes_on_where_it_stood(spark, monkeypatch, local):
+    monkeypatch.setattr(skips, "LOCAL_GAPS", local)
+    seen, place, got = 0, skips.Place(), []
+    for more in (3, 10, 40, 0, 947, 3_000):
+        part, place = skips.continued(spark, 16, 5, seen, more, place)
+        got += [tuple(r) for r in part.collect()]
+        seen += more
+    assert sorted(got) == list(skips.entries(16, 4_000, 5))
 
 
 @pytest.mark.parametrize("algo", ["R", "X", "Z", "L"])

@@ -190,8 +190,20 @@ def test_catalog(spark, sf_dir, tmp_path):
     c = SampleCatalog(spark, str(tmp_path))
     first = c.create("orders", f"{sf_dir}/orders.parquet", 50)
     assert first.count() == 50 and spark.table("orders_sample").count() == 50
-    assert c.refresh("orders").count() == 50
+    again = SampleCatalog(spark, str(tmp_path))
+    assert again.names() == ["orders"] and again.refresh("orders").count() == 50 and again.entry("orders")["version"] == 0
     with pytest.raises(ValueError):
-        c.create("orders", f"{sf_dir}/orders.parquet", 50)
-    c.drop("orders")
-    assert "orders" not in c.known
+        again.create("orders", f"{sf_dir}/orders.parquet", 50)
+    again.drop("orders")
+    assert c.names() == [] and not (tmp_path / "orders").exists()
+
+
+def test_catalog_starts_anew_where_files_are_gone(spark, tmp_path):
+    import shutil
+
+    c, path = SampleCatalog(spark, str(tmp_path / "s")), str(tmp_path / "t")
+    spark.range(100).coalesce(1).write.parquet(path)
+    c.create("t", path, 10)
+    shutil.rmtree(path)
+    spark.range(1000, 1500).coalesce(1).write.parquet(path)
+    assert c.refresh("t").where("id >= 1000").count() == 10 and c.entry("t")["seen"] == 500

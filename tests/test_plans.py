@@ -4,6 +4,7 @@ import random
 import threading
 
 import pytest
+from pyspark.sql import functions as F
 
 from weavesample.operators import sampler, skips
 from weavesample.plans import source, weave
@@ -163,3 +164,71 @@ def test_partitioning_does_not_matter(spark, sf_dir, parts, tmp_path):
 def test_generators_by_name(spark):
     for algo in "LXZR":
         assert skips.skip_list(spark, 16, 500, 3, algo).where("pos < 16 and slot = pos").count() == 16
+
+
+def _plan(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+@pytest.mark.parametrize("name", ["sample_lineitem", "single_stream_sample", "tokens_sample", "stream_days", "sample_late_materialized", "sample_paced", "local_reservoirs", "stratified_sample", "sample_byte_chunks"])
+def test_no_nested_loops_and_no_global_windows(spark, sf_dir, name):
+    """Rows meet gaps and spans by equality, and no window sorts everything in one task."""
+    from weavesample.workloads import measures, methods
+
+    plan = _plan((methods.book.queries | measures.book.queries)[name](spark, sf_dir))
+    assert "NestedLoop" not in plan and "Cartesian" not in plan
+    for line in plan.splitlines():
+        if "windowspecdefinition(" in line:
+            inside = line.split("windowspecdefinition(", 1)[1]
+            assert not inside.split(",")[0].strip().endswith(("ASC NULLS FIRST", "DESC NULLS LAST", "ASC NULLS LAST")), line
+
+
+def test_samples_of_live_weaves(spark, tmp_path):
+    """Paced, traced and block weaves of files against a plain run of their global order."""
+    for i in range(4):
+        spark.range(i * 100, i * 100 + 100).coalesce(1).write.mode("append").parquet(str(tmp_path / "t"))
+    base = spark.read.parquet(str(tmp_path / "t"))
+    named, counts = sampler.by_file(base)
+    files = {(r.substream, r.local_offset): r.id for r in named.collect()}
+    slot = source.slot_of(8, 5)
+
+    def kept(order):
+        out, pos = {}, -1
+        for k, gap in enumerate(source.all_gaps(8, 5)):
+            pos += gap + 1
+            if pos >= len(order):
+                return out
+            out[slot(k)] = (k, files[order[pos]])
+
+    rows = lambda df: {r.slot: (r.version, r.id) for r in df.collect()}
+    turns = [(s, b * 25 + i) for b in range(4) for s in range(4) for i in range(25)]
+    assert rows(sampler.reservoir_sample(base, 8, 5, weave_by="blocks", block=25)) == kept(turns)
+    assert rows(sampler.reservoir_sample(base, 8, 5)) == kept(sorted(files))
+    given, at, placed = [], [0] * 4, {}
+    for k, gap in zip(range(30), source.all_gaps(8, 5), strict=False):
+        s = k % 4
+        if at[s] + gap + 1 > 100:
+            break
+        given.append((k, s, gap))
+        at[s] += gap + 1
+        placed[slot(k)] = (k, files[s, at[s] - 1])
+    trace = spark.createDataFrame(given, "k long, substream int, skip long")
+    assert rows(sampler.reservoir_sample(base, 8, 5, weave_by="trace", assignments=trace)) == placed
+    paces = [weave.Pace(100, 1.0 + i, 3.0 * i) for i in range(4)]
+    run = weave.weave_paced(source.all_gaps(8, 5), paces)
+    want = {}
+    for k, t, start, took, done in run.leases:
+        if done and k >= want.get(slot(k), (-1,))[0]:
+            want[slot(k)] = (k, files[t, start + took - 1])
+    assert rows(sampler.reservoir_sample(base, 8, 5, weave_by="paced", paces=paces)) == want
+
+
+def test_tee(spark, sf_dir):
+    """One pass gives the totals and the sample."""
+    items = spark.read.parquet(f"{sf_dir}/lineitem.parquet")
+    row = sampler.tee(items, 32, 9, [F.count("*").alias("n")], ["l_orderkey", "l_partkey"]).first()
+    last = {}
+    for x in row.placed:
+        last[x.slot] = max(last.get(x.slot, (-1,)), (x.k, x.l_orderkey, x.l_partkey))
+    want = {r.slot: (r.version, r.l_orderkey, r.l_partkey) for r in sampler.reservoir_sample(items, 32, 9).collect()}
+    assert row.n == items.count() and last == want

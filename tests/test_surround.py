@@ -7,7 +7,7 @@ import pytest
 from tests.compare import assert_same
 from weavesample.workloads import surround
 
-ROWS = {"op_file_ordinal_all": "lineitem", "op_partition_ordinal_all": "orders", "op_asof_snapshot_all": "events"}
+ROWS = {"op_file_ordinal": "lineitem", "op_partition_ordinal": "orders", "op_asof_snapshot": "events"}
 
 
 @pytest.mark.parametrize("name", sorted(ROWS))
@@ -15,7 +15,7 @@ def test_no_row_is_left_out(spark, sf_dir, name):
     assert surround.book.queries[name](spark, sf_dir).count() == spark.read.parquet(f"{sf_dir}/{ROWS[name]}.parquet").count()
 
 
-@pytest.mark.parametrize("name", ["op_join_left_all", "op_join_right_all", "op_join_full_all"])
+@pytest.mark.parametrize("name", ["op_join_left", "op_join_right", "op_join_full"])
 def test_outer_joins_keep_unmatched_rows(spark, tmp_path, name):
     """Customers 0 to 29 against orders of customers 20 to 49."""
     spark.range(30).selectExpr("id as c_custkey", "'x' as c_name").coalesce(1).write.parquet(str(tmp_path / "customer.parquet"))
@@ -23,14 +23,14 @@ def test_outer_joins_keep_unmatched_rows(spark, tmp_path, name):
     out = surround.book.queries[name](spark, str(tmp_path))
     assert_same(out, surround.book.sql[name], str(tmp_path))
     got = out.collect()
-    assert (sum(r.slot is None for r in got), sum(r.c_custkey is None for r in got)) == ({"op_join_left_all": 20, "op_join_right_all": 0, "op_join_full_all": 20}[name], {"op_join_left_all": 0, "op_join_right_all": 40, "op_join_full_all": 40}[name])
+    assert (sum(r.slot is None for r in got), sum(r.c_custkey is None for r in got)) == ({"op_join_left": 20, "op_join_right": 0, "op_join_full": 20}[name], {"op_join_left": 0, "op_join_right": 40, "op_join_full": 40}[name])
 
 
 def test_snapshot_is_carried_over_blocks(spark, tmp_path):
     """Blocks without a mark take one from blocks before; events before the first mark have none."""
     ids = [3, 499, 500, 501, 40_001, 90_123, 90_500, 90_501]
     spark.createDataFrame([(i, datetime.datetime(2024, 1, 1)) for i in ids], "event_id long, ts timestamp").write.parquet(str(tmp_path / "events.parquet"))
-    got = {r.event_id: r.snapshot for r in surround.op_asof_snapshot_all(spark, str(tmp_path)).collect()}
+    got = {r.event_id: r.snapshot for r in surround.op_asof_snapshot(spark, str(tmp_path)).collect()}
     assert got == {3: None, 499: None, 500: 500, 501: 500, 40_001: 500, 90_123: 500, 90_500: 90_500, 90_501: 90_500}
 
 

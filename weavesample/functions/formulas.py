@@ -41,6 +41,12 @@ def gaps_needed(n: int, total: int) -> int:
     return 0 if total <= n else math.ceil(n * math.log(total / n) + 8 * math.sqrt(n * math.log(total / n) + 1) + 32)
 
 
+def gaps_needed_from(n: int, first: int, total: int) -> int:
+    """The same for positions first..total-1 of a longer stream."""
+    mean = 0.0 if total <= first else n * math.log(total / max(n, first))
+    return 0 if total <= first else math.ceil(mean + 8 * math.sqrt(mean + 1) + 32)
+
+
 def _ln_choose(a: int, b: int) -> float:
     return math.lgamma(a + 1) - math.lgamma(b + 1) - math.lgamma(a - b + 1) if 0 <= b <= a else -math.inf
 

@@ -17,8 +17,8 @@ def iterate_only(df: DataFrame, column: str) -> DataFrame:
 
 
 def single_stream_sample(df: DataFrame, n: int, seed: int) -> DataFrame:
-    """One substream on one core: the line that perfect scaling would follow."""
-    return sampler.reservoir_sample(df.coalesce(1), n, seed)
+    """Rejection on one core: the slope of the line that perfect scaling would follow."""
+    return sampler.reservoir_sample(df.coalesce(1), n, seed, algo="Z")
 
 
 def algorithm_r(df: DataFrame, n: int, seed: int, order: Sequence[str] | str | None = "file") -> DataFrame:
@@ -28,23 +28,26 @@ def algorithm_r(df: DataFrame, n: int, seed: int, order: Sequence[str] | str | N
 
 
 def local_reservoirs(positions: DataFrame, part: str, n: int, seed: int, columns: Sequence[str]) -> DataFrame:
-    """An independent reservoir per part of positions(pos, part, ...): (part, slot, version, columns...).
+    """An independent reservoir per part (a whole-numbered column) of positions(pos, part, ...): (part, slot, version,
+    columns...).
 
     Each part's gap list is drawn under its own seed; the lists meet the rows in one join on (part, local_offset).
     """
     spark = positions.sparkSession
-    local = positions.withColumn("local_offset", (F.row_number().over(Window.partitionBy(part).orderBy("pos")) - 1).cast("long"))
-    counts = {r[part]: r["count"] for r in positions.groupBy(part).count().collect()}
-    lists = [skips.skip_list(spark, n, c, seed + 1 + int(p)).withColumn(part, F.lit(p)) for p, c in sorted(counts.items())]
-    gaps = lists[0]
-    for more in lists[1:]:
-        gaps = gaps.unionByName(more)
-    gaps = gaps.select(part, "k", "slot", F.col("pos").alias("local_offset"))
-    hit = local.join(F.broadcast(gaps), [part, "local_offset"])
+    lists = []
+    for r in sorted(positions.groupBy(part).count().collect()):
+        lists += [(int(r[part]), *x) for x in skips.entries(n, r["count"], seed + 1 + int(r[part]))]
+    gaps = spark.createDataFrame(lists, "_p int, k long, skip long, local_offset long, slot int").select("_p", "k", "slot", "local_offset")
+    local = sampler.places(positions, [part], "_i")
+    hit = local.join(_bounded(gaps, len(lists)), (F.col(part) == F.col("_p")) & (F.col("_i") == F.col("local_offset")))
     row = F.max_by(F.struct(*columns), F.col("k")).alias("row")
     return hit.groupBy(part, "slot").agg(F.max("k").alias("version"), row).select(part, "slot", "version", *(F.col("row")[c].alias(c) for c in columns if c != part))
 
 
+def _bounded(table: DataFrame, rows: int) -> DataFrame:
+    return F.broadcast(table) if rows <= sampler.BROADCAST_GAPS else table.hint("merge")
+
+
 def merge_allocation(counts: Sequence[int], m: int, seed: int) -> list[int]:
     """How many members of a merged sample come from each part: a multivariate hypergeometric draw."""
     left, want, out = sum(counts), m, []
@@ -106,16 +109,27 @@ def bernoulli(df: DataFrame, key: str, rate: float, seed: int) -> DataFrame:
     return df.where(rng.uniform(seed, "c", key) < rate)
 
 
-def rescan_sample(df: DataFrame, n: int, seed: int, upto: int | None = None) -> DataFrame:
-    """Reads n random rows by number, as when statistics are gathered: (pos, columns...).
+def distinct_draws(spark: SparkSession, n: int, total: int, seed: int) -> DataFrame:
+    """min(n, total) different numbers (pos) below ``total``, in the order of independent draws without their repeats.
 
-    Numbers are drawn with a surplus, repeats removed, and the first n kept.
-    """
+    Draws go on until there are enough. Where the numbers are few for that (total up to 4 n), all are ranked by a
+    draw of their own instead."""
+    if total <= 4 * n:
+        return spark.range(total).select(F.col("id").alias("pos")).orderBy(rng.digits(seed, "d", "pos"), "pos").limit(n)
+    draws = 2 * n + 64
+    while True:
+        found = spark.range(draws).select(F.col("id").alias("i"), (rng.digits(seed, "d", "id") % total).alias("pos")).groupBy("pos").agg(F.min("i").alias("i"))
+        if found.count() >= n:
+            return found.orderBy("i").limit(n).select("pos")
+        draws *= 2
+
+
+def rescan_sample(df: DataFrame, n: int, seed: int, upto: int | None = None) -> DataFrame:
+    """Reads min(n, rows) random rows by number, as when statistics are gathered: (pos, columns...)."""
     spark, columns = df.sparkSession, df.columns
     total = df.count() if upto is None else upto
-    draws = spark.range(min(3 * n + 50, 20 * n)).select(F.col("id").alias("i"), (rng.digits(seed, "d", "id") % total).alias("pos"))
-    first = draws.groupBy("pos").agg(F.min("i").alias("i")).orderBy("i").limit(min(n, total))
-    return sampler.with_positions(df).join(F.broadcast(first.select("pos")), "pos").select("pos", *columns)
+    first = distinct_draws(spark, n, total, seed)
+    return sampler.with_positions(df).join(_bounded(first, n), "pos").select("pos", *columns)
 
 
 def stale_sample(df: DataFrame, n: int, seed: int, refresh_every: int, upto: int) -> DataFrame:

@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from weavesample.functions import rng
-from weavesample.operators import skips
+from weavesample.operators import sampler, skips
 
 PENDING = "seq long, kind string, slot int, version long"
 
@@ -62,7 +62,9 @@ def apply_deletes(sample: DataFrame, deletes: DataFrame, key: str, seq: str) ->
     held = F.broadcast(sample.select(key, "slot", "version"))
     gone = deletes.select(key, F.col(seq).cast("long").alias("seq")).join(held, key, "left")
     pending = gone.select("seq", F.when(F.col("slot").isNotNull(), "vacancy").otherwise("pass").alias("kind"), "slot", "version")
-    return sample.join(F.broadcast(deletes.select(key)), key, "left_anti").select(*sample.columns), pending
+    # Only the n keys of the sample are sent around; of the deletes, those among them come back.
+    hit = deletes.select(key).join(F.broadcast(sample.select(key)), key, "left_semi")
+    return sample.join(F.broadcast(hit), key, "left_anti").select(*sample.columns), pending
 
 
 def settle_deletions(sample: DataFrame, pending: DataFrame, inserts: DataFrame, seq: str, mode: str = "fifo", seed: int = 0) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -71,17 +73,19 @@ def settle_deletions(sample: DataFrame, pending: DataFrame, inserts: DataFrame,
     ``fifo`` pairs the i-th insert with the i-th entry. ``random`` fills a vacancy with the odds of its share among
     all entries, whichever came first.
     """
-    entries = pending.withColumn("_rank", F.row_number().over(Window.orderBy("seq")))
     count = pending.count()
-    ranked = inserts.withColumn("_rank", F.row_number().over(Window.orderBy(seq)))
-    serving = ranked.where(F.col("_rank") <= count)
     if mode == "random":
-        entries = pending.withColumn("_rank", F.row_number().over(Window.orderBy(rng.digits(seed, "d", "seq"), "seq")))
+        drawn = pending.withColumn("_draw", rng.digits(seed, "d", "seq"))
+        entries = sampler.ranked(drawn, "_draw", "_rank").drop("_draw")
+    else:
+        entries = sampler.ranked(pending, "seq", "_rank")
+    ranked = sampler.ranked(inserts, seq, "_rank")
+    serving = ranked.where(F.col("_rank") < count)
     pairs = serving.join(entries.select("_rank", "kind", "slot", "version"), "_rank")
     columns = [c for c in sample.columns if c not in ("slot", "version")]
     filled = sample.unionByName(pairs.where("kind = 'vacancy'").select("slot", "version", *columns))
     left = entries.join(serving.select("_rank"), "_rank", "left_anti").drop("_rank")
-    return filled, left, ranked.where(F.col("_rank") > count).drop("_rank")
+    return filled, left, ranked.where(F.col("_rank") >= count).drop("_rank")
 
 
 def report(pending: DataFrame, inserts: int) -> DeletionReport:
@@ -89,12 +93,20 @@ def report(pending: DataFrame, inserts: int) -> DeletionReport:
     return DeletionReport(c[0], c[1], min(inserts, c[0] + c[1]))
 
 
-def continue_sample(sample: DataFrame, n: int, seen: int, seed: int, inserts: DataFrame, order: str, columns: Sequence[str]) -> DataFrame:
-    """The sample after further inserts, ``seen`` rows having advanced the gap list before."""
-    rows = inserts.withColumn("pos", F.row_number().over(Window.orderBy(order)) - 1 + F.lit(seen).cast("long"))
-    more = rows.count()
-    gaps = skips.skip_list(inserts.sparkSession, n, seen + more, seed).where(F.col("pos") >= seen)
-    hit = rows.join(F.broadcast(gaps.select("pos", F.col("k").alias("version"), "slot")), "pos").select("slot", "version", *columns)
+def continue_sample(sample: DataFrame, n: int, seen: int, seed: int, inserts: DataFrame, order: str, columns: Sequence[str], place: skips.Place | None = None) -> tuple[DataFrame, int, skips.Place]:
+    """The sample after further inserts, the rows that have then advanced the gap list, and where the list stands.
+
+    ``seen`` rows have advanced it before, which left it at ``place``; without a place the list is walked from its start.
+    """
+    spark = inserts.sparkSession
+    more = inserts.count()
+    if place is None:
+        place = skips.continued(spark, n, seed, 0, seen, skips.Place())[1]
+    gaps, place = skips.continued(spark, n, seed, seen, more, place)
+    rows = sampler.ranked(inserts, order, "pos", seen)
+    gaps = gaps.select("pos", F.col("k").alias("version"), "slot")
+    hit = rows.join(F.broadcast(gaps) if min(n, more) + n <= sampler.BROADCAST_GAPS else gaps.hint("merge"), "pos").select("slot", "version", *columns)
     both = sample.select("slot", "version", *columns).unionByName(hit)
     row = F.max_by(F.struct(*columns), F.col("version")).alias("row")
-    return both.groupBy("slot").agg(F.max("version").alias("version"), row).select("slot", "version", *(F.col("row")[c].alias(c) for c in columns))
+    out = both.groupBy("slot").agg(F.max("version").alias("version"), row).select("slot", "version", *(F.col("row")[c].alias(c) for c in columns))
+    return out, seen + more, place

@@ -8,15 +8,16 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from weavesample.functions import rng
+from weavesample.operators import sampler
 
 
 def stratified_reservoir(positions: DataFrame, by: Sequence[str], n: int, seed: int, columns: Sequence[str]) -> DataFrame:
     """positions(pos, ...) to (by..., slot, version, columns...).
 
-    Decisions are per row, addressed by the row's place in its stratum, so no list per stratum is needed: one shuffle.
+    Decisions are per row, addressed by the row's place in its stratum, so no list per stratum is needed. A stratum may
+    hold any part of all rows: its rows are numbered block by block.
     """
-    place = (F.row_number().over(Window.partitionBy(*by).orderBy("pos")) - 1).cast("long")
-    rows = positions.withColumn("_i", place)
+    rows = sampler.places(positions, by, "_i")
     key = address(by, F.col("_i"))
     hit = (F.col("_i") < n) | (rng.uniform(seed, "r", key) < F.lit(float(n)) / (F.col("_i") + 1))
     slot = F.when(F.col("_i") < n, F.col("_i").cast("int")).otherwise((rng.digits(seed, "j", key) % n).cast("int"))

@@ -10,19 +10,41 @@ import bisect
 import heapq
 import math
 import warnings
-from collections.abc import Sequence
+from collections.abc import Callable, Iterable, Sequence
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+#: Spans up to this number are sent to every task.
+BROADCAST_SPANS = 1_000_000
 LEASES = "k long, substream int, start long, length long, completes boolean"
 
 
-def offsets(counts: DataFrame) -> DataFrame:
-    """(substream, rows) to (substream, rows, first): substreams one after another."""
-    w = Window.orderBy("substream").rowsBetween(Window.unboundedPreceding, -1)
-    return counts.select("substream", "rows", F.coalesce(F.sum("rows").over(w), F.lit(0)).cast("long").alias("first"))
+def chained(counts: Sequence[tuple[int, int]]) -> list[tuple[int, int, int]]:
+    """(substream, rows) to (substream, first, beyond): substreams one after another."""
+    out, total = [], 0
+    for sub, rows in counts:
+        out.append((int(sub), total, total + int(rows)))
+        total += int(rows)
+    return out
+
+
+def located(spark: SparkSession, spans: Sequence[tuple[int, int, int]], points: DataFrame, pos: str = "pos") -> DataFrame:
+    """points(pos, ...) with the substream and ``first`` of the span (substream, first, beyond) that holds each.
+
+    Positions and spans meet by equality in cells as wide as a span on average, so a span is filed twice on average and
+    no position is compared with more than the spans of its cell. Spans in one table are small: one row per file or split.
+    """
+    spans = [x for x in spans if x[1] < x[2]]
+    total = max((x[2] for x in spans), default=0)
+    width = max(1, total // max(1, len(spans)))
+    table = spark.createDataFrame(spans, "substream int, first long, beyond long")
+    cells = F.sequence(F.floor(F.col("first") / width), F.floor((F.col("beyond") - 1) / width))
+    filed = table.withColumn("_cell", F.explode(cells))
+    filed = F.broadcast(filed) if len(spans) <= BROADCAST_SPANS else filed
+    near = points.where((F.col(pos) >= 0) & (F.col(pos) < total)).withColumn("_cell", F.floor(F.col(pos) / width)).join(filed, "_cell")
+    return near.where((F.col(pos) >= F.col("first")) & (F.col(pos) < F.col("beyond"))).drop("_cell", "beyond")
 
 
 def weave_chained(spark: SparkSession, counts: Sequence[tuple[int, int]], skips: DataFrame) -> DataFrame:
@@ -30,13 +52,7 @@ def weave_chained(spark: SparkSession, counts: Sequence[tuple[int, int]], skips:
 
     Only the end of each gap matters to the sample, so the result is (k, slot, pos, substream, local_offset).
     """
-    firsts, total = [], 0
-    for _, rows in counts:
-        firsts.append(total)
-        total += rows
-    table = spark.createDataFrame([(int(s), int(f), int(f + r)) for (s, r), f in zip(counts, firsts, strict=True) if r], "substream int, first long, beyond long")
-    hit = (F.col("pos") >= F.col("first")) & (F.col("pos") < F.col("beyond"))
-    return skips.where(F.col("pos") < total).join(F.broadcast(table), hit).select("k", "slot", "pos", "substream", (F.col("pos") - F.col("first")).alias("local_offset"))
+    return located(spark, chained(counts), skips).select("k", "slot", "pos", "substream", (F.col("pos") - F.col("first")).alias("local_offset"))
 
 
 def weave_trace(assignments: DataFrame) -> DataFrame:
@@ -79,16 +95,34 @@ class Paced:
     def frame(self, spark: SparkSession) -> DataFrame:
         return spark.createDataFrame(self.leases, LEASES)
 
-
-def weave_paced(skips: Sequence[int], paces: Sequence[Pace], n: int | None = None) -> Paced:
+    def accepted(self, spark: SparkSession, slot_of: Callable[[int], int]) -> DataFrame:
+        """(k, slot, substream, local_offset) of the rows at the ends of the gaps that were run to their ends."""
+        rows = [(k, slot_of(k), t, start + took - 1) for k, t, start, took, done in self.leases if done]
+        return spark.createDataFrame(rows, "k long, slot int, substream int, local_offset long")
+
+    def discarded(self, slot_of: Callable[[int], int]) -> list[int]:
+        """The gaps whose rows came too late: their slot already held a row of a higher number."""
+        held: dict[int, int] = {}
+        out = []
+        for k, _, _ in self.finished:
+            s = slot_of(k)
+            if held.get(s, -1) > k:
+                out.append(k)
+            else:
+                held[s] = k
+        return out
+
+
+def weave_paced(skips: Iterable[int], paces: Sequence[Pace], n: int | None = None) -> Paced:
     """Threads with speeds ask for a gap when they finish one, and give the rest of it back when they end.
 
-    The simulation jumps from event to event. Gaps that are left open at the end are reported as pending; with
+    skips may be endless: gaps are drawn as threads ask for them. The simulation jumps from event to event, and events at
+    one time go by kind and thread. Gaps that are left open at the end are reported as pending; with
     many threads for a small sample they bend the sample, of which a warning tells.
     """
     if n is not None and len(paces) * 10 > n:
         warnings.warn("more threads than a tenth of the sample size: unfinished gaps may favour early rows", stacklevel=2)
-    out, fresh = Paced(), 0
+    out, fresh, source = Paced(), 0, iter(skips)
     returned: list[tuple[int, int]] = []
     # Events: time, kind (0 give back, 1 finish a gap, 2 start), thread, gap, rows taken, rows the gap still wants.
     events = [(p.start, 2, t, -1, 0, 0) for t, p in enumerate(paces)]
@@ -107,8 +141,8 @@ def weave_paced(skips: Sequence[int], paces: Sequence[Pace], n: int | None = Non
             out.finished.append((k, t, now))
         if returned:
             k, wants = returned.pop()
-        elif fresh < len(skips):
-            k, wants, fresh = fresh, skips[fresh] + 1, fresh + 1
+        elif (gap := next(source, None)) is not None:
+            k, wants, fresh = fresh, gap + 1, fresh + 1
         else:
             continue
         out.gets += 1

@@ -2,43 +2,75 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from weavesample.operators import sampler
+from weavesample.plans import weave
+
 SEPARATORS = "[ \\t\\n\\r\\f]+"
 
 
+def _kept(low: int, high: int) -> Column:
+    """The tokens of a text with low..high bytes, as (idx, token)."""
+    numbered = F.transform(F.split("text", SEPARATORS), lambda t, i: F.struct(i.alias("idx"), t.alias("token")))
+    return F.filter(numbered, lambda x: F.octet_length(x["token"]).between(low, high))
+
+
 def document_tokens(documents: DataFrame, low: int = 3, high: int = 13) -> DataFrame:
     """(doc_id, idx, token): tokens of the texts with low..high bytes; idx counts all tokens of the text."""
     tokens = documents.select("doc_id", F.posexplode(F.split("text", SEPARATORS)).alias("idx", "token"))
     return tokens.where(F.octet_length("token").between(low, high))
 
 
-def token_positions(documents: DataFrame) -> DataFrame:
-    """Tokens with pos, their place in order of (doc_id, idx).
+def token_positions(documents: DataFrame, low: int = 3, high: int = 13) -> tuple[DataFrame, int]:
+    """Tokens (doc_id, idx, token) with pos, their place in file order, and how many there are.
+
+    Tokens are counted text by text per task, and numbered as they come out of the texts: nothing is shuffled. The
+    documents must be a scan, whose tasks are the same each time."""
+    tokens = document_tokens(documents, low, high)
+    counts = documents.groupBy(F.spark_partition_id().alias("substream")).agg(F.sum(F.size(_kept(low, high))).alias("rows"))
+    spans = weave.chained([(r.substream, r.rows or 0) for r in counts.orderBy("substream").collect()])
+    firsts = documents.sparkSession.createDataFrame([x[:2] for x in spans], "_task int, _first long")
+    named = tokens.withColumns({"_task": F.spark_partition_id(), "_i": F.monotonically_increasing_id().bitwiseAND(F.lit(sampler.LOCAL))})
+    out = named.join(sampler._sent(firsts, len(spans)), "_task").select("doc_id", "idx", "token", (F.col("_first") + F.col("_i")).alias("pos"))
+    return out, max((x[2] for x in spans), default=0)
+
+
+def token_bytes(documents: DataFrame, low: int = 3, high: int = 13) -> DataFrame:
+    """(doc_id, idx, token, b, before): each token's bytes and those before it, in the order of (doc_id, idx).
+
+    Bytes are summed within a text, and over texts by blocks of ids."""
+    sized = documents.select("doc_id", F.posexplode(_kept(low, high)).alias("_i", "x")).select("doc_id", "_i", "x.idx", "x.token", F.octet_length("x.token").cast("long").alias("b"))
+    within = sized.withColumn("_in", F.sum("b").over(Window.partitionBy("doc_id").orderBy("_i").rowsBetween(Window.unboundedPreceding, 0)) - F.col("b"))
+    texts = documents.select("doc_id", F.aggregate(_kept(low, high), F.lit(0).cast("long"), lambda a, x: a + F.octet_length(x["token"])).alias("_t"))
+    ranks = sampler.ranked(texts, "doc_id", "_r").withColumn("_block", F.floor(F.col("_r") / sampler.BLOCK_ROWS))
+    before, firsts = 0, []
+    for r in ranks.groupBy("_block").agg(F.sum("_t").alias("t")).orderBy("_block").collect():
+        firsts.append((r["_block"], before))
+        before += r.t or 0
+    table = documents.sparkSession.createDataFrame(firsts, "_block long, _first long")
+    inside = F.coalesce(F.sum("_t").over(Window.partitionBy("_block").orderBy("_r").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    starts = ranks.withColumn("_s", inside).join(F.broadcast(table), "_block").select("doc_id", (F.col("_first") + F.col("_s")).alias("_start"))
+    return within.join(starts, "doc_id").select("doc_id", "idx", "token", "b", (F.col("_start") + F.col("_in")).alias("before"))
+
+
+def chunked(documents: DataFrame, chunks: int) -> DataFrame:
+    """Tokens (doc_id, idx, token, b, chunk): cuts of equal bytes, with unequal numbers of tuples."""
+    sized = token_bytes(documents)
+    total = sized.agg(F.sum("b")).first()[0] or 1
+    return sized.select("doc_id", "idx", "token", "b", F.floor(F.col("before") * chunks / F.lit(total)).cast("int").alias("chunk"))
 
-    Positions are offsets per text plus an ordinal within it, so no global sort of tokens is needed.
-    """
-    tokens = document_tokens(documents)
-    local = tokens.withColumn("_i", F.row_number().over(Window.partitionBy("doc_id").orderBy("idx")) - 1)
-    counts = tokens.groupBy("doc_id").agg(F.count("*").alias("_n"))
-    firsts = counts.select("doc_id", F.coalesce(F.sum("_n").over(Window.orderBy("doc_id").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_first"))
-    return local.join(firsts, "doc_id").select("doc_id", "idx", "token", (F.col("_first") + F.col("_i")).cast("long").alias("pos"))
 
+def byte_chunks(documents: DataFrame, chunks: int) -> DataFrame:
+    """(chunk, tuples, bytes) of cuts of equal bytes."""
+    return chunked(documents, chunks).groupBy("chunk").agg(F.count("*").alias("tuples"), F.sum("b").alias("bytes"))
 
-def byte_chunks(tokens: DataFrame, chunks: int) -> DataFrame:
-    """(chunk, tuples, bytes): cuts of equal bytes in the order of pos, with unequal numbers of tuples.
 
-    Running sums go in two levels: within a text, then over texts.
-    """
-    size = tokens.withColumn("b", F.octet_length("token").cast("long"))
-    within = size.withColumn("_in", F.sum("b").over(Window.partitionBy("doc_id").orderBy("idx").rowsBetween(Window.unboundedPreceding, 0)) - F.col("b"))
-    docs = size.groupBy("doc_id").agg(F.sum("b").alias("_t"))
-    whole = docs.agg(F.sum("_t").alias("total"))
-    firsts = docs.select("doc_id", F.coalesce(F.sum("_t").over(Window.orderBy("doc_id").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_before"))
-    at = within.join(firsts, "doc_id").crossJoin(F.broadcast(whole))
-    chunk = F.floor((F.col("_before") + F.col("_in")) * chunks / F.col("total")).cast("int")
-    return at.groupBy(chunk.alias("chunk")).agg(F.count("*").alias("tuples"), F.sum("b").alias("bytes"))
+def chunk_streams(documents: DataFrame, chunks: int) -> DataFrame:
+    """The chunks as substreams: tokens with (substream, local_offset)."""
+    at = chunked(documents, chunks).withColumn("local_offset", (F.row_number().over(Window.partitionBy("chunk").orderBy("doc_id", "idx")) - 1).cast("long"))
+    return at.withColumnRenamed("chunk", "substream")
 
 
 def write_text(tokens: DataFrame, path: str) -> None:

@@ -1,9 +1,9 @@
 """A sample that follows a stream: state in versioned folders, one atomic step per micro-batch.
 
-The state is the sample, the number of rows seen and the last batch id. Draws are addressed by gap number, so the gap
-list is regenerated from the seed and a replayed batch changes nothing. Order inside a batch is by a column, never by
-arrival at a task. A new version is written to its own folder and becomes current by a one-row marker folder whose
-name sorts last.
+The state is the sample, the number of rows seen, where the gap list stands and the last batch id. Draws are addressed by
+gap number, so a batch makes its own gaps only, and a replayed batch changes nothing. Order inside a batch is by a
+column, never by arrival at a task. A new version of the sample is written to its own folder first and becomes current
+with its one-row state folder, whose write is committed as a whole; versions before the last one are then removed.
 """
 
 from __future__ import annotations
@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 
 from weavesample.operators import maintenance, skips
 
-STATE = "batch_id long, seen long, n int, seed long"
+STATE = "batch_id long, seen long, n int, seed long, j long, ln_w double, pos long"
 
 
 @dataclass
@@ -25,6 +25,7 @@ class State:
     seen: int
     n: int
     seed: int
+    place: skips.Place = skips.Place()
 
 
 class ReservoirSink:
@@ -33,16 +34,31 @@ class ReservoirSink:
     def __init__(self, spark: SparkSession, path: str, n: int, seed: int, order: str, columns: Sequence[str]):
         self.spark, self.path, self.n, self.seed, self.order, self.columns = spark, path.rstrip("/"), n, seed, order, list(columns)
 
-    def _exists(self, path: str) -> bool:
-        jvm = self.spark._jvm
-        p = jvm.org.apache.hadoop.fs.Path(path)
-        return p.getFileSystem(self.spark._jsc.hadoopConfiguration()).exists(p)
+    def _fs(self):
+        path = self.spark._jvm.org.apache.hadoop.fs.Path(self.path)
+        return path.getFileSystem(self.spark._jsc.hadoopConfiguration()), path
+
+    def _versions(self, kind: str) -> list[int]:
+        """The batch ids of which a whole folder of a kind exists."""
+        fs, path = self._fs()
+        if not fs.exists(path):
+            return []
+        names = [f.getPath() for f in fs.listStatus(path) if f.getPath().getName().startswith(f"{kind}-")]
+        done = self.spark._jvm.org.apache.hadoop.fs.Path
+        return sorted(int(p.getName().rsplit("-", 1)[1]) for p in names if fs.exists(done(p, "_SUCCESS")))
 
     def state(self) -> State:
-        if not self._exists(f"{self.path}/state"):
+        if not (known := self._versions("state")):
             return State(-1, 0, self.n, self.seed)
-        r = self.spark.read.schema(STATE + ", version string").parquet(f"{self.path}/state").orderBy(F.desc("batch_id")).first()
-        return State(-1, 0, self.n, self.seed) if r is None else State(r.batch_id, r.seen, r.n, r.seed)
+        r = self.spark.read.schema(STATE).parquet(f"{self.path}/state-{known[-1]:012d}").first()
+        return State(r.batch_id, r.seen, r.n, r.seed, skips.Place(r.j, r.ln_w, r.pos))
+
+    def _forget(self, before: int) -> None:
+        fs, _ = self._fs()
+        for kind in ("state", "sample"):
+            for v in self._versions(kind):
+                if v < before:
+                    fs.delete(self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}/{kind}-{v:012d}"), True)
 
     def sample(self) -> DataFrame | None:
         s = self.state()
@@ -58,23 +74,22 @@ class ReservoirSink:
         if old is not None and set(old.columns) != {"slot", "version", *self.columns}:
             raise ValueError("the stored sample has other columns")
         rows = batch.select(*self.columns)
-        more = rows.count()
         empty = self.spark.createDataFrame([], rows.schema).select(F.lit(0).alias("slot"), F.lit(0).cast("long").alias("version"), *self.columns)
-        new = maintenance.continue_sample(old if old is not None else empty, self.n, s.seen, self.seed, rows, self.order, self.columns)
-        new.write.mode("overwrite").parquet(f"{self.path}/sample-{batch_id:012d}")
-        now = self.spark.createDataFrame([(batch_id, s.seen + more, self.n, self.seed)], STATE)
-        now.coalesce(1).write.mode("append").parquet(f"{self.path}/state")
+        new, seen, place = maintenance.continue_sample(old if old is not None else empty, self.n, s.seen, self.seed, rows, self.order, self.columns, s.place)
+        new.coalesce(1).write.mode("overwrite").parquet(f"{self.path}/sample-{batch_id:012d}")
+        now = self.spark.createDataFrame([(batch_id, seen, self.n, self.seed, place.j, place.ln_w, place.pos)], STATE)
+        now.coalesce(1).write.mode("overwrite").parquet(f"{self.path}/state-{batch_id:012d}")
+        self._forget(s.batch_id)
 
 
 def batches_sample(batches: Sequence[DataFrame], n: int, seed: int, order: str, columns: Sequence[str]) -> DataFrame:
     """The sample after a sequence of batches, one after another, as one plan; equals the one-shot sample."""
-    sample, seen = None, 0
+    sample, seen, place = None, 0, skips.Place()
     for b in batches:
         rows = b.select(*columns)
         if sample is None:
             sample = rows.limit(0).select(F.lit(0).alias("slot"), F.lit(0).cast("long").alias("version"), *columns)
-        sample = maintenance.continue_sample(sample, n, seen, seed, rows, order, columns)
-        seen += rows.count()
+        sample, seen, place = maintenance.continue_sample(sample, n, seen, seed, rows, order, columns, place)
     return sample
 
 

@@ -38,9 +38,9 @@ def sample(spark: SparkSession, sf_dir: str, name: str, n: int = N, seed: int =
     return sampler.reservoir_sample(table(spark, sf_dir, name), n, seed)
 
 
-def with_sample(name: str, body: str, n: int = N, seed: int = SEED, rows: str | None = None) -> str:
+def with_sample(name: str, body: str, n: int = N, seed: int = SEED, rows: str | None = None, algo: str = "L") -> str:
     """SQL over ``smp``, the sample of a table, recomputed from it."""
-    return f"with {sampler.sql_sample(name, n, seed, rows=rows)}\n{body}"
+    return f"with {'recursive ' if algo == 'Z' else ''}{sampler.sql_sample(name, n, seed, rows=rows, algo=algo)}\n{body}"
 
 
 def scratch(spark: SparkSession) -> str:

@@ -12,7 +12,7 @@ from weavesample.workloads.base import N, SEED, Book, sample, table, with_sample
 book = Book()
 D13 = rng.sql_digits
 
-book.add("single_stream_sample", with_sample("lineitem", "select * from smp"))(lambda spark, sf_dir: baselines.single_stream_sample(table(spark, sf_dir, "lineitem"), N, SEED))
+book.add("single_stream_sample", with_sample("lineitem", "select * from smp", algo="Z"))(lambda spark, sf_dir: baselines.single_stream_sample(table(spark, sf_dir, "lineitem"), N, SEED))
 
 
 def _locals_sql() -> str:
@@ -29,15 +29,30 @@ def local_reservoirs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return baselines.local_reservoirs(at, "l_linenumber", 64, SEED, ["l_orderkey", "l_partkey"])
 
 
-@book.add("merge_hypergeometric", "select 100::bigint as rows, true as within")
+_LN_CHOOSE = "(lgamma({0} + 1) - lgamma({1} + 1) - lgamma({0} - {1} + 1))"
+
+
+def _allocation_sql(m: int) -> str:
+    """Part by part, the least number whose distribution function reaches the part's draw."""
+    odds = f"exp({_LN_CHOOSE.format('c.n', 'y')} + {_LN_CHOOSE.format('(remain - c.n)', '(want - y)')} - {_LN_CHOOSE.format('remain', 'want')})"
+    low, high = "greatest(0, want - (remain - c.n))", "least(want, c.n)"
+    take = f"case when remain > c.n then len(list_filter(range({low}, {high}), lambda x: list_sum(list_transform(range({low}, x + 1), lambda y: {odds})) < {rng.sql_uniform(SEED, 'd', 'c.i')})) + {low} else want end"
+    return f"""with recursive c as (select l_linenumber, count(*) n, row_number() over (order by l_linenumber) - 1 i from lineitem group by l_linenumber),
+w(i, remain, want, l_linenumber, taken) as (
+  select -1::bigint, (select count(*) from lineitem)::bigint, {m}::bigint, null::int, 0::bigint
+  union all
+  select i, remain - n, want - taken, l_linenumber, taken from (select c.i, remain, want, c.n, c.l_linenumber, ({take})::bigint taken from w join c on c.i = w.i + 1))
+select l_linenumber, taken as rows from w where taken > 0"""
+
+
+@book.add("merge_hypergeometric", _allocation_sql(100))
 def merge_hypergeometric(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A merged sample of 100 from seven reservoirs of 64; every part gives about its share."""
+    """A merged sample of 100 from seven reservoirs of 64: how many rows each part gives."""
     at = sampler.with_positions(table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_linenumber"))
     held = baselines.local_reservoirs(at, "l_linenumber", 64, SEED, ["l_orderkey", "l_partkey"])
     counts = {r.l_linenumber: r["count"] for r in at.groupBy("l_linenumber").count().collect()}
     merged = baselines.merge_hypergeometric(held, "l_linenumber", counts, 100, SEED)
-    per = merged.groupBy("l_linenumber").count()
-    return per.agg(F.sum("count").alias("rows"), F.max(F.abs(F.col("count") - 100 / 7) <= 20).alias("within"))
+    return merged.groupBy("l_linenumber").agg(F.count("*").alias("rows"))
 
 
 _SHARES = (50, 60, 75, 90, 95, 99, 100)
@@ -45,18 +60,19 @@ _SHARES = (50, 60, 75, 90, 95, 99, 100)
 
 @book.add(
     "merge_sizes",
-    f"""with s as (select share, 200000 * share // 100 a, 200000 - 200000 * share // 100 b from (values {", ".join(f"({x})" for x in _SHARES)}) v(share))
-select share, 1000 wanted, least(200000, case when a > 500 then 500 else 200000 end, case when b > 500 then 500 else 200000 end)::int strict, (least(a, 500) + least(b, 500))::int attainable from s""",
+    f"""with s as (select share, total, total * share // 100 a, total - total * share // 100 b from (values {", ".join(f"({x})" for x in _SHARES)}) v(share), (select count(*) total from lineitem))
+select share, 1000 wanted, least(total, case when a > 500 then 500 else total end, case when b > 500 then 500 else total end)::int strict, (least(a, 500) + least(b, 500))::int attainable from s""",
 )
 def merge_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return baselines.size_curve(spark, 200_000, 500, _SHARES, 0.01).select("share", "wanted", "strict", "attainable")
+    """What two reservoirs of 500 give as the share of the line items that one of them sees grows."""
+    return baselines.size_curve(spark, table(spark, sf_dir, "lineitem").count(), 500, _SHARES, 0.01).select("share", "wanted", "strict", "attainable")
 
 
-@book.add("merge_zero_side", "select 1000 wanted, 500 attainable, 500 strict, 0.0::double share_at_wanted")
+@book.add("merge_zero_side", "select 1000 wanted, (least(0, 500) + least(n, 500))::int attainable, least(n, 500)::int strict, (case when least(n, 500) >= 1000 then 1 else 0 end)::double share_at_wanted from (select count(*) n from lineitem)")
 def merge_zero_side(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Two reservoirs of 500, one of which never sees a row."""
     total = table(spark, sf_dir, "lineitem").count()
-    totals, sizes = [0, total], [0, 500]
+    totals, sizes = [0, total], [0, min(500, total)]
     return spark.createDataFrame([(1000, formulas.attainable_size(totals, sizes), formulas.strictly_uniform_size(totals, sizes), formulas.feasible_share(1000, totals, sizes))], "wanted int, attainable int, strict int, share_at_wanted double")
 
 
@@ -78,7 +94,6 @@ def merge_imbalance(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 _BOUNDS = (0.001, 0.01, 0.05, 0.1)
-_LN_CHOOSE = "(lgamma({0} + 1) - lgamma({1} + 1) - lgamma({0} - {1} + 1))"
 
 
 @book.add(
@@ -98,11 +113,13 @@ def merge_bounded_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "left_rows int, threshold double, m int, chance double")
 
 
-def _rescan_sql(name: str, upto: str) -> str:
-    draws = min(3 * N + 50, 20 * N)
-    return f"""with t as (select (row_number() over () - 1)::bigint pos, * from {name}), d as (select i, {D13(SEED, "d", "i")} % ({upto}) pos from (select unnest(range(0, {draws})) i)),
-f as (select pos, min(i) i from d group by pos order by i limit (select least({N}, {upto})))
-select t.* from t join f using (pos)"""
+def _rescan_sql(name: str, upto: str, n: int = N) -> str:
+    """All numbers by their draws where they are few; else many draws, of which the first n different ones count."""
+    return f"""with t as (select (row_number() over () - 1)::bigint pos, * from {name}), u as (select ({upto})::bigint upto),
+few as (select pos from (select unnest(range(0, upto)) pos from u where upto <= {4 * n}) order by {D13(SEED, "d", "pos")}, pos limit {n}),
+d as (select i, {D13(SEED, "d", "i")} % upto pos from (select unnest(range(0, {16 * (2 * n + 64)})) i), u where upto > {4 * n}),
+many as (select pos from d group by pos order by min(i) limit {n})
+select t.* from t join (select pos from few union all select pos from many) using (pos)"""
 
 
 @book.add("rescan_sample", _rescan_sql("events", "(select count(*) from events)"))
@@ -110,6 +127,18 @@ def rescan_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
     return baselines.rescan_sample(table(spark, sf_dir, "events"), N, SEED)
 
 
+@book.add("rescan_near_whole", _rescan_sql("customer", "(select count(*) from customer)", 1_000))
+def rescan_near_whole(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A sample of a thousand from tables of about that size: all rows where there are fewer, and never too few."""
+    return baselines.rescan_sample(table(spark, sf_dir, "customer"), 1_000, SEED)
+
+
+@book.add("rescan_whole", _rescan_sql("nation", "(select count(*) from nation)", 25))
+def rescan_whole(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """As many as there are."""
+    return baselines.rescan_sample(table(spark, sf_dir, "nation"), 25, SEED)
+
+
 @book.add("stale_sample", _rescan_sql("events", "(select count(*) * 7 // 10 // (count(*) // 4) * (count(*) // 4) from events)"))
 def stale_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Refreshed at every quarter; seen when seven tenths have arrived."""
@@ -137,6 +166,20 @@ def handout_bound(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame([(2.0**64, 1024, 128, round(e, 2), e < 40_256)], "total double, n int, threads int, expected double, within boolean")
 
 
+_LONGEST = f"(1::bigint << 62)"
+
+
+@book.add(
+    "handout_list",
+    f"with {skips.sql_skip_list(1024, SEED, _LONGEST, 'long').replace('::bigint skip from long_w', '::hugeint skip from long_w').replace(')::bigint pos from long_g', ')::hugeint pos from long_g')}\n"
+    "select 1024 n, 62 bits, count(*) insertions, round(1024 * (1 + ln(pow(2, 62) / 1024)), 3) expected, count(*) + 2 * 128 handouts from long",
+)
+def handout_list(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The whole list of a sample of 1,024 for a stream of 2^62 rows, counted, and two operations for each of 128 threads."""
+    made = skips.skip_list(spark, 1024, 1 << 62, SEED).agg(F.count("*").alias("insertions"))
+    return made.select(F.lit(1024).alias("n"), F.lit(62).alias("bits"), "insertions", F.lit(round(formulas.expected_insertions(1024, 2.0**62), 3)).alias("expected"), (F.col("insertions") + 2 * 128).alias("handouts"))
+
+
 @book.add("handout_grid", "select n, p, threads, round(n * (1 + ln(pow(2, p) / n)) + 2 * threads, 3) expected from (values (64), (1024), (65536)) a(n), (values (20), (32), (48), (64)) b(p), (values (1), (16), (128)) c(threads)")
 def handout_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
     grid = spark.createDataFrame([(n, p, t) for n in (64, 1024, 65536) for p in (20, 32, 48, 64) for t in (1, 16, 128)], "n int, p int, threads int")
@@ -146,23 +189,29 @@ def handout_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
 _SIZES = (64, 256, 1024)
 
 
+_GROWING = ("lineitem", "orders", "events")
+
+
 def _growth_sql() -> str:
-    lists = ",\n".join(skips.sql_skip_list(n, SEED, "select count(*) from lineitem", f"g{n}") for n in _SIZES)
-    rows = " union all ".join(f"select {n} n, t.total, count(*) actual from g{n}, t where pos < t.total group by t.total" for n in _SIZES)
-    return f"with t as (select (select count(*) from lineitem) * p // 8 total from (values (1), (2), (4), (8)) v(p)), {lists}, r as ({rows}) select n, total, actual, round(case when total <= n then total else n * (1 + ln(total / n)) end, 3) expected from r"
+    lists = ",\n".join(skips.sql_skip_list(n, SEED, f"select count(*) from {t}", f"g{n}_{t}") for t in _GROWING for n in _SIZES)
+    totals = ", ".join(f"t_{t} as (select (select count(*) from {t}) * p // 8 total from (values (1), (2), (4), (8)) v(p))" for t in _GROWING)
+    rows = " union all ".join(f"select '{t}' relation, {n} n, t_{t}.total, count(*) actual from g{n}_{t}, t_{t} where pos < t_{t}.total group by t_{t}.total" for t in _GROWING for n in _SIZES)
+    return f"with {totals}, {lists}, r as ({rows}) select relation, n, total, actual, round(case when total <= n then total else n * (1 + ln(total / n)) end, 3) expected from r"
 
 
 @book.add("insertion_growth", _growth_sql())
 def insertion_growth(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Insertions as the input doubles: the growth is logarithmic."""
-    total, out = table(spark, sf_dir, "lineitem").count(), None
-    totals = spark.createDataFrame([(total * p // 8,) for p in (1, 2, 4, 8)], "total long")
-    for n in _SIZES:
-        gaps = skips.skip_list(spark, n, total, SEED).select("pos")
-        one = gaps.join(F.broadcast(totals), F.col("pos") < F.col("total")).groupBy("total").agg(F.count("*").alias("actual")).withColumn("n", F.lit(n))
-        out = one if out is None else out.union(one)
+    """Insertions as each input doubles: the growth is logarithmic."""
+    out = None
+    for t in _GROWING:
+        total = table(spark, sf_dir, t).count()
+        totals = spark.createDataFrame([(total * p // 8,) for p in (1, 2, 4, 8)], "total long")
+        for n in _SIZES:
+            gaps = skips.skip_list(spark, n, total, SEED).select("pos")
+            one = gaps.join(F.broadcast(totals), F.col("pos") < F.col("total")).groupBy("total").agg(F.count("*").alias("actual")).withColumns({"n": F.lit(n), "relation": F.lit(t)})
+            out = one if out is None else out.union(one)
     expected = F.when(F.col("total") <= F.col("n"), F.col("total").cast("double")).otherwise(F.col("n") * (1 + F.ln(F.col("total") / F.col("n"))))
-    return out.select("n", "total", "actual", F.round(expected, 3).alias("expected"))
+    return out.select("relation", "n", "total", "actual", F.round(expected, 3).alias("expected"))
 
 
 @book.add(
@@ -311,6 +360,35 @@ def fresh_vs_stale(spark: SparkSession, sf_dir: str) -> DataFrame:
     return both.select("step", F.round("est_fresh", 4).alias("est_fresh"), F.round("est_stale", 4).alias("est_stale"), "true_rows", q("est_fresh").alias("q_fresh"), q("est_stale").alias("q_stale"))
 
 
+_DONE = "o_orderstatus = 'F'"
+
+
+@book.add(
+    "fresh_vs_stale_orders",
+    f"""with {skips.sql_skip_list(N, SEED, "select count(*) from orders")},
+steps as (select step, c * step // 10 upto, c * greatest(1, step // 4 * 4) // 10 stale_upto from (select unnest(range(1, 11)) step), (select count(*) c from orders)),
+fresh as (select step, slot, arg_max(pos, k) pos from steps join skips on pos < upto group by all), stale as (select step, slot, arg_max(pos, k) pos from steps join skips on pos < stale_upto group by all),
+f as (select step, count(*) filter ({_DONE}) / count(*) share from fresh join orders on o_orderkey = pos group by step), s as (select step, count(*) filter ({_DONE}) / count(*) share from stale join orders on o_orderkey = pos group by step),
+t as (select step, count(*) filter ({_DONE}) true_rows from steps join orders on o_orderkey < upto group by step)
+select step::int step, true_rows, round(greatest(greatest(upto * f.share, 1.0) / true_rows, true_rows / greatest(upto * f.share, 1.0)), 6) q_fresh, round(greatest(greatest(upto * s.share, 1.0) / true_rows, true_rows / greatest(upto * s.share, 1.0)), 6) q_stale
+from steps join f using (step) join s using (step) join t using (step)""",
+)
+def fresh_vs_stale_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The control: what is estimated does not drift with the order of arrival, so an old sample is as good as a new one."""
+    orders = table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("pos"), F.expr(_DONE).alias("done"))
+    steps, gaps = _grown(spark, orders.count())
+
+    def shares(limit: str, name: str) -> DataFrame:
+        last = gaps.join(F.broadcast(steps), F.col("pos") < F.col(limit)).groupBy("step", "slot").agg(F.max_by("pos", "k").alias("pos"))
+        return orders.join(F.broadcast(last), "pos").groupBy("step").agg((F.count_if("done") / F.count("*")).alias(name))
+
+    # Rows up to each step, from the counts of the stretches between steps.
+    width = orders.join(F.broadcast(steps.select("step", "upto")), F.col("pos") < F.col("upto")).groupBy("step", "upto").agg(F.count_if("done").alias("true_rows"))
+    both = width.join(shares("upto", "fresh"), "step").join(shares("stale_upto", "stale"), "step")
+    q = lambda c: F.round(estimate.q_error(F.col("upto") * F.col(c), F.col("true_rows").cast("double")), 6)
+    return both.select("step", "true_rows", q("fresh").alias("q_fresh"), q("stale").alias("q_stale"))
+
+
 @book.add(
     "staleness_curve",
     f"""with {skips.sql_skip_list(N, SEED, "select count(*) from events")}, {_STEPS}

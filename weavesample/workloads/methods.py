@@ -9,6 +9,7 @@ from weavesample.functions import formulas, rng
 from weavesample.operators import baselines, maintenance, sampler, skips, stratified
 from weavesample.plans import source, weave
 from weavesample.sources import tokens
+from weavesample.sources.catalog import SampleCatalog
 from weavesample.streaming import reservoir
 from weavesample.workloads.base import N, SEED, Book, sample, scratch, table, with_sample
 
@@ -57,9 +58,15 @@ def fill_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return skips.fill_rows(spark, N)
 
 
-@book.add("skip_list_l", f"with {skips.sql_skip_list(N, SEED, '60000')} select * from skips")
+@book.add("skip_list_l", f"with {skips.sql_skip_list(N, SEED, 'select count(*) from lineitem')} select * from skips")
 def skip_list_l(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return skips.skip_list(spark, N, 60_000, SEED)
+    return skips.skip_list(spark, N, table(spark, sf_dir, "lineitem").count(), SEED)
+
+
+@book.add("skip_list_columns", f"with {skips.sql_skip_list(N, SEED, 'select count(*) from lineitem')} select * from skips")
+def skip_list_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The form for long lists: running products as columns over a range."""
+    return skips.skip_list(spark, N, table(spark, sf_dir, "lineitem").count(), SEED, local=0)
 
 
 _X = 16
@@ -79,12 +86,21 @@ def skip_list_x_small(spark: SparkSession, sf_dir: str) -> DataFrame:
     return skips.skip_list(spark, _X, 2000, SEED, "X").select("k", "skip", "pos")
 
 
-@book.add("skip_list_z_shape", "select * from (values ('L', 64, true), ('R', 64, true), ('X', 64, true), ('Z', 64, true)) v(algo, n, within)")
-def skip_list_z_shape(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Insertions of each generator lie within four deviations of the mean."""
-    mean, deviation = formulas.exact_insertions(64, 40_000), formulas.insertion_variance(64, 40_000) ** 0.5
-    parts = [skips.skip_list(spark, 64, 40_000, SEED, a).agg((F.abs(F.count("*") - mean) <= 4 * deviation).alias("within")).select(F.lit(a).alias("algo"), F.lit(64).alias("n"), "within") for a in "LRXZ"]
-    return parts[0].union(parts[1]).union(parts[2]).union(parts[3])
+@book.add("skip_list_z", f"with recursive {skips.sql_skip_list_z(64, SEED, 'select count(*) from orders')} select * from skips_z")
+def skip_list_z(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rejection, try by try."""
+    return skips.skip_list(spark, 64, table(spark, sf_dir, "orders").count(), SEED, "Z")
+
+
+@book.add("skip_list_z_blocks", f"with recursive {skips.sql_skip_list_z(64, SEED, 'select count(*) from orders')} select * from skips_z")
+def skip_list_z_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The form for long lists: rejection streams out of one task."""
+    return skips.skip_list(spark, 64, table(spark, sf_dir, "orders").count(), SEED, "Z", local=0)
+
+
+@book.add("sample_z", with_sample("orders", "select * from smp", n=64, algo="Z"))
+def sample_z(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sampler.reservoir_sample(table(spark, sf_dir, "orders"), 64, SEED, algo="Z")
 
 
 @book.add(
@@ -107,23 +123,37 @@ TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineite
 
 def _catalog_sql() -> str:
     parts = [f"{skips.sql_skip_list(64, SEED, f'select count(*) from {t}', f's_{t}')}" for t in TABLES]
-    rows = [f"select '{t}' relation, count(*) n_live, (select count(*) from {t}) total, max(k) max_version from (select slot, max(k) k from s_{t} group by slot)" for t in TABLES]
+    rows = [f"select '{t}' relation, count(*) n_live, (select count(*) from {t}) total, max(k) max_version, sum(k)::bigint sum_version from (select slot, max(k) k from s_{t} group by slot)" for t in TABLES]
     return "with " + ",\n".join(parts) + "\n" + "\nunion all\n".join(rows)
 
 
 @book.add("sample_catalog_all", _catalog_sql())
 def sample_catalog_all(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A sample of 64 rows for each of the 14 relations."""
-    out = None
+    """A registered sample of 64 whole rows for each of the 14 relations, as a second session finds them."""
+    folder = scratch(spark)
+    first, later = SampleCatalog(spark, folder), SampleCatalog(spark, folder)
     for t in TABLES:
-        df = table(spark, sf_dir, t)
-        s = sampler.reservoir_sample(df, 64, SEED, columns=df.columns[:1])
-        one = s.agg(F.count("*").alias("n_live"), F.max("version").alias("max_version")).crossJoin(df.agg(F.count("*").alias("total")))
-        one = one.select(F.lit(t).alias("relation"), "n_live", "total", "max_version")
+        first.create(t, f"{sf_dir}/{t}.parquet", 64, SEED)
+    out = None
+    for t in later.names():
+        one = later.get(t).agg(F.count("*").alias("n_live"), F.max("version").alias("max_version"), F.sum("version").alias("sum_version"))
+        one = one.select(F.lit(t).alias("relation"), "n_live", F.lit(later.entry(t)["seen"]).alias("total"), "max_version", "sum_version")
         out = one if out is None else out.union(one)
     return out
 
 
+@book.add("catalog_continued", with_sample("events", "select * from smp"))
+def catalog_continued(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A relation that grows by files: each refresh reads the new file only."""
+    events, folder = table(spark, sf_dir, "events"), scratch(spark)
+    known, third = SampleCatalog(spark, f"{folder}/samples"), events.count() // 3
+    for i, part in enumerate((F.col("event_id") < third, F.col("event_id").between(third, 2 * third), F.col("event_id") > 2 * third)):
+        events.where(part).coalesce(1).write.mode("append").parquet(f"{folder}/{i}")
+        spark.read.parquet(f"{folder}/{i}").coalesce(1).sortWithinPartitions("event_id").write.mode("append").parquet(f"{folder}/all")
+        known.create("events", f"{folder}/all", N, SEED) if i == 0 else known.refresh("events")
+    return known.get("events")
+
+
 @book.add("sample_late_materialized", with_sample("documents", "select * from smp"))
 def sample_late_materialized(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sampler.late_materialized(spark, f"{sf_dir}/documents.parquet", N, SEED)
@@ -141,8 +171,7 @@ def sample_partition_invariance(spark: SparkSession, sf_dir: str) -> DataFrame:
     gaps = skips.skip_list(spark, N, total, SEED)
     for parts in (1, 3, 7, 128):
         cuts = [total * i // parts for i in range(parts + 1)]
-        firsts = spark.createDataFrame([(i, cuts[i], cuts[i + 1]) for i in range(parts)], "substream int, first long, beyond long")
-        named = at.join(F.broadcast(firsts), (F.col("pos") >= F.col("first")) & (F.col("pos") < F.col("beyond"))).select("pos", "substream", (F.col("pos") - F.col("first")).alias("local_offset"))
+        named = weave.located(spark, [(i, cuts[i], cuts[i + 1]) for i in range(parts)], at).select("pos", "substream", (F.col("pos") - F.col("first")).alias("local_offset"))
         leases = weave.weave_chained(spark, [(i, cuts[i + 1] - cuts[i]) for i in range(parts)], gaps)
         got = sampler.latest_per_slot(sampler.execute_leases(named, leases, N * 20), ["pos"])
         one = got.agg(F.count("*").alias("n"), F.sum("version").alias("sum_version"), F.sum("pos").alias("sum_pos")).select(F.lit(parts).alias("parts"), "n", "sum_version", "sum_pos")
@@ -190,22 +219,101 @@ def weave_blocks_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sampler.latest_per_slot(hit, ["o_orderkey"])
 
 
-@book.add("weave_paced_invariants", "select threads, count(*) covered_rows, true gets_ok, true returns_ok, true pending_ok, true order_ok from events, (values (1), (4), (16)) v(threads) group by threads")
-def weave_paced_invariants(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Threads of different speed and life cover every row once; handouts are insertions plus two per thread."""
+def sql_paced(n: int, seed: int, total: str, threads: int, speed: str, start: str, cut: str, name: str = "run") -> str:
+    """Recursive CTEs that end in ``name``(step, k, t, since, took, done, back): what each event of a paced run settled.
+
+    speed, start: SQL in i, a thread's number; cut: SQL in i, the first of its rows. The state is the list of the
+    threads' next events, in order, beside the rows each has seen and the gaps that were given back.
+    """
+    p = f"{name}_"
+    event = "{{'time': {now} + {took} / ({speed}), 'kind': {full}, 't': {t}, 'k': {k}, 'took': {took}, 'wants': {wants}}}"
+    speed_of = speed.replace("i", "e.t") if speed != "1" else "1.0::double"
+    return f"""{skips.sql_skip_list(n, seed, f"({total}) * 4", f"{p}s")},
+{p}g as (select k, skip + 1 wants from {p}s),
+{p}c as (select list({cut} order by i) cuts from (select unnest(range(0, {threads} + 1)) i), (select ({total})::bigint total)),
+{p}e as (select list_sort(list({{'time': ({start})::double, 'kind': 2, 't': i, 'k': -1::bigint, 'took': 0::bigint, 'wants': 0::bigint}})) ev from (select unnest(range(0, {threads})) i)),
+{p}w(step, ev, seen, back, fresh, k, t, since, took, kind) as (
+  select 0, ev, list_transform(range(0, {threads}), lambda x: 0::bigint), []::struct(k bigint, wants bigint)[], 0::bigint, -1::bigint, -1::bigint, 0::bigint, 0::bigint, 2 from {p}e
+  union all
+  select step + 1,
+    case when e.kind = 0 or nk is null then rest else list_sort(list_append(rest, {event.format(now="e.time", took="taken", speed=speed_of, full="(case when able >= nw then 1 else 0 end)", t="e.t", k="nk", wants="nw")})) end,
+    seen2, case when e.kind = 0 then list_append(back, {{'k': e.k, 'wants': e.wants - e.took}}) when len(back) > 0 then back[:-2] else back end,
+    case when e.kind <> 0 and len(back) = 0 then fresh + 1 else fresh end, e.k, e.t, old, e.took, e.kind
+  from (select *, least(able, nw) taken from (select *, cuts[e.t + 2] - cuts[e.t + 1] - seen2[e.t + 1] able
+    from (select step, e, rest, back, fresh, seen[e.t + 1] old, list_concat(seen[1:e.t], [seen[e.t + 1] + e.took], seen[e.t + 2:]) seen2,
+        case when len(back) > 0 then back[-1].k else g.k end nk, case when len(back) > 0 then back[-1].wants else g.wants end nw
+      from (select step, ev[1] e, ev[2:] rest, seen, back, fresh from {p}w where len(ev) > 0) w left join {p}g g on g.k = w.fresh), {p}c))),
+{name} as (select step, k, t, since, took, kind = 1 done, kind = 0 back from {p}w where step > 0 and kind <> 2)"""
+
+
+_THREADS = (1, 4, 16)
+_SMALL_N = 64
+_EVENTS = "select count(*) from events"
+_PACE = {"speed": "(1.0::double + i)", "start": "10.0::double * i"}
+
+
+def _paced(total: int, threads: int) -> weave.Paced:
+    """Threads of growing speed and number of rows start one after another."""
+    cuts = [total * i * i // threads**2 for i in range(threads + 1)]
+    return weave.weave_paced(source.all_gaps(_SMALL_N, SEED), [weave.Pace(cuts[i + 1] - cuts[i], 1.0 + i, 10.0 * i) for i in range(threads)])
+
+
+def _paced_sql(threads: int, name: str) -> str:
+    return sql_paced(_SMALL_N, SEED, _EVENTS, threads, cut=f"total * i * i // {threads**2}", name=name, **_PACE)
+
+
+@book.add(
+    "weave_paced_counts",
+    "with recursive " + ",\n".join(_paced_sql(t, f"run{t}") for t in _THREADS) + "\n"
+    + "\nunion all\n".join(f"select {t} threads, sum(took)::bigint covered_rows, count(*)::bigint gets, count(*) filter (back)::bigint \"returns\", count(*) filter (done)::bigint accepted, (count(distinct k) - count(distinct k) filter (done))::bigint pending from run{t}" for t in _THREADS),
+)
+def weave_paced_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Threads of different speed and life: rows covered, gaps handed out, given back, run to their ends, left open."""
+    total, rows = table(spark, sf_dir, "events").count(), []
+    for threads in _THREADS:
+        run = _paced(total, threads)
+        rows.append((threads, sum(x[3] for x in run.leases), run.gets, run.returns, len(run.finished), len(run.pending)))
+    return spark.createDataFrame(rows, "threads int, covered_rows long, gets long, returns long, accepted long, pending long")
+
+
+_SLOT = f"case when k < {_SMALL_N} then k::int else {rng.sql_slot(SEED, _SMALL_N, f'k - {_SMALL_N}')} end"
+
+
+@book.add(
+    "sample_paced",
+    f"""with recursive {_paced_sql(4, "run")},
+a as (select k, {_SLOT} slot, cuts[t + 1] + since + took - 1 pos from run, run_c where done),
+l as (select slot, max(k) k, arg_max(pos, k) pos from a group by slot)
+select slot, k as version, e.* from l join events e on event_id = pos""",
+)
+def sample_paced(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A sample from a live weave: four threads of different speed, start and number of rows."""
+    events = table(spark, sf_dir, "events")
+    total = events.count()
+    cuts = [total * i * i // 16 for i in range(5)]
+    named = weave.located(spark, [(i, cuts[i], cuts[i + 1]) for i in range(4)], events, "event_id").withColumn("local_offset", F.col("event_id") - F.col("first"))
+    accepted = _paced(total, 4).accepted(spark, source.slot_of(_SMALL_N, SEED))
+    return sampler.latest_per_slot(sampler.execute_leases(named, accepted, accepted.count()), events.columns)
+
+
+@book.add(
+    "discarded_placements",
+    "with recursive " + ",\n".join(_paced_sql(t, f"run{t}") for t in _THREADS) + "\n"
+    + "\nunion all\n".join(f"select {t} threads, count(*)::bigint placed, count(*) filter (k < top)::bigint discarded, coalesce(sum(k) filter (k < top), 0)::bigint sum_discarded from (select k, max(k) over (partition by slot order by step) top from (select *, {_SLOT} slot from run{t} where done))" for t in _THREADS),
+)
+def discarded_placements(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows that came to a slot after a row of a later place in the global stream, by the times at which gaps ended."""
     total, rows = table(spark, sf_dir, "events").count(), []
-    gaps = [g for g, _ in zip(source.all_gaps(N, SEED), range(20_000), strict=False)]
-    for threads in (1, 4, 16):
-        cuts = [total * i * i // threads**2 for i in range(threads + 1)]
-        paces = [weave.Pace(cuts[i + 1] - cuts[i], 1.0 + i, 10.0 * i) for i in range(threads)]
-        run = weave.weave_paced(gaps, paces)
-        covered, accepted = sum(x[3] for x in run.leases), len(run.finished)
-        rows.append((threads, covered, run.gets == accepted + threads, run.returns == threads, len(run.pending) <= threads, sorted(k for k, *_ in run.finished) == sorted({k for k, *_ in run.finished})))
-    return spark.createDataFrame(rows, "threads int, covered_rows long, gets_ok boolean, returns_ok boolean, pending_ok boolean, order_ok boolean")
-
-
-@book.add("overwrite_discards", f"with {skips.sql_skip_list(N, SEED, 'select count(*) from lineitem')} select count(*) accepted, count(distinct slot) kept, count(*) - count(distinct slot) superseded from skips")
-def overwrite_discards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    for threads in _THREADS:
+        run = _paced(total, threads)
+        lost = run.discarded(source.slot_of(_SMALL_N, SEED))
+        rows.append((threads, len(run.finished), len(lost), sum(lost)))
+    return spark.createDataFrame(rows, "threads int, placed long, discarded long, sum_discarded long")
+
+
+@book.add("superseded_placements", f"with {skips.sql_skip_list(N, SEED, 'select count(*) from lineitem')} select count(*) accepted, count(distinct slot) kept, count(*) - count(distinct slot) superseded from skips")
+def superseded_placements(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How many occupants later ones replaced."""
     gaps = skips.skip_list(spark, N, table(spark, sf_dir, "lineitem").count(), SEED)
     return gaps.agg(F.count("*").alias("accepted"), F.countDistinct("slot").alias("kept")).withColumn("superseded", F.col("accepted") - F.col("kept"))
 
@@ -251,20 +359,27 @@ def delete_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
     return maintenance.apply_deletes(sample(spark, sf_dir, "orders"), deletes, "o_orderkey", "seq")[0].select("slot", "version", "o_orderkey")
 
 
+_LATER = "o_orderpriority = '1-URGENT'"
+
+
 @book.add(
     "settle_deletes",
-    with_sample("orders", f"select (select count(*) from smp where {_GONE}) vacancies, (select count(*) from orders where {_GONE}) - (select count(*) from smp where {_GONE}) passes, 100::bigint served, (select count(*) from orders where {_GONE}) - 100 pending"),
+    with_sample(
+        "orders",
+        f"""select (select count(*) from smp where {_GONE}) vacancies, (select count(*) from orders where {_GONE}) - (select count(*) from smp where {_GONE}) passes,
+least((select count(*) from orders where {_LATER}), (select count(*) from orders where {_GONE})) served, greatest((select count(*) from orders where {_GONE}) - (select count(*) from orders where {_LATER}), 0) pending""",
+    ),
 )
 def settle_deletes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A hundred inserts serve the oldest pending entries."""
+    """Copies of all urgent orders arrive under new keys and serve the pending entries, the oldest first."""
     orders = table(spark, sf_dir, "orders")
     deletes = orders.where(_GONE).select("o_orderkey", F.col("o_orderkey").alias("seq"))
     rest, pending = maintenance.apply_deletes(sample(spark, sf_dir, "orders"), deletes, "o_orderkey", "seq")
-    inserts = orders.orderBy("o_orderkey").limit(100).withColumn("o_orderkey", F.col("o_orderkey") + 10_000_000)
+    inserts = orders.where(_LATER).withColumn("o_orderkey", F.col("o_orderkey") + 10_000_000)
     _, left, unused = maintenance.settle_deletions(rest, pending, inserts, "o_orderkey")
     c = pending.agg(F.count_if(F.col("kind") == "vacancy").alias("vacancies"), F.count_if(F.col("kind") == "pass").alias("passes"))
     n = left.agg(F.count("*").alias("pending")).crossJoin(unused.agg(F.count("*").alias("unused")))
-    return c.crossJoin(n).select("vacancies", "passes", (F.lit(100) - F.col("unused")).alias("served"), "pending")
+    return c.crossJoin(n).select("vacancies", "passes", (F.lit(inserts.count()) - F.col("unused")).alias("served"), "pending")
 
 
 _HALF = "(select count(*) // 2 from orders)"
@@ -297,23 +412,10 @@ def mutate_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     deletes = base.where(_GONE).select("o_orderkey", F.col("o_orderkey").alias("seq"))
     s, pending = maintenance.apply_deletes(s, deletes, "o_orderkey", "seq")
     s, _, rest = maintenance.settle_deletions(s, pending, more, "o_orderkey")
-    s = maintenance.continue_sample(s, N, half, SEED, rest, "o_orderkey", ["o_orderkey", "o_totalprice"])
+    s, _, _ = maintenance.continue_sample(s, N, half, SEED, rest, "o_orderkey", ["o_orderkey", "o_totalprice"])
     return s.select("slot", "version", "o_orderkey", F.round("o_totalprice", 4).alias("o_totalprice"))
 
 
-@book.add("random_pairing_counts", f"select (select count(*) from orders where {_GONE}) - 50 left_after, true as within")
-def random_pairing_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Fifty inserts meet entries drawn at random; vacancies are served in about their share."""
-    orders = table(spark, sf_dir, "orders")
-    deletes = orders.where(_GONE).select("o_orderkey", F.col("o_orderkey").alias("seq"))
-    rest, pending = maintenance.apply_deletes(sample(spark, sf_dir, "orders"), deletes, "o_orderkey", "seq")
-    inserts = orders.orderBy("o_orderkey").limit(50).withColumn("o_orderkey", F.col("o_orderkey") + 10_000_000)
-    _, left, _ = maintenance.settle_deletions(rest, pending, inserts, "o_orderkey", "random", SEED)
-    before = pending.agg(F.count_if(F.col("kind") == "vacancy").alias("v0"), F.count("*").alias("n0"))
-    after = left.agg(F.count_if(F.col("kind") == "vacancy").alias("v1"), F.count("*").alias("left_after"))
-    return before.crossJoin(after).select("left_after", (F.abs((F.col("v0") - F.col("v1")) - 50 * F.col("v0") / F.col("n0")) <= 20).alias("within"))
-
-
 def _settled_sql(mode: str, rank: str) -> str:
     """The sample after all later inserts, for entries served in the order of rank."""
     return f"""select '{mode}' mode, 0::bigint pending, slot, max(k) as version, arg_max(o_orderkey, k) o_orderkey from (
@@ -342,7 +444,7 @@ def settle_all_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = None
     for mode in ("fifo", "random"):
         full, left, unused = maintenance.settle_deletions(rest, pending, more, "o_orderkey", mode, SEED)
-        full = maintenance.continue_sample(full, N, half, SEED, unused, "o_orderkey", ["o_orderkey"])
+        full, _, _ = maintenance.continue_sample(full, N, half, SEED, unused, "o_orderkey", ["o_orderkey"])
         one = full.crossJoin(left.agg(F.count("*").alias("pending"))).select(F.lit(mode).alias("mode"), "pending", "slot", "version", "o_orderkey")
         out = one if out is None else out.union(one)
     return out
@@ -364,9 +466,19 @@ def iterate_only(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @book.add("tokens_sample", with_sample("documents", "select * from smp", rows=f"select pos, token from {_TOKENS}"))
 def tokens_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
-    at = tokens.token_positions(table(spark, sf_dir, "documents"))
-    gaps = skips.skip_list(spark, N, at.count(), SEED)
-    return sampler.latest_per_slot(at.join(F.broadcast(gaps.select("pos", "k", "slot")), "pos"), ["token"])
+    at, total = tokens.token_positions(table(spark, sf_dir, "documents"))
+    gaps = skips.skip_list(spark, N, total, SEED)
+    return sampler.latest_per_slot(sampler.at_positions(at, gaps, formulas.expected_insertions(N, total)), ["token"])
+
+
+@book.add("sample_byte_chunks", with_sample("documents", "select * from smp", rows=f"select pos, doc_id, idx, token from {_TOKENS}"))
+def sample_byte_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A sample over chunks of equal bytes, which hold unequal numbers of tuples."""
+    named = tokens.chunk_streams(table(spark, sf_dir, "documents"), 8)
+    streams = sampler.substream_counts(named.groupBy("substream").agg(F.count("*").alias("rows")))
+    total = sum(r for _, r in streams)
+    leases = weave.weave_chained(spark, streams, skips.skip_list(spark, N, total, SEED))
+    return sampler.latest_per_slot(sampler.execute_leases(named, leases, formulas.expected_insertions(N, total)), ["doc_id", "idx", "token"])
 
 
 @book.add(
@@ -375,7 +487,7 @@ def tokens_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
 select floor(before * 8 / total)::int chunk, count(*) tuples, sum(b)::bigint bytes from s group by 1""",
 )
 def byte_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return tokens.byte_chunks(tokens.document_tokens(table(spark, sf_dir, "documents")), 8)
+    return tokens.byte_chunks(table(spark, sf_dir, "documents"), 8)
 
 
 def _stratified_sql(name: str, by: list[str], columns: str) -> str:

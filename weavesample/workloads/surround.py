@@ -59,26 +59,14 @@ def op_scan_csv_json_orc(spark, sf_dir):
     return out
 
 
-@book.add("op_file_ordinal_all", "select (row_number() over () - 1)::bigint pos, l_orderkey, l_partkey from lineitem")
-def op_file_ordinal_all(spark, sf_dir):
-    return sampler.with_positions(table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey"), "file").select("pos", "l_orderkey", "l_partkey")
-
-
-@book.add("op_file_ordinal", "select (row_number() over () - 1)::bigint pos, l_orderkey, l_partkey from lineitem qualify pos % 97 = 0")
+@book.add("op_file_ordinal", "select (row_number() over () - 1)::bigint pos, l_orderkey, l_partkey from lineitem")
 def op_file_ordinal(spark, sf_dir):
-    """A few rows of op_file_ordinal_all."""
-    return op_file_ordinal_all(spark, sf_dir).where("pos % 97 = 0")
-
-
-@book.add("op_partition_ordinal_all", "select o_orderkey pos, o_orderkey from orders")
-def op_partition_ordinal_all(spark, sf_dir):
-    return sampler.with_positions(table(spark, sf_dir, "orders").select("o_orderkey"), "partition").select("pos", "o_orderkey")
+    return sampler.with_positions(table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey"), "file").select("pos", "l_orderkey", "l_partkey")
 
 
-@book.add("op_partition_ordinal", "select o_orderkey pos, o_orderkey from orders where o_orderkey % 101 = 0")
+@book.add("op_partition_ordinal", "select o_orderkey pos, o_orderkey from orders")
 def op_partition_ordinal(spark, sf_dir):
-    """A few rows of op_partition_ordinal_all."""
-    return op_partition_ordinal_all(spark, sf_dir).where("pos % 101 = 0")
+    return sampler.with_positions(table(spark, sf_dir, "orders").select("o_orderkey"), "partition").select("pos", "o_orderkey")
 
 
 @book.add("op_datasource", on_orders("select slot, version, o_orderkey, o_totalprice, o_orderpriority from smp"))
@@ -124,17 +112,9 @@ _JOIN = on_items("select slot, l_orderkey, o_totalprice from smp join orders on
 for _name, _hint in (("op_join_broadcast", "broadcast"), ("op_join_merge", "merge"), ("op_join_shuffle_hash", "shuffle_hash")):
     book.add(_name, _JOIN)(lambda spark, sf_dir, h=_hint: _items(spark, sf_dir).hint(h).join(table(spark, sf_dir, "orders"), F.col("l_orderkey") == F.col("o_orderkey")).select("slot", "l_orderkey", "o_totalprice"))
 
-_OUTER = "select c_custkey, slot, o_orderkey from (select * from customer where c_custkey % 10 = 0) c {} join (select * from smp where o_custkey % 4 = 0) s on c_custkey = o_custkey"
+_OUTER = "select c_custkey, slot, o_orderkey from customer {} join smp on c_custkey = o_custkey"
 for _name, _how in (("op_join_left", "left"), ("op_join_right", "right"), ("op_join_full", "full")):
     book.add(_name, on_orders(_OUTER.format(_how)))(
-        lambda spark, sf_dir, h=_how: (
-            table(spark, sf_dir, "customer").where("c_custkey % 10 = 0").join(_orders(spark, sf_dir).where("o_custkey % 4 = 0"), F.col("c_custkey") == F.col("o_custkey"), h).select("c_custkey", "slot", "o_orderkey")
-        )
-    )
-
-_OUTER_ALL = "select c_custkey, slot, o_orderkey from customer {} join smp on c_custkey = o_custkey"
-for _name, _how in (("op_join_left_all", "left"), ("op_join_right_all", "right"), ("op_join_full_all", "full")):
-    book.add(_name, on_orders(_OUTER_ALL.format(_how)))(
         lambda spark, sf_dir, h=_how: table(spark, sf_dir, "customer").join(_orders(spark, sf_dir), F.col("c_custkey") == F.col("o_custkey"), h).select("c_custkey", "slot", "o_orderkey")
     )
 
@@ -168,8 +148,8 @@ def op_range_lease_join(spark, sf_dir):
 _BLOCK = 1 << 14
 
 
-@book.add("op_asof_snapshot_all", "select event_id, event_id // 500 * 500 snapshot from events")
-def op_asof_snapshot_all(spark, sf_dir):
+@book.add("op_asof_snapshot", "select event_id, event_id // 500 * 500 snapshot from events")
+def op_asof_snapshot(spark, sf_dir):
     """The newest snapshot at or before each event, by a union and one window per block of ids.
 
     A block without a mark before an event takes the newest mark of the blocks before it.
@@ -185,12 +165,6 @@ def op_asof_snapshot_all(spark, sf_dir):
     return within.join(F.broadcast(newest), "_block").select("event_id", F.coalesce("snapshot", "_carried").alias("snapshot"))
 
 
-@book.add("op_asof_snapshot", "select event_id, event_id // 500 * 500 snapshot from events where event_id % 37 = 0")
-def op_asof_snapshot(spark, sf_dir):
-    """A few rows of op_asof_snapshot_all."""
-    return op_asof_snapshot_all(spark, sf_dir).where("event_id % 37 = 0")
-
-
 @book.add("op_interval_join", on_events("select s.event_id, e.event_id other from smp s join events e on e.user_id = s.user_id and e.ts >= s.ts - interval 10 minute and e.ts <= s.ts + interval 10 minute and e.event_id <> s.event_id"))
 def op_interval_join(spark, sf_dir):
     s = sample(spark, sf_dir, "events").select("event_id", "user_id", F.col("ts").alias("at"))
@@ -223,8 +197,8 @@ def op_agg_scaled(spark, sf_dir):
 book.add("op_agg_distinct", on_items("select (select count(distinct l_suppkey) from smp) sampled, (select count(distinct l_suppkey) from lineitem) everywhere"))(
     lambda spark, sf_dir: _items(spark, sf_dir).agg(F.countDistinct("l_suppkey").alias("sampled")).crossJoin(table(spark, sf_dir, "lineitem").agg(F.countDistinct("l_suppkey").alias("everywhere")))
 )
-book.add("op_agg_approx_distinct", "select true as within")(
-    lambda spark, sf_dir: table(spark, sf_dir, "lineitem").agg((F.abs(F.approx_count_distinct("l_partkey", 0.02) / F.countDistinct("l_partkey") - 1) < 0.1).alias("within"))
+book.add("op_agg_approx_distinct", "select l_returnflag, count(distinct l_partkey) exact_values, true as within from lineitem group by all")(
+    lambda spark, sf_dir: table(spark, sf_dir, "lineitem").groupBy("l_returnflag").agg(F.countDistinct("l_partkey").alias("exact_values"), (F.abs(F.approx_count_distinct("l_partkey", 0.02) / F.countDistinct("l_partkey") - 1) < 0.1).alias("within"))
 )
 
 
