@@ -34,12 +34,12 @@ TEMPER = {"source": 0.6, "lang": 0.8, "topic": 0.8}
 #: Cells up to this number are fitted on the driver and sent to every task for the join; above it joins shuffle.
 SMALL_CELLS = 20_000
 
-#: The layout of a text stands for its topic where no better column is given.
+#: The layout of a text (its lines, the mean length of its words, its length) stands for its topic where no better
+#: column is given.
 TOPIC = (
     "case when coalesce(length(text), 0) = 0 then 'empty' "
-    "when 10 * (length(text) - length(translate(text, '0123456789', ''))) > length(text) then 'figures' "
-    "when 20 * (length(text) - length(translate(text, '{}[]()<>;=_|$#*!/', ''))) > length(text) then 'marks' "
     "when 120 * (length(text) - length(replace(text, chr(10), ''))) > length(text) then 'lines' "
+    "when length(text) > 9 * tokens then 'dense' when length(text) < 5 * tokens then 'sparse' "
     "when length(text) < 600 then 'short' else 'long' end"
 )
 
@@ -127,10 +127,10 @@ def marginals(fitted: DataFrame, temper: dict[str, float] = TEMPER, keep: float
 
 
 def cells_of(docs: DataFrame, topic: str = TOPIC) -> tuple[DataFrame, DataFrame]:
-    """docs(text, source, lang, ...) with topic and tokens, and the tokens of each cell."""
+    """docs(text, source, lang, ...) with topic (SQL over docs and tokens) and tokens, and the tokens of each cell."""
     docs = docs.drop(*({"topic", "tokens", "weight", "probability", "selected"} & set(docs.columns)))
     words = F.coalesce(F.regexp_count("text", F.lit(r"[^\x20\x09-\x0D]+")), F.lit(0)).cast("long")
-    docs = docs.withColumns({"topic": F.expr(topic), "tokens": words, "_s": F.coalesce("source", F.lit("null")), "_l": F.coalesce("lang", F.lit("null"))})
+    docs = docs.withColumn("tokens", words).withColumns({"topic": F.expr(topic), "_s": F.coalesce("source", F.lit("null")), "_l": F.coalesce("lang", F.lit("null"))})
     return docs, docs.groupBy(F.col("_s").alias("source"), F.col("_l").alias("lang"), F.coalesce("topic", F.lit("null")).alias("topic")).agg(F.sum("tokens").alias("tokens"))
 
 
@@ -140,6 +140,7 @@ def mixed(docs: DataFrame, topic: str = TOPIC, keep: float = KEEP, seed: int = S
     Documents without tokens have no weight and are kept with probability ``keep``.
     """
     docs, cells = cells_of(docs, topic)
+    cells = common.checkpointed(cells)
     cells = common.checkpointed(calibrated(cells, keep=keep, small=small).select(F.col("source").alias("_s"), F.col("lang").alias("_l"), F.col("topic").alias("_t"), "weight", "probability"))
     cells = F.broadcast(cells) if cells.count() <= small else cells
     out = docs.withColumn("_t", F.coalesce("topic", F.lit("null"))).join(cells, ["_s", "_l", "_t"], "left").drop("_s", "_l", "_t")
@@ -156,7 +157,8 @@ def _oracle() -> str:
     """The same fit in DuckDB, a round per step of a recursive table, whether or not anything still moves."""
     names = {"source": "s", "lang": "l", "topic": "topic"}
     parts = [
-        f"t as (select doc_id, source, lang, coalesce(source, 'null') s, coalesce(lang, 'null') l, {TOPIC} topic, coalesce(len(regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+')), 0)::bigint tokens from documents)",
+        "n as (select *, coalesce(len(regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+')), 0)::bigint tokens from documents)",
+        f"t as (select doc_id, source, lang, coalesce(source, 'null') s, coalesce(lang, 'null') l, {TOPIC} topic, tokens from n)",
         "c as (select s, l, topic, sum(tokens) tokens from t group by all having sum(tokens) > 0)",
         "x as (select s, l, topic, tokens / sum(tokens) over () share from c)",
     ]
