@@ -28,9 +28,11 @@ def toxicity_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 def _keyed(docs: DataFrame, repeated: DataFrame) -> DataFrame:
     """docs with ``_key``, which no two rows share: the id where it is the id's first row, else a number above all ids."""
+    spark = docs.sparkSession
     named = common.checkpointed(docs.withColumn("_at", F.monotonically_increasing_id()))
     task = F.shiftright("_at", sampler.LOCAL.bit_length())
-    firsts = weave.offsets(named.groupBy(task.alias("substream")).agg(F.count("*").alias("rows"))).select(F.col("substream").alias("_task"), F.col("first").alias("_first"))
+    counts = sampler.substream_counts(named.groupBy(task.cast("int").alias("substream")).agg(F.count("*").alias("rows")))
+    firsts = spark.createDataFrame([x[:2] for x in weave.chained(counts)], "_task long, _first long")
     top = named.agg(F.coalesce(F.max("doc_id"), F.lit(-1))).first()[0]
     again = named.join(repeated.where("doc_id is not null"), "doc_id", "left_semi").groupBy("doc_id").agg(F.min("_at").alias("_least"))
     out = named.withColumn("_task", task).join(F.broadcast(firsts), "_task").join(common.checkpointed(again), "doc_id", "left")
