@@ -60,5 +60,73 @@ def test_random_passages(spark, seed):
     assert run(spark, rows, window=12, gram=3) == expected(rows, 12)
 
 
+def graph(spark, rows, window, gram):
+    """The paths of docs(doc_id, text) as repeated_spans() compacts them, and the rounds."""
+    seen = {}
+    real = substrings.compacted
+
+    def kept(paths):
+        seen["paths"] = paths
+        out, seen["rounds"] = real(paths)
+        seen["units"] = out.collect()
+        return out, seen["rounds"]
+
+    substrings.compacted = kept
+    try:
+        docs = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "xxhash64(text) text_hash")
+        seen["spans"] = substrings.repeated_spans(docs, window, gram).collect()
+    finally:
+        substrings.compacted = real
+    return seen
+
+
+def test_long_passages_become_one_path(spark):
+    """A passage of 1,500 words, whole in three documents: one compacted path, found in a logarithm of its stretches."""
+    import math
+
+    passage = [f"p{i * 7919 % 100_003}" for i in range(1_500)]
+    rows = [(d, " ".join([f"a{d}x{i}" for i in range(30)] + passage + [f"z{d}x{i}" for i in range(30)])) for d in range(3)]
+    got = graph(spark, rows, 50, 8)
+    stretches = len(got["units"])
+    assert stretches > 20 and len({r.root for r in got["units"]}) == 1
+    assert math.log2(stretches) <= got["rounds"] <= math.log2(stretches) + 3
+    inner = [r for r in got["spans"] if r.n == got["units"][0].windows]
+    assert {(r.doc_id, r.s_doc) for r in inner} == {(1, 0), (2, 0)} and len(got["spans"]) < 12
+    assert run(spark, rows) == expected(rows, 50)
+
+
+def test_paths_end_where_documents_part(spark):
+    """A document that has a part of the passage only ends the paths at its ends."""
+    passage = [f"p{i * 7919 % 100_003}" for i in range(900)]
+    rows = [(0, " ".join(passage)), (1, "x " + " ".join(passage) + " y"), (2, " ".join(["u"] * 3 + passage[200:600] + ["v"] * 3)), (3, " ".join(passage[600:] + passage[:300]))]
+    got = graph(spark, rows, 50, 8)
+    assert len({r.root for r in got["units"]}) > 1
+    assert run(spark, rows) == expected(rows, 50)
+
+
+def test_spans_are_read_back(spark, monkeypatch):
+    """Where the words at the source are others than a hash promises, the span stays."""
+    passage = " ".join(f"p{i * 7919 % 100_003}" for i in range(200))
+    rows = [(0, passage), (1, passage + " end")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "xxhash64(text) text_hash")
+    good = substrings.removable(docs)
+    from pyspark.sql import functions as F
+
+    monkeypatch.setattr(substrings, "removable", lambda *a: good.withColumn("digest", F.encode(F.lit("another digest!!"), "utf-8")))
+    out = {r.doc_id: r.n_removed for r in substrings.deduplicated(docs.select("doc_id", "text")).collect()}
+    assert good.count() > 0 and out == {0: 0, 1: 0}
+
+
+def test_repeated_rows_stay_linear(spark):
+    """Hundreds of equal rows give one list of places, handed to each."""
+    passage = " ".join(f"p{i * 7919 % 100_003}" for i in range(120))
+    rows = [(0, passage)] + [(1, "x " + passage)] * 300 + [(2, None)] * 5
+    docs = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "xxhash64(text) text_hash")
+    places = substrings.removable(docs)
+    assert 0 < places.count() < 20
+    got = run(spark, rows)
+    assert got == expected(rows, 50)
+
+
 def test_query(spark, sf_dir):
     assert_same(substrings.query(spark, sf_dir), substrings.ORACLE, sf_dir)

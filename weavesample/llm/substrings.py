@@ -1,18 +1,27 @@
 """Removal of long repeated word spans, by compaction of a de Bruijn graph.
 
-The nodes of the graph are runs of ``gram`` words; each further word is an edge. A window of ``window`` words is a
-path, and it is filed under one node of its own, the one with the smallest hash, so equal windows are filed alike.
-Consecutive windows of a text filed under one occurrence of a node make one path. Where all paths through a node
-read the same (the node does not branch), the whole path is compacted to one row: text hash and smallest document.
-Only at nodes where paths differ are the windows taken one by one, once per distinct path, and only from texts that
-lie at such nodes. Groups meet by partial aggregation and shuffled joins, so a passage that a third of all documents
-share is one row per task before it is shuffled, and joins on it can be split.
-
-A removal is verified by the node, the hash of the whole span and its source coordinates (document, text, word).
-A window that also starts in a document with a smaller id loses all its words there.
-
-Nulls: a null text has no words; a document without id neither provides nor loses words. Repeated rows get equal
-results. Texts shorter than a window stay whole. An empty table gives no rows.
+The edges of the graph are windows of ``window`` words (k-mers); an edge leads from its first to its last ``window - 1``
+words. Consecutive edges of a text that share a minimizer, the run of ``gram`` words with the smallest hash, form a
+stretch, and stretches are filed under their minimizers, so equal edges are filed alike. Where only one document has a
+minimizer nothing repeats, and its stretches are gone after one join. Of the rest:
+
+* Where all stretches of a minimizer read the same, the stretch is a path that no edge leaves midway. These paths are
+  compacted further: where a vertex has one path in and one path out, both of which stand next to each other in the
+  document of the smallest id, they are one path. Pointers along such vertices are doubled in rounds of joins, until
+  none moves; a passage of any length is then one path, and a text that has it has one row.
+* Where stretches differ, edges are compared one by one, once per distinct stretch, and those that repeat are put
+  together again to spans as long as they run on side by side with their source.
+
+Every span to be removed has source coordinates (document, text, first word, number of edges). The source texts are read
+again at these coordinates, and a span is only removed where the digest of its words agrees with that of its source.
+Groups meet by partial aggregation and shuffled joins, so a passage that a third of all documents share is one row per
+task before it is shuffled, and joins on it can be split. An edge that also starts in a document with a smaller id loses
+all its words.
+
+Nulls: a null text has no words; a document without id neither provides nor loses words. Empty texts and texts shorter
+than a window stay whole; very long ones are worked on one by one. Repeated rows give one row to the graph and get equal
+results; of documents that tie the smallest id is the source. An empty table gives no rows. Columns of the input that
+are named like the results (n_words, n_removed, kept) or helpers (text_hash, places) are replaced; all others stay.
 """
 
 from __future__ import annotations
@@ -22,7 +31,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from weavesample.llm import common, tokens
@@ -69,80 +78,193 @@ def _paths(window: int, gram: int):
     return run
 
 
-def _single_windows(window: int):
-    """Texts with the places of paths to one row per window: (node, path, i, word_hash, doc_id)."""
+def _edges(window: int):
+    """Texts with the places of stretches to rows (node, path, i, word_hash, doc_id, head).
+
+    A stretch that branches gives a row for each edge; one that does not gives one row with i = -1 and the hashes of
+    the vertices it leads from and to."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             places = batch.column(batch.schema.get_field_index("places"))
             cut, flat = places.offsets.to_numpy(), places.values
-            field = {f: flat.field(f).to_numpy() for f in ("at", "n", "node", "path")}
+            field = {f: flat.field(f).to_numpy(zero_copy_only=False) for f in ("at", "n", "node", "path", "branches")}
             for lo, hi, data, offsets in tokens.chunks(batch.column(batch.schema.get_field_index("text"))):
                 words = _words(data, offsets)
                 mine = np.arange(cut[lo], cut[hi])
                 row = np.repeat(np.arange(hi - lo), np.diff(cut[lo : hi + 1]))
-                n = field["n"][mine].astype(np.int64)
-                of = np.repeat(np.arange(len(mine)), n)
-                i = np.arange(len(of)) - np.repeat(np.cumsum(n) - n, n)
-                start = (words.first[row] + field["at"][mine])[of] + i
+                branches = field["branches"][mine].astype(bool)
+                first, n = words.first[row] + field["at"][mine], field["n"][mine].astype(np.int64)
+                rows = np.where(branches, n, 1)
+                of = np.repeat(np.arange(len(mine)), rows)
+                i = np.arange(len(of)) - np.repeat(np.cumsum(rows) - rows, rows)
+                single = branches[of]
+                hashes = np.zeros(len(of), np.uint64)
+                hashes[single] = words.spans(first[of[single]] + i[single], window, 2)
+                hashes[~single] = words.spans(first[~branches], window - 1, 2)
+                head = np.zeros(len(of), np.uint64)
+                head[~single] = words.spans(first[~branches] + n[~branches], window - 1, 2)
                 ids = pa.array(row[of] + lo)
                 yield pa.RecordBatch.from_arrays(
-                    [_longs(field["node"][mine][of]), _longs(field["path"][mine][of]), pa.array(i.astype(np.int32)), _longs(words.spans(start, window, 2)), batch.column(0).take(ids)],
-                    names=["node", "path", "i", "word_hash", "doc_id"],
+                    [_longs(field["node"][mine][of]), _longs(field["path"][mine][of]), pa.array(np.where(single, i, -1).astype(np.int32)), _longs(hashes), batch.column(0).take(ids), pa.array(head.view(np.int64), mask=single)],
+                    names=["node", "path", "i", "word_hash", "doc_id", "head"],
                 )
 
     return run
 
 
 def with_places(docs: DataFrame, places: DataFrame, fields: str) -> DataFrame:
-    """docs joined with places(doc_id, text_hash, <fields>) gathered into one list per text."""
+    """docs joined with places(doc_id, text_hash, <fields>), no two of which are alike, gathered into one list per text."""
     names = [f.strip() for f in fields.split(",")]
     lists = places.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct(*names)).alias("places"))
     # Written first, so that a text that very many rows repeat can be split in the join.
     return docs.join(common.checkpointed(lists).hint("merge"), ["doc_id", "text_hash"], "left")
 
 
-def removable(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
-    """docs(doc_id, text_hash, text) to the stretches to remove: (doc_id, text_hash, at, n), n windows from word ``at`` on."""
+TEXT = ["doc_id", "text_hash"]
+
+
+def compacted(paths: DataFrame) -> tuple[DataFrame, int]:
+    """paths(node, path, doc_id, text_hash, at, n, tail, head) with root and windows: the first word and the edges of the
+    compacted path each is part of; and the rounds this took.
+
+    A path goes on in the next one where their common vertex has no other path in or out."""
+    out = paths.groupBy(F.col("tail").alias("v")).agg(F.count("*").alias("out"))
+    into = paths.groupBy(F.col("head").alias("v")).agg(F.count("*").alias("into"))
+    plain = common.checkpointed(out.join(into, "v").where("out = 1 and into = 1").select("v"))
+    before = paths.select(*TEXT, (F.col("at") + F.col("n")).alias("at"), F.col("at").alias("prev"), F.col("head").alias("tail"))
+    linked = paths.join(plain.withColumnRenamed("v", "tail"), "tail").join(before, [*TEXT, "at", "tail"]).select(*TEXT, "at", "prev")
+    state = common.checkpointed(paths.select(*TEXT, "at").join(linked, [*TEXT, "at"], "left").select(*TEXT, "at", F.coalesce("prev", "at").alias("root")))
+    rounds = 0
+    while True:
+        # Pointers at a root stay; all others move to where the one they point at points.
+        moving = state.where("root < at")
+        ends = moving.select(*TEXT, F.col("at").alias("root"), F.col("root").alias("further"))
+        state = common.checkpointed(state.join(ends, [*TEXT, "root"], "left").select(*TEXT, "at", F.coalesce("further", "root").alias("root"), F.col("further").isNotNull().alias("moved")))
+        rounds += 1
+        if not state.where("moved").limit(1).count():
+            break
+        state = state.drop("moved")
+    whole = paths.join(state.drop("moved"), [*TEXT, "at"])
+    sizes = whole.groupBy(*TEXT, "root").agg(F.sum("n").alias("windows"))
+    return common.checkpointed(whole.join(sizes, [*TEXT, "root"])), rounds
+
+
+SOURCE = ["s_doc", "s_text", "s_at", "n"]
+
+
+def repeated_spans(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
+    """docs(doc_id, text_hash, text) to candidates for removal: (doc_id, text_hash, at, n, s_doc, s_text, s_at), n edges from
+    word ``at`` on, which the source has from its word s_at on."""
     known = docs.where("doc_id is not null and text is not null")
-    paths = common.checkpointed(known.select("doc_id", "text_hash", "text").mapInArrow(_paths(window, gram), _PATH))
-    nodes = paths.groupBy("node").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), F.min("path").alias("one"), F.max("path").alias("other"))
+    stretches = common.checkpointed(known.select("doc_id", "text_hash", "text").mapInArrow(_paths(window, gram), _PATH))
+    nodes = stretches.groupBy("node").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), F.min("path").alias("one"), F.max("path").alias("other"))
     # Written first, so that both sides of the join are read anew and a hot node can be split.
-    nodes = common.checkpointed(nodes.where("low < high").select("node", "low", (F.col("one") != F.col("other")).alias("branches")))
-    shared = common.checkpointed(paths.join(nodes, "node"))
-    place = ["doc_id", "text_hash", "at", "n"]
-    straight = shared.where("not branches and doc_id > low").select(*place)
-
-    branching = shared.where("branches")
-    firsts = branching.groupBy("node", "path").agg(F.min(F.struct("doc_id", "text_hash", "at", "n")).alias("x"))
+    nodes = common.checkpointed(nodes.where("low < high").select("node", (F.col("one") != F.col("other")).alias("branches")))
+    shared = common.checkpointed(stretches.join(nodes, "node").distinct())
+    firsts = shared.groupBy("node", "path").agg(F.min(F.struct("doc_id", "text_hash", "at", "n", "branches")).alias("x"))
     firsts = common.checkpointed(firsts.select("node", "path", "x.*"))
-    again = branching.join(firsts.select("node", "path", F.col("doc_id").alias("first")), ["node", "path"])
-    copied = again.where("doc_id > first").select(*place)
+    texts = with_places(known.select("doc_id", "text_hash", "text"), firsts, "at, n, node, path, branches").where("places is not null")
+    edges = texts.select("doc_id", "text", "places").mapInArrow(_edges(window), "node long, path long, i int, word_hash long, doc_id long, head long")
+    edges = common.checkpointed(edges)
+
+    # Paths that nothing leaves midway: compacted, and one row for each text that has a whole one.
+    vertices = edges.where("i < 0").select("node", "path", F.col("word_hash").alias("tail"), "head").distinct()
+    paths = common.checkpointed(firsts.where("not branches").drop("branches").join(vertices, ["node", "path"]))
+    units, _ = compacted(paths)
+    units = units.select("node", "path", F.col("doc_id").alias("s_doc"), F.col("text_hash").alias("s_text"), F.col("at").alias("p_at"), "root", "windows")
+    straight = shared.where("not branches").drop("branches").join(units, ["node", "path"]).where("doc_id > s_doc")
+    own = ["doc_id", "text_hash", "s_doc", "s_text", "root", "windows"]
+    runs = straight.groupBy(*own, (F.col("at") - F.col("p_at") + F.col("root")).alias("start")).agg(F.sum("n").alias("got"), F.collect_list(F.struct("at", "n", F.col("p_at").alias("s_at"))).alias("parts"))
+    whole = F.array(F.struct(F.col("start").cast("int").alias("at"), F.col("windows").cast("int").alias("n"), F.col("root").cast("int").alias("s_at")))
+    straight = runs.select("doc_id", "text_hash", "s_doc", "s_text", F.inline(F.when(F.col("got") == F.col("windows"), whole).otherwise(F.col("parts"))))
+
+    # Stretches of branching minimizers: whole copies, and edge by edge.
+    branching = shared.where("branches").drop("branches")
+    source = firsts.where("branches").select("node", "path", F.col("doc_id").alias("s_doc"), F.col("text_hash").alias("s_text"), F.col("at").alias("s_at"))
+    source = common.checkpointed(source)
+    again = branching.join(source, ["node", "path"])
+    copied = again.where("doc_id > s_doc").select("doc_id", "text_hash", "s_doc", "s_text", "at", "n", "s_at")
+    windows = edges.where("i >= 0").select("node", "path", "i", "word_hash", "doc_id")
+    lows = windows.groupBy("node", "word_hash").agg(F.min(F.struct("doc_id", "path", "i")).alias("low"), F.max("doc_id").alias("high")).where("low.doc_id < high")
+    lows = common.checkpointed(lows.select("node", "word_hash", F.col("low.doc_id").alias("l_doc"), F.col("low.path").alias("l_path"), F.col("low.i").alias("l_i")))
+    hit = windows.join(lows, ["node", "word_hash"]).where("l_doc < doc_id").select("node", "path", "i", "l_path", "l_i").distinct()
+    line = Window.partitionBy("node", "path", "l_path", F.col("l_i") - F.col("i")).orderBy("i")
+    runs = hit.withColumn("run", F.col("i") - F.row_number().over(line)).groupBy("node", "path", "l_path", (F.col("l_i") - F.col("i")).alias("d"), "run").agg(F.min("i").alias("i"), F.count("*").cast("int").alias("n"))
+    runs = common.checkpointed(runs)
+    mine = again.where("doc_id = s_doc").select("node", "path", "doc_id", "text_hash", F.col("at").alias("m_at"))
+    theirs = source.withColumnsRenamed({"path": "l_path", "s_at": "t_at"})
+    single = runs.join(mine, ["node", "path"]).join(theirs, ["node", "l_path"])
+    single = single.select("doc_id", "text_hash", "s_doc", "s_text", (F.col("m_at") + F.col("i")).alias("at"), "n", (F.col("t_at") + F.col("i") + F.col("d")).alias("s_at"))
+    return common.checkpointed(straight.unionByName(copied).unionByName(single).distinct())
+
+
+def normal_words(words: tokens.Words) -> tuple[np.ndarray, np.ndarray]:
+    """All words of a chunk, each followed by one space, and where each starts."""
+    size = words.ends - words.starts
+    at = np.append(0, np.cumsum(size + 1))
+    out = np.full(int(at[-1]), 32, np.uint8)
+    total = int(size.sum())
+    from_ = np.arange(total) + np.repeat(words.starts - (np.cumsum(size) - size), size)
+    out[np.arange(total) + np.repeat(np.arange(len(size)), size)] = words.data[from_]
+    return out, at
+
+
+def span_digests(words: tokens.Words, start: np.ndarray, count: np.ndarray) -> list[bytes]:
+    """A digest of each stretch of ``count`` words from word ``start`` on, joined by single spaces."""
+    text, at = normal_words(words)
+    whole = text.tobytes()
+    return [hashlib.blake2b(whole[a : b - 1], digest_size=16).digest() for a, b in zip(at[start], at[start + count], strict=True)]
+
+
+def _digests(window: int):
+    """Texts with places (at, n) to rows (doc_id, text_hash, at, n, digest)."""
 
-    texts = with_places(known.select("doc_id", "text_hash", "text"), firsts, "at, n, node, path").where("places is not null")
-    windows = texts.select("doc_id", "text", "places").mapInArrow(_single_windows(window), "node long, path long, i int, word_hash long, doc_id long")
-    windows = common.checkpointed(windows)
-    lows = windows.groupBy("node", "word_hash").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("node", "word_hash", "low")
-    lows = common.checkpointed(lows)
-    hit = windows.join(lows, ["node", "word_hash"]).where("low < doc_id").select("node", "path", "i").distinct()
-    single = again.where("doc_id = first").join(hit, ["node", "path"]).select("doc_id", "text_hash", (F.col("at") + F.col("i")).alias("at"), F.lit(1).alias("n"))
-    return straight.unionByName(copied).unionByName(single)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            places = batch.column(batch.schema.get_field_index("places"))
+            cut, flat = places.offsets.to_numpy(), places.values
+            for lo, hi, data, offsets in tokens.chunks(batch.column(batch.schema.get_field_index("text"))):
+                words = _words(data, offsets)
+                mine = np.arange(cut[lo], cut[hi])
+                row = np.repeat(np.arange(hi - lo), np.diff(cut[lo : hi + 1]))
+                first, n = flat.field("at").to_numpy()[mine], flat.field("n").to_numpy()[mine]
+                found = span_digests(words, words.first[row] + first, n + (window - 1))
+                ids = pa.array(row + lo)
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(ids), batch.column(1).take(ids), pa.array(first), pa.array(n), pa.array(found, pa.binary())], names=["doc_id", "text_hash", "at", "n", "digest"])
+
+    return run
+
+
+def removable(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
+    """docs(doc_id, text_hash, text) to the spans to remove, with the digests of their sources: (doc_id, text_hash, at, n, digest)."""
+    spans = repeated_spans(docs, window, gram)
+    sources = spans.select(F.col("s_doc").alias("doc_id"), F.col("s_text").alias("text_hash"), F.col("s_at").alias("at"), "n").distinct()
+    texts = with_places(docs.where("doc_id is not null and text is not null").select("doc_id", "text_hash", "text"), sources, "at, n").where("places is not null")
+    read = texts.select("doc_id", "text_hash", "text", "places").mapInArrow(_digests(window), "doc_id long, text_hash long, at int, n int, digest binary").distinct()
+    read = common.checkpointed(read.withColumnsRenamed({"doc_id": "s_doc", "text_hash": "s_text", "at": "s_at"}))
+    return spans.join(read, SOURCE).select("doc_id", "text_hash", "at", "n", "digest").distinct()
 
 
 def _kept(window: int, with_text: bool):
-    """Texts with stretches to remove to n_words, n_removed and the words that stay (their hash, or themselves)."""
+    """Texts with spans to remove to n_words, n_removed and the words that stay (their hash, or themselves).
+
+    A span whose words have not the digest of its source stays."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             places = batch.column(batch.schema.get_field_index("places"))
             cut = np.append(0, np.cumsum(places.value_lengths().fill_null(0).to_numpy()))
             flat = places.flatten()
-            first, count = flat.field("at").to_numpy(), flat.field("n").to_numpy()
+            first, count, wanted = flat.field("at").to_numpy(), flat.field("n").to_numpy(), flat.field("digest").to_pylist()
             n_words, n_removed, kept = [], [], []
             for lo, hi, data, offsets in tokens.chunks(batch.column(batch.schema.get_field_index("text"))):
                 words = _words(data, offsets)
                 mine = np.arange(cut[lo], cut[hi])
                 start = words.first[np.repeat(np.arange(hi - lo), np.diff(cut[lo : hi + 1]))] + first[mine]
+                if len(mine):
+                    same = np.array([a == wanted[m] for a, m in zip(span_digests(words, start, count[mine] + (window - 1)), mine, strict=True)])
+                    mine, start = mine[same], start[same]
                 depth = np.zeros(len(words) + 1, np.int64)
                 np.add.at(depth, start, 1)
                 np.add.at(depth, start + count[mine] + (window - 1), -1)
@@ -178,7 +300,7 @@ def deduplicated(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, with_t
     common.small_batches(docs.sparkSession)
     docs = docs.drop(*({"text_hash", "places", "n_words", "n_removed", "kept"} & set(docs.columns))).withColumn("text_hash", F.xxhash64("text"))
     places = removable(docs, window, gram)
-    joined = with_places(docs, places, "at, n").drop("text_hash")
+    joined = with_places(docs, places, "at, n, digest").drop("text_hash")
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in joined.schema.fields if f.name != "places")
     return joined.mapInArrow(_kept(window, with_text), schema + ", n_words long, n_removed long, kept string")
 
