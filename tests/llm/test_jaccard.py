@@ -76,6 +76,61 @@ def test_bands_hold_all_partners():
         assert sum(x <= most for x in low) - 1 <= band + 1
 
 
+@pytest.mark.parametrize("share", [0.0, 0.3, 1.0])
+def test_every_allocation_is_exact(share):
+    """Two sets that link have a signature in common, whatever part of the segments has neighbourhoods."""
+    import numpy as np
+
+    from weavesample.llm import tokens
+
+    rnd = random.Random(5)
+    deletion = ((jaccard.FAR + 1) // 2 * share).astype(int)
+    deletion[jaccard.FAR > 200] = 0
+    for _ in range(400):
+        n = rnd.randrange(1, 120)
+        a = set(rnd.sample(range(10_000), n))
+        b = set(a)
+        for _ in range(rnd.randrange(0, n // 4 + 2)):
+            b.symmetric_difference_update({rnd.choice([*a, rnd.randrange(10_000)])})
+        if not b or 100 * len(a & b) < 75 * len(a | b) or a == b:
+            continue
+        found = []
+        for x in (a, b):
+            grams = np.sort(tokens.mix(np.array(sorted(x), np.uint64) + np.uint64(1)))
+            _, sig, _ = jaccard.signatures(np.zeros(len(grams), np.int64), grams, 1, np.sort(grams[:2]), deletion)
+            found.append(set(sig.tolist()))
+        assert found[0] & found[1], (a, b)
+
+
+def test_allocation_by_cost():
+    """Neighbourhoods file more signatures and pay where strangers would share many: in small sets of frequent shingles."""
+    import numpy as np
+
+    from weavesample.llm import tokens
+
+    def chosen(kinds, size):
+        rnd = random.Random(3)
+        sets = [sorted({int(tokens.mix(np.array([rnd.randrange(kinds)], np.uint64))[0]) for _ in range(size)}) for _ in range(400)]
+        row = np.repeat(np.arange(400), [len(x) for x in sets])
+        trials = jaccard.trial(row, np.array([g for x in sets for g in x], np.uint64), 400)
+        out = jaccard.allocation(trials)
+        for band, near, filed, shared in trials:
+            cost = lambda f, s: f * jaccard.SIGNATURE_BYTES + s * jaccard.PAIR_BYTES
+            assert cost(filed, shared) >= min(cost(f, s) for b, d, f, s in trials if b == band and d == out[band])
+        return out
+
+    assert chosen(1_000_000, 5).sum() == 0 and chosen(20, 5)[jaccard.LOW.searchsorted(5, "right") - 1] == 1
+    assert jaccard.allocation([]).sum() == 0
+
+
+@pytest.mark.parametrize("share", [0.5, 1.0])
+def test_neighbourhoods_against_brute_force(spark, share):
+    deletion = ((jaccard.FAR + 1) // 2 * share).astype(int)
+    deletion[jaccard.FAR > 200] = 0
+    rows = copies(11, 25, 60, 0.03)
+    assert run(spark, rows, deletion=deletion) == expected(rows)
+
+
 def test_components(spark):
     rnd = random.Random(1)
     edges = [(rnd.randrange(300), rnd.randrange(300)) for _ in range(200)] + [(1_000 + i, 1_001 + i) for i in range(60)]

@@ -1,13 +1,17 @@
 """Exact Jaccard join of word shingles by partitioned signatures, and its connected components.
 
 Equal sets are first collapsed to the smallest id. Sets fall into size bands so wide that partners are at most one
-band apart. For each band the universe of shingles is cut by a hash into segments, so many that two sets that link
-differ in fewer segments than there are (pigeonhole). Two allocations are weighed by cost:
+band apart. For each band the universe of shingles is cut by a hash into segments, and two sets that link differ in at
+most H shingles. Segments are of two kinds, and any allocation of them is exact:
 
-* exact segments: a set files H + 1 of its segments, H being the largest possible symmetric difference to a partner.
-  Any fixed order of segments keeps this exact; rare content comes first, segments of frequent shingles only after
-  it, empty segments last.
-* one segment with its one-deletion neighbourhood, where H is at most 1: the whole set and the set without each element.
+* exact segments: two sets that differ in few of them have one in common among the first few of each, in any fixed
+  order. Rare content comes first, segments of frequent shingles only after it, empty segments last.
+* segments with their one-deletion neighbourhoods: the segment and the segment without each element are filed. Two sets
+  that do not meet there differ by two shingles at least, so each such segment spares two exact ones.
+
+How many segments of a band get neighbourhoods is allocated by cost, in bytes: each choice is tried while sets are made,
+and its signatures, and the sets that share one, are counted. Beyond ``TRIED`` bands no choice is tried: there, segments
+hold two shingles or more, and a neighbourhood files at least three signatures to spare two.
 
 Signatures are packed by the thousand into binary cells, so a shuffled row carries many. A signature that many texts
 of one task share leaves only its smallest id for other tasks; the rest is a star around it. Within a cell, few
@@ -17,11 +21,13 @@ stray members are compared with all members, block by block, so no link between
 pairs is built.
 
 Nulls: a null or blank text has no shingles and links with nothing; its component is its own id. A document without
-id has no component. Rows that share an id are one node. An empty table gives no rows.
+id has no component. Rows that share an id are one node, repeated rows count once, and ties go to the smallest id. A very
+long text is one set like any other. An empty table gives no rows; other columns are not read, whatever their names.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -47,16 +53,60 @@ _C = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19
 
 
 def bands(most: int = 1 << 40) -> np.ndarray:
-    """Lower bounds of bands: a set links with sets of its own band and the two beside it only."""
+    """Lower bounds of bands: a set links with sets of its own band and the two beside it only. A band is wide enough
+    that half of its sets have no partner in the next one, and file no signatures for it."""
     low = [1, 2]
     while low[-1] < most:
-        low.append(max(low[-1] + 1, 4 * (low[-1] - 1) // 3 + 1))
+        low.append(max(low[-1] + 1, 16 * (low[-1] - 1) // 9 + 1))
     return np.array(low, np.int64)
 
 
 LOW = bands()
 FAR = 2 * (LOW[1:] - 1) // 7
-SEGMENTS = np.maximum(FAR + 1, (LOW[:-1] + 1) // 2)
+#: Bytes of a packed signature, and of a pair of candidates beside its bitmaps, about.
+SIGNATURE_BYTES, PAIR_BYTES = 9, 120
+#: Bands of small sets (fewer than 25 shingles) for which neighbourhoods are tried.
+TRIED = 7
+
+
+def segments(deletion: np.ndarray) -> np.ndarray:
+    """Segments per band, of which the first ``deletion`` have neighbourhoods."""
+    exact = np.maximum(FAR - 2 * deletion + 1, 0)
+    return np.where(deletion > 0, deletion + exact, np.maximum(FAR + 1, (LOW[:-1] + 1) // 2))
+
+
+def choices(tried: int = TRIED) -> list[np.ndarray]:
+    """The allocations that are tried: 0, 1, 2, ... neighbourhoods in each of the first bands, as far as they are of use."""
+    most = (FAR + 1) // 2 * (np.arange(len(FAR)) < tried)
+    return [np.minimum(most, d) for d in range(int(most.max()) + 1)]
+
+
+def trial(row: np.ndarray, grams: np.ndarray, rows: int) -> list[tuple[int, int, int, int]]:
+    """(band, neighbourhoods, signatures, sets that share one with a set before them) of the small sets of a chunk."""
+    n = np.bincount(row, minlength=rows)
+    mine = n[row] < LOW[TRIED]
+    row, grams = row[mine], grams[mine]
+    out = []
+    for near in choices() if len(row) else []:
+        of, sig, lower = signatures(row, grams, rows, np.zeros(0, np.uint64), near)
+        band = np.searchsorted(LOW, n[of], "right") - 1 + lower
+        order = np.lexsort((of, sig))
+        again = np.zeros(len(sig), bool)
+        again[order[1:]] = (sig[order][1:] == sig[order][:-1]) & (of[order][1:] != of[order][:-1])
+        filed, shared = np.bincount(band, minlength=TRIED + 1), np.bincount(band, again, TRIED + 1)
+        # A band that has fewer of use was counted with an earlier choice.
+        out += [(b, int(near[b]), int(filed[b]), int(shared[b])) for b in range(TRIED) if filed[b] and near[b] == near.max()]
+    return out
+
+
+def allocation(trials: list[tuple[int, int, int, int]]) -> np.ndarray:
+    """The neighbourhoods of each band that cost least, from (band, neighbourhoods, signatures, shared) over all sets."""
+    out, best = np.zeros(len(FAR), np.int64), {}
+    for band, near, filed, shared in sorted(trials):
+        bytes_ = filed * SIGNATURE_BYTES + shared * PAIR_BYTES
+        if band < TRIED and bytes_ < best.get(band, math.inf):
+            out[band], best[band] = near, bytes_
+    return out
 
 
 def shingle_sets(data: np.ndarray, offsets: np.ndarray, size: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
@@ -102,9 +152,10 @@ def _totals(row: np.ndarray, values: np.ndarray, rows: int) -> np.ndarray:
 
 
 def _set_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows (doc_id, text_hash, n, set_a, set_b, bits, hot); the first row of a stretch carries shingles frequent in it."""
+    """Rows (doc_id, text_hash, n, set_a, set_b, bits, hot, trials); the first row of a batch carries shingles frequent in
+    stretches of it, and what the choices of allocation would file."""
     for batch in batches:
-        n, a, b, bits, seen, since, rows, hot = [], [], [], [], [], 0, 0, {}
+        n, a, b, bits, seen, since, rows, hot, tried = [], [], [], [], [], 0, 0, {}, {}
 
         def flush() -> None:
             nonlocal seen, since, rows
@@ -119,6 +170,9 @@ def _set_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             n.append(np.bincount(row, minlength=hi - lo))
             a.append(_totals(row, tokens.mix(grams ^ _C[0]), hi - lo))
             b.append(_totals(row, tokens.mix(grams ^ _C[1]), hi - lo))
+            for band, near, filed, shared in trial(row, grams, hi - lo):
+                have = tried.get((band, near), (0, 0))
+                tried[band, near] = (have[0] + filed, have[1] + shared)
             cut = np.searchsorted(row, np.arange(hi - lo + 1))
             bits += [bitmap(grams[x:y]) if y > x else None for x, y in zip(cut, cut[1:], strict=False)]
             seen.append(grams)
@@ -129,13 +183,14 @@ def _set_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if batch.num_rows:
             top = sorted(hot.items(), key=lambda x: (-x[1], x[0]))[:HOT_SHINGLES]
             lists = [[{"s": s - (1 << 64) if s >> 63 else s, "c": c} for s, c in top]] + [None] * (batch.num_rows - 1)
+            trials = [[{"band": b_, "near": d, "filed": f, "shared": g} for (b_, d), (f, g) in sorted(tried.items())]] + [None] * (batch.num_rows - 1)
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), batch.column(batch.schema.get_field_index("text_hash")), pa.array(np.concatenate(n), pa.int64()), pa.array(np.concatenate(a).view(np.int64)), pa.array(np.concatenate(b).view(np.int64)), pa.array(bits, pa.binary()), pa.array(lists, pa.list_(pa.struct([("s", pa.int64()), ("c", pa.int64())])))],
-                names=["doc_id", "text_hash", "n", "set_a", "set_b", "bits", "hot"],
+                [batch.column(0), batch.column(batch.schema.get_field_index("text_hash")), pa.array(np.concatenate(n), pa.int64()), pa.array(np.concatenate(a).view(np.int64)), pa.array(np.concatenate(b).view(np.int64)), pa.array(bits, pa.binary()), pa.array(lists, pa.list_(pa.struct([("s", pa.int64()), ("c", pa.int64())]))), pa.array(trials, pa.list_(pa.struct([(x, pa.int64()) for x in ("band", "near", "filed", "shared")])))],
+                names=["doc_id", "text_hash", "n", "set_a", "set_b", "bits", "hot", "trials"],
             )
 
 
-def signatures(row: np.ndarray, grams: np.ndarray, rows: int, hot: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def signatures(row: np.ndarray, grams: np.ndarray, rows: int, hot: np.ndarray, deletion: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(row, signature, is the set of the lower of two bands) for sorted sets of a chunk."""
     n = np.bincount(row, minlength=rows)
     frequent = np.zeros(len(grams), bool)
@@ -143,42 +198,45 @@ def signatures(row: np.ndarray, grams: np.ndarray, rows: int, hot: np.ndarray) -
         at = np.searchsorted(hot, grams)
         at[at == len(hot)] = 0
         frequent = hot[at] == grams
-    scrambled = tokens.mix(grams ^ _C[2])
+    scrambled, pieces = tokens.mix(grams ^ _C[2]), segments(deletion)
     out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
     for lower in (False, True):
         band = np.searchsorted(LOW, np.maximum(n, 1), "right") - 1 + lower
         most = 4 * n // 3 if lower else np.minimum(LOW[band + 1] - 1, 4 * n // 3)
         far = (n + most) // 7
-        active = (n > 0) & (far > 0) & ((most >= LOW[band]) if lower else True)
-        tag = tokens.mix(band.astype(np.uint64) + _C[3])
-        near = active & (FAR[band] <= 1)
-        mine = near[row]
-        if mine.any():
-            r, s = row[mine], scrambled[mine]
-            whole = _totals(r, s, rows)
-            own = np.flatnonzero(near)
-            out.append((own, tokens.mix(whole[own] + tag[own] + n[own].astype(np.uint64) * _C[0]), np.full(len(own), lower)))
-            out.append((r, tokens.mix(whole[r] - s + tag[r] + (n[r] - 1).astype(np.uint64) * _C[0]), np.full(len(r), lower)))
-        wide = np.flatnonzero(active & ~near)
-        if not len(wide):
+        own = np.flatnonzero((n > 0) & (far > 0) & ((most >= LOW[band]) if lower else True))
+        if not len(own):
             continue
+        tag = tokens.mix(band.astype(np.uint64) + _C[3])[own]
         place = np.full(rows, -1)
-        place[wide] = np.arange(len(wide))
+        place[own] = np.arange(len(own))
         mine = place[row] >= 0
         r, s, cold = place[row[mine]], scrambled[mine], ~frequent[mine]
-        m = SEGMENTS[band[wide]]
+        m, near = pieces[band[own]], deletion[band[own]]
         start = np.cumsum(m) - m
-        key = start[r] + ((tokens.mix(s ^ tag[wide][r]) >> np.uint64(20)) % m.astype(np.uint64)[r]).astype(np.int64)
-        total = int(m.sum())
+        which = ((tokens.mix(s ^ tag[r]) >> np.uint64(20)) % m.astype(np.uint64)[r]).astype(np.int64)
+        key, total = start[r] + which, int(m.sum())
         sums = _totals(key, s, total)
         count = np.bincount(key, minlength=total)
+        of = np.repeat(np.arange(len(own)), m)
+        i = np.arange(total) - start[of]
+        base = sums + i.astype(np.uint64) * _C[1] + tag[of]
+        sig = tokens.mix(base + count.astype(np.uint64) * _C[0])
+        # Neighbourhoods: the segment as it is, and without each of its elements.
+        with_near = i < near[of]
+        if with_near.any():
+            out.append((own[of[with_near]], sig[with_near], np.full(int(with_near.sum()), lower)))
+            less = np.flatnonzero(which < near[r])
+            k = key[less]
+            out.append((own[r[less]], tokens.mix(base[k] - s[less] + (count[k] - 1).astype(np.uint64) * _C[0]), np.full(len(less), lower)))
+        # Exact segments: as many as two sets may differ in beside the neighbourhoods, and one.
+        exact = np.flatnonzero(~with_near)
         rare = np.bincount(key, cold, total) > 0
-        of = np.repeat(np.arange(len(wide)), m)
-        i = (np.arange(total) - start[of]).astype(np.uint64)
-        sig = tokens.mix(sums + i * _C[1] + tag[wide][of] + count.astype(np.uint64) * _C[0])
-        order = np.lexsort((sig, np.where(count == 0, 2, np.where(rare, 0, 1)), of))
-        first = (np.arange(total) - start[of]) <= far[wide][of]
-        out.append((wide[of[first]], sig[order][first], np.full(int(first.sum()), lower)))
+        order = exact[np.lexsort((sig[exact], np.where(count == 0, 2, np.where(rare, 0, 1))[exact], of[exact]))]
+        held = m - near
+        rank = np.arange(len(order)) - (np.cumsum(held) - held)[of[order]]
+        first = order[rank <= (far[own] - 2 * near)[of[order]]]
+        out.append((own[of[first]], sig[first], np.full(len(first), lower)))
     if not out:
         return np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros(0, bool)
     return tuple(np.concatenate(x) for x in zip(*out, strict=True))
@@ -254,7 +312,7 @@ def _unpack(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray
     return low.astype(np.uint64) | high.astype(np.uint64) << np.uint64(32), who[owner], size[owner].astype(np.int64), which >> np.uint32(31), star.reshape(-1, 2)
 
 
-def _packed(hot: np.ndarray, cells: int, many: int):
+def _packed(hot: np.ndarray, deletion: np.ndarray, cells: int, many: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         have: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
         count = 0
@@ -274,7 +332,7 @@ def _packed(hot: np.ndarray, cells: int, many: int):
             for lo, hi, data, offsets in tokens.chunks(batch.column(1)):
                 row, grams = shingle_sets(data, offsets)
                 n = np.bincount(row, minlength=hi - lo)
-                r, sig, lower = signatures(row, grams, hi - lo, hot)
+                r, sig, lower = signatures(row, grams, hi - lo, hot, deletion)
                 # Twice the size, plus one for the lower of two bands; sizes beyond 30 bits take part as their bound.
                 have.append((sig, ids[lo + r], np.minimum(n[r], (1 << 30) - 1) * 2 + lower))
                 count += len(sig)
@@ -311,9 +369,9 @@ def _meet(few_to: int):
     return run
 
 
-def candidates(docs: DataFrame, hot: np.ndarray, cells: int, few: int = FEW, many: int = MANY) -> DataFrame:
+def candidates(docs: DataFrame, hot: np.ndarray, deletion: np.ndarray, cells: int, few: int = FEW, many: int = MANY) -> DataFrame:
     """Candidate edges (a, b, in_cell, in_task) between docs(doc_id, text); the flags tell stars."""
-    packed = docs.select("doc_id", "text").mapInArrow(_packed(hot, cells, many), "cell int, blob binary")
+    packed = docs.select("doc_id", "text").mapInArrow(_packed(hot, deletion, cells, many), "cell int, blob binary")
     met = packed.groupBy("cell").applyInArrow(_meet(few), "a long, b long, kind long")
     return common.checkpointed(met.groupBy("a", "b").agg(F.bool_or(F.col("kind") == CELL).alias("in_cell"), F.bool_or(F.col("kind") == TASK).alias("in_task")))
 
@@ -487,23 +545,28 @@ def _block_links(docs: DataFrame, bitmaps: DataFrame, groups: DataFrame, found:
     return common.checkpointed(sets.groupBy(*cell).applyInArrow(_verify_block, "a long, b long").distinct())
 
 
-def joined(docs: DataFrame, few: int = FEW, many: int = MANY, block: int = BLOCK) -> DataFrame:
-    """docs(doc_id, text) to doc_id, n_shingles, component_id; one row per document."""
+def joined(docs: DataFrame, few: int = FEW, many: int = MANY, block: int = BLOCK, deletion: np.ndarray | None = None) -> DataFrame:
+    """docs(doc_id, text) to doc_id, n_shingles, component_id; one row per document.
+
+    deletion: segments with neighbourhoods of each band, where they shall not be allocated by cost."""
     common.small_batches(docs.sparkSession)
     docs = docs.select("doc_id", "text", F.xxhash64("text").alias("text_hash"))
-    sets = common.checkpointed(docs.mapInArrow(_set_rows, "doc_id long, text_hash long, n long, set_a long, set_b long, bits binary, hot array<struct<s:long,c:long>>"))
+    sets = common.checkpointed(docs.mapInArrow(_set_rows, "doc_id long, text_hash long, n long, set_a long, set_b long, bits binary, hot array<struct<s:long,c:long>>, trials array<struct<band:long,near:long,filed:long,shared:long>>"))
     same = ["n", "set_a", "set_b"]
     known = sets.where("doc_id is not null and n > 0")
     first = common.checkpointed(known.groupBy(*same).agg(F.min("doc_id").alias("first")))
     total = first.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
     copies = common.checkpointed(sets.select("doc_id", "text_hash", *same).join(first, same, "left"))
     hot = sets.where("hot is not null").select(F.explode("hot").alias("x")).groupBy("x.s").agg(F.sum("x.c").alias("c")).orderBy(F.desc("c"), "s").limit(HOT_SHINGLES).collect()
+    if deletion is None:
+        trials = sets.where("trials is not null").select(F.inline("trials")).groupBy("band", "near").agg(F.sum("filed"), F.sum("shared"))
+        deletion = allocation([tuple(r) for r in trials.collect()])
     hot = np.sort(np.array([r.s for r in hot], np.int64).view(np.uint64))
     # Texts whose set a smaller id already has are left out; so are empty sets.
     spare = common.checkpointed(copies.where("doc_id is null or n = 0 or doc_id > first").select("doc_id", "text_hash").distinct())
     small = spare.count() * 24 <= SMALL_PLACES
     own = docs.where("doc_id is not null and text is not null").join(F.broadcast(spare) if small else spare, ["doc_id", "text_hash"], "left_anti").select("doc_id", "text")
-    edges = candidates(own, hot, max(8, -(-total * 2 // 3 // CELL_SIGNATURES)), few, many)
+    edges = candidates(own, hot, deletion, max(8, -(-total * 2 // 3 // CELL_SIGNATURES)), few, many)
     bitmaps = sets.where("n > 0").select("doc_id", "n", "bits")
     links = verified(own, bitmaps, edges.select("a", "b"))
     # An id that stands on several sets is one node.
