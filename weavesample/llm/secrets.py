@@ -4,10 +4,12 @@ Spans are found with built-in regular expressions only: the pieces between match
 give every position. Three fixed kinds (assign, access, hex) come first. Then, for each character class, every
 run of its characters that is not on the allow list is walked by a window; the counts of the window's characters
 and the sum of c*log2(c) are updated for the character that enters and the one that leaves, so a step costs the
-size of the alphabet, whatever the window. A run whose most random window reaches the class's threshold is a
+same whatever the window and the run. A run whose most random window reaches the class's threshold is a
 span, unless it overlaps a fixed span or one of an earlier class.
 
-Nulls: a null text counts as empty and has no spans. Repeated rows get equal results. Extra columns are kept.
+Nulls: a null text counts as empty and has no spans. Repeated rows get equal results; spans that tie in their start go
+by kind. Texts of any length are read in one pass per pattern. An empty table gives no rows. Columns of the input that
+are named like the results (base, found) are replaced; all others stay.
 """
 
 from __future__ import annotations
@@ -75,22 +77,27 @@ def _bits(c: Column) -> Column:
 
 
 def most_bits(run: Column, kind: CharacterClass) -> Column:
-    """The highest Shannon entropy, in bits, of any window of the run."""
+    """The highest Shannon entropy, in bits, of any window of the run.
+
+    The counts of a window are one string, a character per symbol, so a step reads and overwrites two characters."""
     w, size = kind.window, len(kind.alphabet)
-    symbol = lambda i: F.instr(F.lit(kind.alphabet), F.substring(run, i, F.lit(1)))
-    zero = F.struct(F.array_repeat(F.lit(0), size).alias("counts"), F.lit(0.0).alias("sum"), F.lit(0.0).alias("best"))
-
-    def step(s: Column, i: Column) -> Column:
-        enters = symbol(i) - 1
-        leaves = F.when(i > w, symbol(i - w) - 1).otherwise(-1)
-        now, gone = F.get(s["counts"], enters), F.coalesce(F.get(s["counts"], leaves), F.lit(0))
-        same = enters == leaves
-        total = s["sum"] + F.when(same, 0.0).otherwise(_bits(now + 1) - _bits(now) + F.when(leaves >= 0, _bits(gone - 1) - _bits(gone)).otherwise(0.0))
-        counts = F.when(same, s["counts"]).otherwise(F.transform(s["counts"], lambda c, k: c + F.when(k == enters, 1).otherwise(0) - F.when(k == leaves, 1).otherwise(0)))
+    symbols = F.transform(F.split(run, ""), lambda c: F.instr(F.lit(kind.alphabet), c))
+    pairs = F.slice(F.arrays_zip(symbols.alias("enters"), F.concat(F.array_repeat(F.lit(0), w), symbols).alias("leaves")), F.lit(1), F.length(run))
+    zero = F.struct(F.lit("0" * size).alias("counts"), F.lit(0.0).alias("sum"), F.lit(0.0).alias("best"), F.lit(1).alias("i"))
+    count = lambda s, at: F.ascii(F.substring(s["counts"], at, F.lit(1))) - 48
+    sign = lambda c: F.char(c + 48)
+
+    def step(s: Column, x: Column) -> Column:
+        enters, leaves = x["enters"], x["leaves"]
+        now, gone, same = count(s, enters), count(s, leaves), enters == leaves
+        total = s["sum"] + F.when(same, 0.0).otherwise(_bits(now + 1) - _bits(now) + F.when(leaves > 0, _bits(gone - 1) - _bits(gone)).otherwise(0.0))
+        counts = F.overlay(s["counts"], sign(now + 1), enters)
+        counts = F.when(same, s["counts"]).when(leaves > 0, F.overlay(counts, sign(gone - 1), leaves)).otherwise(counts)
         entropy = F.log2(F.lit(float(w))) - total / w
-        return F.struct(counts.alias("counts"), total.alias("sum"), F.when(i >= w, F.greatest(s["best"], entropy)).otherwise(s["best"]).alias("best"))
+        best = F.when(s["i"] >= w, F.greatest(s["best"], entropy)).otherwise(s["best"])
+        return F.struct(counts.alias("counts"), total.alias("sum"), best.alias("best"), (s["i"] + 1).alias("i"))
 
-    return F.round(F.aggregate(F.sequence(F.lit(1), F.length(run)), zero, step)["best"], 6)
+    return F.round(F.aggregate(pairs, zero, step)["best"], 6)
 
 
 def allowed(run: Column, patterns=ALLOWED) -> Column:
@@ -101,7 +108,23 @@ def allowed(run: Column, patterns=ALLOWED) -> Column:
 
 
 def _free(spans: Column, taken: Column) -> Column:
-    return F.filter(spans, lambda s: ~F.exists(taken, lambda t: (s["start"] < t["end"]) & (t["start"] < s["end"])))
+    """The spans that overlap none of those taken, by one walk over both from the left and one from the right."""
+    none = F.array().cast("array<struct<start:int,own:int,rank:int,end:int>>")
+    tagged = lambda xs, own: F.transform(xs, lambda x: F.struct(x["start"].alias("start"), F.lit(own).alias("own"), x["rank"].alias("rank"), x["end"].alias("end")))
+
+    def right(s: Column, x: Column) -> Column:
+        mine = x["own"] == 1
+        return F.struct(F.when(mine, s["edge"]).otherwise(F.greatest(s["edge"], x["end"])).alias("edge"), F.when(mine & (x["start"] >= s["edge"]), F.array_append(s["out"], x)).otherwise(s["out"]).alias("out"))
+
+    def left(s: Column, x: Column) -> Column:
+        mine = x["own"] == 1
+        return F.struct(F.when(mine, s["edge"]).otherwise(F.least(s["edge"], x["start"])).alias("edge"), F.when(mine & (x["end"] <= s["edge"]), F.array_append(s["out"], x)).otherwise(s["out"]).alias("out"))
+
+    from_left = F.aggregate(F.array_sort(F.concat(tagged(spans, 1), tagged(taken, 0))), F.struct(F.lit(0).alias("edge"), none.alias("out")), right)["out"]
+    both = F.reverse(F.array_sort(F.concat(from_left, tagged(taken, 0))))
+    kept = F.aggregate(both, F.struct(F.lit(2**31 - 1).alias("edge"), none.alias("out")), left)["out"]
+    plain = F.transform(kept, lambda x: F.struct(x["start"].alias("start"), x["rank"].alias("rank"), x["end"].alias("end")))
+    return F.when((F.size(spans) == 0) | (F.size(taken) == 0), spans).otherwise(plain)
 
 
 def _joined(spans: Column) -> Column:
