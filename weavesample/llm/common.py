@@ -25,7 +25,16 @@ def checkpointed(df: DataFrame) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_folder(spark).rstrip('/')}/step-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.checkpoint_folder = path
+    return out
+
+
+def forget(*written: DataFrame) -> None:
+    """Removes the folders of results of checkpointed() that nothing reads any more."""
+    for df in written:
+        path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(df.checkpoint_folder)
+        path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
 
 
 #: Rows that go to a Python worker at once, at most. Texts are long; 10,000 of them take tens of megabytes, many times.
@@ -57,12 +66,14 @@ def components(edges: DataFrame) -> DataFrame:
     while True:
         both = edges.union(edges.select("b", "a"))
         # The smallest neighbours are written first: a join with rows read anew can be split at a hot node.
-        low = checkpointed(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("low")))
-        large = both.join(low, "a").where("b > a").select(F.col("b").alias("a"), F.col("low").alias("b")).where("a <> b")
+        near = checkpointed(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("low")))
+        large = both.join(near, "a").where("b > a").select(F.col("b").alias("a"), F.col("low").alias("b")).where("a <> b")
         large = checkpointed(large.distinct())
+        forget(near, edges)
         low = checkpointed(large.groupBy("a").agg(F.min("b").alias("low")))
         small = large.join(low, "a").select(F.col("b").alias("a"), F.col("low").alias("b")).where("a <> b").union(low.select("a", F.col("low").alias("b")))
         edges = checkpointed(small.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
+        forget(large, low)
         now = edges.agg(F.count("*"), F.sum(F.xxhash64("a", "b") % 1_000_000_007)).first()
         if now == before:
             break
@@ -70,4 +81,4 @@ def components(edges: DataFrame) -> DataFrame:
     return edges.select(F.col("a").alias("node"), F.col("b").alias("component")).union(edges.select("b", "b").distinct()).groupBy("node").agg(F.min("component").alias("component"))
 
 
-__all__ = ["checkpointed", "components", "hex_text", "read", "shared_folder"]
+__all__ = ["checkpointed", "components", "forget", "hex_text", "read", "shared_folder"]

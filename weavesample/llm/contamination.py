@@ -5,7 +5,10 @@ such hashes, so any shared run of ``window`` words has a common fingerprint in b
 word by word in both directions, and the extended run is compared as bytes. Items shorter than a window are
 matched whole, by the hash of all their words.
 
-Nulls: a null text has no words, a null item text neither. Empty texts have no hits. Repeated rows get equal results.
+Nulls: a null text has no words, a null item text neither; an item without id goes by the name "null". Empty texts have
+no hits, and an empty table gives no rows. Repeated rows, of documents and of items, get equal results and items count
+once by name; a very long text is a chunk of its own. Columns of the input that are named like the results (n_words,
+n_hit, items, contaminated) are replaced; all others stay.
 """
 
 from __future__ import annotations
@@ -206,7 +209,7 @@ def _joined_pass(docs: DataFrame, bench: DataFrame, window: int, gram: int) -> D
 
 
 def contamination(docs: DataFrame, bench: DataFrame, window: int = WINDOW, gram: int = GRAM, small: int = SMALL_BENCHMARK) -> DataFrame:
-    """docs(text, ...) with n_words, n_hit, items (sorted) and contaminated added; all columns are kept.
+    """docs(text, ...) with n_words, n_hit, items (sorted) and contaminated added.
 
     A document is contaminated where words in shared windows make up a twentieth of it or more.
     """

@@ -84,8 +84,10 @@ def raked_apart(cells: DataFrame, temper: dict[str, float], keep: float, rounds:
             got = now.groupBy(dim).agg(F.sum(F.col("share") * F.col("probability")).alias("_got"))
             now = now.join(got, dim).withColumn("probability", F.least(F.lit(1.0), F.col("probability") * (F.col(f"_t_{dim}") * F.lit(keep) / F.col("_got")))).drop("_got")
         now = common.checkpointed(now)
+        common.forget(cells)
         moved = now.agg(F.max(F.abs(F.col("probability") - F.col("_before")))).first()[0]
         cells = now.drop("_before")
+        cells.checkpoint_folder = now.checkpoint_folder
         if moved is None or moved <= STILL:
             break
     return cells

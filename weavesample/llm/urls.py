@@ -5,8 +5,11 @@ urls carry one more token for a bad label; Spark's FP-growth finds frequent sets
 label stay if their support, confidence and lift suffice. Each rule is filed under its rarest token; a url is
 compared with the rules filed under its own tokens only.
 
-Nulls: a null url or one without ``://`` has an empty host and path and matches no rule. Without labels no rule is
-mined and every url that no fixed rule decides is allowed. Repeated rows get equal results.
+Nulls: a null or empty url, or one without ``://``, has an empty host and path and matches no rule. Without labels, or in
+empty tables, no rule is mined and every url that no fixed rule decides is allowed. Repeated rows get equal results; of
+fixed rules the longest wins, of mined rules that tie in rarity the first token in order is the key. A very long url is
+one set of distinct tokens. Columns of the input that are named like the results (host, path, rule, verdict, mined) are
+replaced; all others stay.
 """
 
 from __future__ import annotations
@@ -58,8 +61,8 @@ def mined_rules(labelled: DataFrame, support: float = SUPPORT, least: int = LEAS
     model = FPGrowth(itemsCol="items", minSupport=max(support, least / n[0]), minConfidence=confidence).fit(baskets)
     rules = model.associationRules.where((F.col("consequent") == F.array(F.lit(BAD))) & (F.col("lift") >= lift))
     rules = common.checkpointed(rules.select(F.array_sort("antecedent").alias("rule_tokens"), "confidence", "support"))
+    counts = common.checkpointed(labelled.select(F.explode("tokens").alias("token")).groupBy("token").count())
     labelled.unpersist()
-    counts = labelled.select(F.explode("tokens").alias("token")).groupBy("token").count()
     filed = rules.select("*", F.explode("rule_tokens").alias("token")).join(counts, "token")
     return filed.groupBy("rule_tokens", "confidence", "support").agg(F.min_by("token", F.struct("count", "token")).alias("key"))
 
