@@ -116,21 +116,13 @@ def member(values: np.ndarray, keys: np.ndarray) -> np.ndarray:
 _RESULT = "n_words long, n_hit long, items array<string>"
 
 
-def _judge(texts: pa.Array, index: Index | None, lists: list | None = None) -> list[pa.Array]:
-    """n_words, n_hit and items of each text, against one index or against each row's own list of items."""
+def _judge(texts: pa.Array, index: Index) -> list[pa.Array]:
+    """n_words, n_hit and items of each text."""
     n_words, n_hit, items = [], [], []
     for lo, hi, data, offsets in tokens.chunks(texts):
-        if lists is None:
-            words = tokens.Words(data, offsets, tokens.ALNUM, tokens.LOWER)
-            rows = index.hits(words)
-            n_words += np.diff(words.first).tolist()
-        else:
-            rows = {}
-            for r in range(hi - lo):
-                words = tokens.Words(data[offsets[r] : offsets[r + 1]], offsets[r : r + 2] - offsets[r], tokens.ALNUM, tokens.LOWER)
-                n_words.append(len(words))
-                if own := lists[lo + r]:
-                    rows |= {r: x for x in Index(own, index.window, index.gram).hits(words).values()}
+        words = tokens.Words(data, offsets, tokens.ALNUM, tokens.LOWER)
+        rows = index.hits(words)
+        n_words += np.diff(words.first).tolist()
         for r in range(hi - lo):
             marks, names = rows.get(r, (None, ()))
             n_hit.append(0 if marks is None else int(marks.sum()))
@@ -185,27 +177,65 @@ def _prints(window: int, gram: int, lengths: list[int], document: bool):
     return run
 
 
+#: Items that one row of a text is compared with, about.
+BLOCK_ITEMS = 128
+_RUNS = pa.list_(pa.struct([("at", pa.int32()), ("n", pa.int32())]))
+
+
+def _own_hits(window: int, gram: int):
+    """Rows (_key, text, own) to (_key, runs, items): runs of words hit in windows of the row's own items."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keys, runs, items = [], [], []
+            own = batch.column(2)
+            for lo, hi, data, offsets in tokens.chunks(batch.column(1)):
+                for r in range(hi - lo):
+                    words = tokens.Words(data[offsets[r] : offsets[r + 1]], offsets[r : r + 2] - offsets[r], tokens.ALNUM, tokens.LOWER)
+                    index = Index([(x["item_id"], x["text"]) for x in own[lo + r].as_py()], window, gram)
+                    for marks, names in index.hits(words).values():
+                        edge = np.flatnonzero(np.diff(np.concatenate([[False], marks, [False]]).astype(np.int8)))
+                        keys.append(batch.column(0)[lo + r].as_py())
+                        runs.append([{"at": int(a), "n": int(b - a)} for a, b in edge.reshape(-1, 2)])
+                        items.append(sorted(names))
+            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.string()), pa.array(runs, _RUNS), pa.array(items, pa.list_(pa.string()))], names=["_key", "runs", "items"])
+
+    return run
+
+
 def _joined_pass(docs: DataFrame, bench: DataFrame, window: int, gram: int) -> DataFrame:
-    """For benchmarks of any size: fingerprints of both sides meet in a shuffled join, and each document that
-    has a hit is judged against the items it hit."""
+    """For benchmarks of any size: fingerprints of both sides meet in a shuffled join, and a text that has common ones is
+    compared with the items it shares them with, a block of items a row; the runs of all its blocks are united."""
     short = bench.select(F.regexp_count("text", F.lit(r"[^\x00-\x2F:-@\[-`{-\x7F]+")).alias("n")).where(f"n between 1 and {window - 1}").distinct()
     lengths = sorted(r.n for r in short.collect())
     keyed = docs.withColumn("_key", F.struct(F.xxhash64("text"), F.crc32(F.coalesce("text", F.lit(""))), F.length("text")).cast("string"))
     bench_prints = bench.select("item_id", "text").mapInArrow(_prints(window, gram, lengths, False), "key string, fp long").distinct()
-    doc_prints = keyed.select("_key", "text").mapInArrow(_prints(window, gram, lengths, True), "key string, fp long")
-    pairs = doc_prints.join(bench_prints.withColumnRenamed("key", "item_id").hint("shuffle_merge"), "fp").select("key", "item_id").distinct()
-    lists = pairs.join(bench, "item_id").groupBy("key").agg(F.collect_list(F.struct("item_id", "text")).alias("_own"))
-    joined = keyed.join(lists.withColumnRenamed("key", "_key"), "_key", "left").drop("_key")
+    doc_prints = keyed.select("_key", "text").mapInArrow(_prints(window, gram, lengths, True), "key string, fp long").distinct()
+    pairs = common.checkpointed(doc_prints.join(bench_prints.withColumnRenamed("key", "item_id").hint("shuffle_merge"), "fp").select(F.col("key").alias("_key"), "item_id").distinct())
+    blocks = pairs.groupBy("_key").agg(F.ceil(F.count("*") / BLOCK_ITEMS).alias("_blocks"))
+    dealt = pairs.join(blocks, "_key").withColumn("_block", F.pmod(F.xxhash64("item_id"), "_blocks"))
+    lists = common.checkpointed(dealt.join(bench, "item_id").groupBy("_key", "_block").agg(F.collect_list(F.struct("item_id", "text")).alias("_own")))
+    found = keyed.select("_key", "text").join(lists.hint("merge"), "_key").select("_key", "text", "_own").mapInArrow(_own_hits(window, gram), "_key string, runs array<struct<at:int,n:int>>, items array<string>")
+    found = common.checkpointed(found.distinct().groupBy("_key").agg(F.flatten(F.collect_list("runs")).alias("_runs"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("_items")))
+    joined = keyed.join(found.hint("merge"), "_key", "left").drop("_key")
     kept = docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        index = Index([], window, gram)
         for batch in batches:
-            own = [[(x["item_id"], x["text"]) for x in xs] if xs else [] for xs in batch.column(batch.schema.get_field_index("_own")).to_pylist()]
-            texts = batch.column(batch.schema.get_field_index("text"))
-            yield pa.RecordBatch.from_arrays([*(batch.column(i) for i, c in enumerate(batch.schema.names) if c != "_own"), *_judge(texts, index, own)], names=[*kept, "n_words", "n_hit", "items"])
-
-    return joined.select(*kept, "_own").mapInArrow(run, _schema(docs))
+            runs = batch.column(batch.schema.get_field_index("_runs"))
+            n_words, n_hit = [], []
+            for lo, _, data, offsets in tokens.chunks(batch.column(batch.schema.get_field_index("text"))):
+                for r, n in enumerate(np.diff(tokens.Words(data, offsets, tokens.ALNUM, tokens.LOWER).first)):
+                    mark = np.zeros(n + 1, np.int64)
+                    for x in runs[lo + r].as_py() or ():
+                        mark[x["at"]] += 1
+                        mark[x["at"] + x["n"]] -= 1
+                    n_words.append(int(n))
+                    n_hit.append(int((np.cumsum(mark[:-1]) > 0).sum()))
+            carried = [batch.column(batch.schema.get_field_index(c)) for c in kept]
+            yield pa.RecordBatch.from_arrays([*carried, pa.array(n_words, pa.int64()), pa.array(n_hit, pa.int64()), batch.column(batch.schema.get_field_index("_items"))], names=[*kept, "n_words", "n_hit", "items"])
+
+    return joined.select(*kept, "_runs", F.coalesce("_items", F.array().cast("array<string>")).alias("_items")).mapInArrow(run, _schema(docs))
 
 
 def contamination(docs: DataFrame, bench: DataFrame, window: int = WINDOW, gram: int = GRAM, small: int = SMALL_BENCHMARK) -> DataFrame:
