@@ -49,13 +49,13 @@ def test_histogram_of_one_value(spark, tmp_path):
     assert [(r.bucket, r.rows) for r in out.where("col = 'l_quantity'").collect()] == [(1, 40)]
 
 
-def test_bench_samples_behind_a_parquet_write(spark, tmp_path):
-    import bench
+def test_bench_compares_by_turns(spark, capsys):
+    import json
 
-    from weavesample.operators import sampler
+    import bench
 
-    spark.range(500).selectExpr("cast(id as string) as token").coalesce(1).write.parquet(str(tmp_path / "tokens"))
-    base, target = spark.read.parquet(str(tmp_path / "tokens")), str(tmp_path / "written")
-    rows, without, with_ = bench.behind_write(base, lambda df: sampler.reservoir_sample(df, 64, 42), target)
-    assert rows == 500 and without().count() == 0 and spark.read.parquet(target).count() == 500
-    assert with_().count() == 64 and spark.read.parquet(target).count() == 500
+    ran = []
+    bench.compared("x", "4", 500, lambda: ran.append("a") or spark.range(5), lambda: ran.append("b") or spark.range(5), 2)
+    line = json.loads(capsys.readouterr().out)
+    assert ran == ["a", "b"] * 3 and line["rows"] == 500 and line["cpus"] == 4
+    assert abs(line["overhead"] - (line["with_s"] / line["without_s"] - 1)) < 0.2

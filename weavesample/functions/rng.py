@@ -32,11 +32,6 @@ def slot(seed: int, n: int, k: Column | str) -> Column:
     return (digits(seed, "j", k) % n).cast("int")
 
 
-def fast_uniform(seed: int, k: Column | str) -> Column:
-    """The per-row form for very many draws: a 64-bit hash in place of md5; it has no SQL twin elsewhere."""
-    return (F.shiftrightunsigned(F.xxhash64(F.lit(seed), _col(k)), 12).cast("double") + 0.5) / float(BITS)
-
-
 def sql_digits(seed: int, stream: str, k: str) -> str:
     return f"('0x' || substr(md5('{seed}:{stream}:' || ({k})::varchar), 1, 13))::bigint"
 

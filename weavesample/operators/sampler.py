@@ -236,15 +236,19 @@ def late_materialized(spark: SparkSession, path: str, n: int, seed: int) -> Data
     return read_winners(spark, winners(spark, files, gaps), base.schema, base.columns)
 
 
-def tee(df: DataFrame, n: int, seed: int, measures: Sequence[Column], columns: Sequence[str]) -> DataFrame:
+def tee(df: DataFrame, n: int, seed: int, measures: Sequence[Column], columns: Sequence[str], algo: str = "L") -> DataFrame:
     """One pass that computes aggregates of all rows and collects what enters the sample: (measures..., placed).
 
     placed is an array of (slot, k, columns...), one entry per insertion; the rows of the sample are those of the highest
     k of each slot. This is sampling beside other work on the same rows."""
     positions, total = _positioned(df, "file")
-    gaps = skips.skip_list(df.sparkSession, n, total, seed).select("k", "slot", "pos")
+    return tee_positions(positions, skips.skip_list(df.sparkSession, n, total, seed, algo), measures, columns)
+
+
+def tee_positions(positions: DataFrame, gaps: DataFrame, measures: Sequence[Column], columns: Sequence[str]) -> DataFrame:
+    """The same for rows that have their pos; gaps must be a short list, since its entries end in one row."""
     placed = F.collect_list(F.when(F.col("k").isNotNull(), F.struct("slot", "k", *columns))).alias("placed")
-    return positions.join(F.broadcast(gaps), "pos", "left").agg(*measures, placed)
+    return positions.join(F.broadcast(gaps.select("k", "slot", "pos")), "pos", "left").agg(*measures, placed)
 
 
 def sql_sample(table: str, n: int, seed: int, name: str = "smp", rows: str | None = None, algo: str = "L") -> str:

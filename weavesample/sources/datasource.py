@@ -6,12 +6,14 @@ tasks read only the row groups they need. Options: path, n, seed. Local and Arro
 
 from __future__ import annotations
 
+import bisect
+import itertools
 from collections.abc import Iterator
 
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 from pyspark.sql.types import IntegerType, LongType, StructField, StructType
 
-from weavesample.plans import source
+from weavesample.operators import skips
 
 
 def files_of(path: str) -> list[str]:
@@ -30,29 +32,25 @@ class Reader(DataSourceReader):
         self.path, self.n, self.seed = path, n, seed
 
     def partitions(self) -> list[Winners]:
+        from concurrent.futures import ThreadPoolExecutor
+
         import pyarrow.parquet as pq
 
         files = files_of(self.path)
-        counts = [pq.ParquetFile(f).metadata.num_rows for f in files]
-        total, slot_of = sum(counts), source.slot_of(self.n, self.seed)
+        with ThreadPoolExecutor(32) as pool:
+            counts = list(pool.map(lambda f: pq.ParquetFile(f).metadata.num_rows, files))
+        firsts = [0, *itertools.accumulate(counts)]
         held: dict[int, tuple[int, int]] = {}
-        pos = -1
-        for k, gap in enumerate(source.all_gaps(self.n, self.seed)):
-            pos += gap + 1
-            if pos >= total:
-                break
-            held[slot_of(k)] = (k, pos)
-        out, first = [], 0
-        for f, c in zip(files, counts, strict=True):
-            rows = sorted((p - first, s, k) for s, (k, p) in held.items() if first <= p < first + c)
-            if rows:
-                out.append(Winners(f, rows))
-            first += c
-        return out or [Winners("", [])]
-
-    def read(self, partition: Winners) -> Iterator[tuple]:
-        import bisect
-
+        for k, _, pos, slot in skips.entries(self.n, firsts[-1], self.seed):
+            held[slot] = (k, pos)
+        rows: dict[int, list[tuple[int, int, int]]] = {}
+        for slot, (k, pos) in held.items():
+            i = bisect.bisect_right(firsts, pos) - 1
+            rows.setdefault(i, []).append((pos - firsts[i], slot, k))
+        return [Winners(files[i], sorted(x)) for i, x in sorted(rows.items())] or [Winners("", [])]
+
+    def read(self, partition: Winners) -> Iterator:
+        import pyarrow as pa
         import pyarrow.parquet as pq
 
         if not partition.rows:
@@ -63,9 +61,9 @@ class Reader(DataSourceReader):
             count = file.metadata.row_group(g).num_rows
             lo, hi = bisect.bisect_left(wanted, first), bisect.bisect_left(wanted, first + count)
             if hi > lo:
-                rows = file.read_row_group(g).take([r - first for r in wanted[lo:hi]]).to_pylist()
-                for (_, slot, version), row in zip(partition.rows[lo:hi], rows, strict=True):
-                    yield (slot, version, *row.values())
+                rows = file.read_row_group(g).take([r - first for r in wanted[lo:hi]])
+                ends = [pa.array([x[i] for x in partition.rows[lo:hi]], t) for i, t in ((1, pa.int32()), (2, pa.int64()))]
+                yield from pa.table([*ends, *rows.columns], names=["slot", "version", *rows.column_names]).to_batches()
             first += count
 
 
