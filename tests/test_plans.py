@@ -226,9 +226,10 @@ def test_samples_of_live_weaves(spark, tmp_path):
 def test_tee(spark, sf_dir):
     """One pass gives the totals and the sample."""
     items = spark.read.parquet(f"{sf_dir}/lineitem.parquet")
-    row = sampler.tee(items, 32, 9, [F.count("*").alias("n")], ["l_orderkey", "l_partkey"]).first()
+    rows = sampler.tee(items, 32, 9, [F.count("*").alias("n")], ["l_orderkey", "l_partkey"]).collect()
     last = {}
-    for x in row.placed:
-        last[x.slot] = max(last.get(x.slot, (-1,)), (x.k, x.l_orderkey, x.l_partkey))
+    for x in rows:
+        if x.k >= 0:
+            last[x.slot] = max(last.get(x.slot, (-1,)), (x.k, x.l_orderkey, x.l_partkey))
     want = {r.slot: (r.version, r.l_orderkey, r.l_partkey) for r in sampler.reservoir_sample(items, 32, 9).collect()}
-    assert row.n == items.count() and last == want
+    assert sum(r.n for r in rows) == items.count() and last == want

@@ -236,19 +236,21 @@ def late_materialized(spark: SparkSession, path: str, n: int, seed: int) -> Data
     return read_winners(spark, winners(spark, files, gaps), base.schema, base.columns)
 
 
-def tee(df: DataFrame, n: int, seed: int, measures: Sequence[Column], columns: Sequence[str], algo: str = "L") -> DataFrame:
-    """One pass that computes aggregates of all rows and collects what enters the sample: (measures..., placed).
+def tee(df: DataFrame, n: int, seed: int, measures: Sequence[Column], locators: Sequence[str], algo: str = "L") -> DataFrame:
+    """One pass that aggregates all rows and picks what enters the sample: (k, slot, measures..., locators...).
 
-    placed is an array of (slot, k, columns...), one entry per insertion; the rows of the sample are those of the highest
-    k of each slot. This is sampling beside other work on the same rows."""
+    Each insertion is a row with its gap's number k; all other rows are one row without slot, with k = -1. Sums and
+    counts of all rows are those over all groups. Rows are picked by numbers that locate them (``locators``), so that
+    everything stays in one generated loop; the rows of the sample are those of the highest k of each slot. This is
+    sampling beside other work on the same rows."""
     positions, total = _positioned(df, "file")
-    return tee_positions(positions, skips.skip_list(df.sparkSession, n, total, seed, algo), measures, columns)
+    return tee_positions(positions, skips.skip_list(df.sparkSession, n, total, seed, algo), measures, locators)
 
 
-def tee_positions(positions: DataFrame, gaps: DataFrame, measures: Sequence[Column], columns: Sequence[str]) -> DataFrame:
-    """The same for rows that have their pos; gaps must be a short list, since its entries end in one row."""
-    placed = F.collect_list(F.when(F.col("k").isNotNull(), F.struct("slot", "k", *columns))).alias("placed")
-    return positions.join(F.broadcast(gaps.select("k", "slot", "pos")), "pos", "left").agg(*measures, placed)
+def tee_positions(positions: DataFrame, gaps: DataFrame, measures: Sequence[Column], locators: Sequence[str]) -> DataFrame:
+    """The same for rows that have their pos; the gaps go to every task."""
+    both = positions.join(F.broadcast(gaps.select("k", "slot", "pos")), "pos", "left")
+    return both.groupBy(F.coalesce("k", F.lit(-1)).alias("k")).agg(F.max("slot").alias("slot"), *measures, *(F.max(F.when(F.col("k").isNotNull(), F.col(c))).alias(c) for c in locators))
 
 
 def sql_sample(table: str, n: int, seed: int, name: str = "smp", rows: str | None = None, algo: str = "L") -> str:

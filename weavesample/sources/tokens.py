@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 from weavesample.operators import sampler
 from weavesample.plans import weave
 
+#: Tasks whose offsets are a constant of the plan; those of more are joined.
+FEW_TASKS = 10_000
 SEPARATORS = "[ \\t\\n\\r\\f]+"
 
 
@@ -31,10 +33,17 @@ def token_positions(documents: DataFrame, low: int = 3, high: int = 13) -> tuple
     tokens = document_tokens(documents, low, high)
     counts = documents.groupBy(F.spark_partition_id().alias("substream")).agg(F.sum(F.size(_kept(low, high))).alias("rows"))
     spans = weave.chained([(r.substream, r.rows or 0) for r in counts.orderBy("substream").collect()])
+    total, i = max((x[2] for x in spans), default=0), F.monotonically_increasing_id().bitwiseAND(F.lit(sampler.LOCAL))
+    if len(spans) <= FEW_TASKS:
+        # One constant: where the tokens of each task start.
+        starts = [0] * (max((x[0] for x in spans), default=0) + 1)
+        for task, first, _ in spans:
+            starts[task] = first
+        first = F.get(F.lit(starts).cast("array<bigint>"), F.spark_partition_id())
+        return tokens.select("doc_id", "idx", "token", (first + i).alias("pos")), total
     firsts = documents.sparkSession.createDataFrame([x[:2] for x in spans], "_task int, _first long")
-    named = tokens.withColumns({"_task": F.spark_partition_id(), "_i": F.monotonically_increasing_id().bitwiseAND(F.lit(sampler.LOCAL))})
-    out = named.join(sampler._sent(firsts, len(spans)), "_task").select("doc_id", "idx", "token", (F.col("_first") + F.col("_i")).alias("pos"))
-    return out, max((x[2] for x in spans), default=0)
+    named = tokens.withColumns({"_task": F.spark_partition_id(), "_i": i}).join(sampler._sent(firsts, len(spans)), "_task")
+    return named.select("doc_id", "idx", "token", (F.col("_first") + F.col("_i")).alias("pos")), total
 
 
 def token_bytes(documents: DataFrame, low: int = 3, high: int = 13) -> DataFrame:
