@@ -170,7 +170,7 @@ def _plan(df):
     return df._jdf.queryExecution().executedPlan().toString()
 
 
-@pytest.mark.parametrize("name", ["sample_lineitem", "single_stream_sample", "tokens_sample", "stream_days", "sample_late_materialized", "sample_paced", "local_reservoirs", "stratified_sample", "sample_byte_chunks"])
+@pytest.mark.parametrize("name", ["sample_lineitem", "single_stream_sample", "tokens_sample", "tokens_sample_rows", "stream_days", "sample_late_materialized", "sample_paced", "local_reservoirs", "stratified_sample", "sample_byte_chunks"])
 def test_no_nested_loops_and_no_global_windows(spark, sf_dir, name):
     """Rows meet gaps and spans by equality, and no window sorts everything in one task."""
     from weavesample.workloads import measures, methods

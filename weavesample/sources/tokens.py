@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from weavesample.operators import sampler
+from weavesample.operators import sampler, skips
 from weavesample.plans import weave
 
 #: Tasks whose offsets are a constant of the plan; those of more are joined.
@@ -46,6 +46,39 @@ def token_positions(documents: DataFrame, low: int = 3, high: int = 13) -> tuple
     return named.select("doc_id", "idx", "token", (F.col("_first") + F.col("_i")).alias("pos")), total
 
 
+def text_counts(documents: DataFrame, low: int = 3, high: int = 13) -> DataFrame:
+    """(task, id, rows): the tokens of each text, and its number among all rows of the scan."""
+    return documents.select(F.spark_partition_id().alias("task"), F.monotonically_increasing_id().alias("id"), F.size(_kept(low, high)).cast("long").alias("rows"))
+
+
+#: Positions of one cell in which texts and gaps meet.
+CELL = 1 << 12
+
+
+def sample_texts(documents: DataFrame, n: int, seed: int, algo: str = "L", low: int = 3, high: int = 13, counts: DataFrame | None = None) -> DataFrame:
+    """A sample of the tokens of all texts: (slot, version, doc_id, idx, token).
+
+    One pass over the texts counts their tokens; a gap then passes over whole texts at once, by their counts, and only
+    the at most n texts that hold a row of the sample are taken apart again. The documents must be a scan, whose tasks
+    are the same each time."""
+    spark = documents.sparkSession
+    counts = text_counts(documents, low, high).persist()
+    spans = weave.chained([(r.task, r.rows or 0) for r in counts.groupBy("task").agg(F.sum("rows").alias("rows")).orderBy("task").collect()])
+    total = max((x[2] for x in spans), default=0)
+    last = skips.skip_list(spark, n, total, seed, algo).groupBy("slot").agg(F.max("k").alias("version"), F.max_by("pos", "k").alias("pos"))
+    firsts = spark.createDataFrame([x[:2] for x in spans], "task int, _first long")
+    before = Window.partitionBy("task").orderBy("id").rowsBetween(Window.unboundedPreceding, -1)
+    texts = counts.where("rows > 0").withColumn("_in", F.coalesce(F.sum("rows").over(before), F.lit(0))).join(sampler._sent(firsts, len(spans)), "task")
+    texts = texts.select("id", "rows", (F.col("_first") + F.col("_in")).alias("first"))
+    texts = texts.withColumn("_cell", F.explode(F.sequence(F.floor(F.col("first") / CELL), F.floor((F.col("first") + F.col("rows") - 1) / CELL))))
+    last = last.withColumn("_cell", F.floor(F.col("pos") / CELL))
+    hit = texts.join(F.broadcast(last) if n <= sampler.BROADCAST_GAPS else last, "_cell").where((F.col("pos") >= F.col("first")) & (F.col("pos") < F.col("first") + F.col("rows")))
+    found = hit.select("id", "slot", "version", (F.col("pos") - F.col("first")).alias("_i"))
+    named = documents.withColumn("id", F.monotonically_increasing_id()).join(F.broadcast(found) if n <= sampler.BROADCAST_GAPS else found.hint("merge"), "id")
+    x = F.get(_kept(low, high), F.col("_i").cast("int"))
+    return named.select("slot", "version", "doc_id", x.alias("x")).select("slot", "version", "doc_id", "x.idx", "x.token")
+
+
 def token_bytes(documents: DataFrame, low: int = 3, high: int = 13) -> DataFrame:
     """(doc_id, idx, token, b, before): each token's bytes and those before it, in the order of (doc_id, idx).
 

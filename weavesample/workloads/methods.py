@@ -466,6 +466,13 @@ def iterate_only(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @book.add("tokens_sample", with_sample("documents", "select * from smp", rows=f"select pos, token from {_TOKENS}"))
 def tokens_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Gaps pass over whole texts at once."""
+    return tokens.sample_texts(table(spark, sf_dir, "documents"), N, SEED).select("slot", "version", "token")
+
+
+@book.add("tokens_sample_rows", with_sample("documents", "select * from smp", rows=f"select pos, token from {_TOKENS}"))
+def tokens_sample_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every token meets the gap list by its place."""
     at, total = tokens.token_positions(table(spark, sf_dir, "documents"))
     gaps = skips.skip_list(spark, N, total, SEED)
     return sampler.latest_per_slot(sampler.at_positions(at, gaps, formulas.expected_insertions(N, total)), ["token"])
