@@ -140,14 +140,16 @@ def compacted(paths: DataFrame) -> tuple[DataFrame, int]:
         # Pointers at a root stay; all others move to where the one they point at points.
         moving = state.where("root < at")
         ends = moving.select(*TEXT, F.col("at").alias("root"), F.col("root").alias("further"))
-        state = common.checkpointed(state.join(ends, [*TEXT, "root"], "left").select(*TEXT, "at", F.coalesce("further", "root").alias("root"), F.col("further").isNotNull().alias("moved")))
-        rounds += 1
+        after = common.checkpointed(state.join(ends, [*TEXT, "root"], "left").select(*TEXT, "at", F.coalesce("further", "root").alias("root"), F.col("further").isNotNull().alias("moved")))
+        common.forget(state)
+        state, rounds = after, rounds + 1
         if not state.where("moved").limit(1).count():
             break
-        state = state.drop("moved")
     whole = paths.join(state.drop("moved"), [*TEXT, "at"])
     sizes = whole.groupBy(*TEXT, "root").agg(F.sum("n").alias("windows"))
-    return common.checkpointed(whole.join(sizes, [*TEXT, "root"])), rounds
+    out = common.checkpointed(whole.join(sizes, [*TEXT, "root"]))
+    common.forget(state, plain)
+    return out, rounds
 
 
 SOURCE = ["s_doc", "s_text", "s_at", "n"]
@@ -161,7 +163,10 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> D
     nodes = stretches.groupBy("node").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), F.min("path").alias("one"), F.max("path").alias("other"))
     # Written first, so that both sides of the join are read anew and a hot node can be split.
     nodes = common.checkpointed(nodes.where("low < high").select("node", (F.col("one") != F.col("other")).alias("branches")))
-    shared = common.checkpointed(stretches.join(nodes, "node").distinct())
+    # Repeated rows go by all their columns at once, so that the join on a hot node may still be split.
+    shared = stretches.join(nodes, "node").select(F.struct(*stretches.columns, "branches").alias("x")).distinct()
+    shared = common.checkpointed(shared.select("x.*"))
+    common.forget(stretches, nodes)
     firsts = shared.groupBy("node", "path").agg(F.min(F.struct("doc_id", "text_hash", "at", "n", "branches")).alias("x"))
     firsts = common.checkpointed(firsts.select("node", "path", "x.*"))
     texts = with_places(known.select("doc_id", "text_hash", "text"), firsts, "at, n, node, path, branches").where("places is not null")
@@ -175,9 +180,9 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> D
     units = units.select("node", "path", F.col("doc_id").alias("s_doc"), F.col("text_hash").alias("s_text"), F.col("at").alias("p_at"), "root", "windows")
     straight = shared.where("not branches").drop("branches").join(units, ["node", "path"]).where("doc_id > s_doc")
     own = ["doc_id", "text_hash", "s_doc", "s_text", "root", "windows"]
-    runs = straight.groupBy(*own, (F.col("at") - F.col("p_at") + F.col("root")).alias("start")).agg(F.sum("n").alias("got"), F.collect_list(F.struct("at", "n", F.col("p_at").alias("s_at"))).alias("parts"))
+    whole_runs = straight.groupBy(*own, (F.col("at") - F.col("p_at") + F.col("root")).alias("start")).agg(F.sum("n").alias("got"), F.collect_list(F.struct("at", "n", F.col("p_at").alias("s_at"))).alias("parts"))
     whole = F.array(F.struct(F.col("start").cast("int").alias("at"), F.col("windows").cast("int").alias("n"), F.col("root").cast("int").alias("s_at")))
-    straight = runs.select("doc_id", "text_hash", "s_doc", "s_text", F.inline(F.when(F.col("got") == F.col("windows"), whole).otherwise(F.col("parts"))))
+    straight = whole_runs.select("doc_id", "text_hash", "s_doc", "s_text", F.inline(F.when(F.col("got") == F.col("windows"), whole).otherwise(F.col("parts"))))
 
     # Stretches of branching minimizers: whole copies, and edge by edge.
     branching = shared.where("branches").drop("branches")
@@ -196,7 +201,9 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> D
     theirs = source.withColumnsRenamed({"path": "l_path", "s_at": "t_at"})
     single = runs.join(mine, ["node", "path"]).join(theirs, ["node", "l_path"])
     single = single.select("doc_id", "text_hash", "s_doc", "s_text", (F.col("m_at") + F.col("i")).alias("at"), "n", (F.col("t_at") + F.col("i") + F.col("d")).alias("s_at"))
-    return common.checkpointed(straight.unionByName(copied).unionByName(single).distinct())
+    out = common.checkpointed(straight.unionByName(copied).unionByName(single).distinct())
+    common.forget(shared, firsts, edges, paths, source, lows, runs)
+    return out
 
 
 def normal_words(words: tokens.Words) -> tuple[np.ndarray, np.ndarray]:
