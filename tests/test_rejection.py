@@ -25,3 +25,7 @@ def test_quick_acceptance_stays_below_the_odds(n, seen):
 
 def test_list_equals_its_sql(spark, long_dir):
     assert_same(methods.skip_list_z(spark, long_dir), methods.book.sql["skip_list_z"], long_dir)
+
+
+def test_blocks_equal_their_sql(spark, long_dir):
+    assert_same(methods.skip_list_z_blocks(spark, long_dir), methods.book.sql["skip_list_z_blocks"], long_dir)
