@@ -29,3 +29,7 @@ def test_list_equals_its_sql(spark, long_dir):
 
 def test_blocks_equal_their_sql(spark, long_dir):
     assert_same(methods.skip_list_z_blocks(spark, long_dir), methods.book.sql["skip_list_z_blocks"], long_dir)
+
+
+def test_sample_equals_its_sql(spark, long_dir):
+    assert_same(methods.sample_z(spark, long_dir), methods.book.sql["sample_z"], long_dir)
