@@ -6,10 +6,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from weavesample.operators import sampler, skips
-from weavesample.plans import weave
 
-#: Tasks whose offsets are a constant of the plan; those of more are joined.
-FEW_TASKS = 10_000
 SEPARATORS = "[ \\t\\n\\r\\f]+"
 
 
@@ -25,30 +22,48 @@ def document_tokens(documents: DataFrame, low: int = 3, high: int = 13) -> DataF
     return tokens.where(F.octet_length("token").between(low, high))
 
 
-def token_positions(documents: DataFrame, low: int = 3, high: int = 13) -> tuple[DataFrame, int]:
-    """Tokens (doc_id, idx, token) with pos, their place in file order, and how many there are.
-
-    Tokens are counted text by text per task, and numbered as they come out of the texts: nothing is shuffled. The
-    documents must be a scan, whose tasks are the same each time."""
-    tokens = document_tokens(documents, low, high)
-    counts = documents.groupBy(F.spark_partition_id().alias("substream")).agg(F.sum(F.size(_kept(low, high))).alias("rows"))
-    spans = weave.chained([(r.substream, r.rows or 0) for r in counts.orderBy("substream").collect()])
-    total, i = max((x[2] for x in spans), default=0), F.monotonically_increasing_id().bitwiseAND(F.lit(sampler.LOCAL))
-    if len(spans) <= FEW_TASKS:
-        # One constant: where the tokens of each task start.
-        starts = [0] * (max((x[0] for x in spans), default=0) + 1)
-        for task, first, _ in spans:
-            starts[task] = first
-        first = F.get(F.lit(starts).cast("array<bigint>"), F.spark_partition_id())
-        return tokens.select("doc_id", "idx", "token", (first + i).alias("pos")), total
-    firsts = documents.sparkSession.createDataFrame([x[:2] for x in spans], "_task int, _first long")
-    named = tokens.withColumns({"_task": F.spark_partition_id(), "_i": i}).join(sampler._sent(firsts, len(spans)), "_task")
-    return named.select("doc_id", "idx", "token", (F.col("_first") + F.col("_i")).alias("pos")), total
+def text_counts(documents: DataFrame, low: int = 3, high: int = 13) -> DataFrame:
+    """(doc_id, id, rows): the tokens of each text, and its number among all rows of the scan."""
+    return documents.select("doc_id", F.monotonically_increasing_id().alias("id"), F.size(_kept(low, high)).cast("long").alias("rows"))
 
 
-def text_counts(documents: DataFrame, low: int = 3, high: int = 13) -> DataFrame:
-    """(task, id, rows): the tokens of each text, and its number among all rows of the scan."""
-    return documents.select(F.spark_partition_id().alias("task"), F.monotonically_increasing_id().alias("id"), F.size(_kept(low, high)).cast("long").alias("rows"))
+#: Texts of one block of an order, about.
+BLOCK_TEXTS = 1 << 13
+
+
+def text_places(counts: DataFrame) -> tuple[DataFrame, int, int]:
+    """(id, rows, first) of the texts that have tokens, first being the place of a text's first token in the order of
+    doc_id, nulls last; how many texts, and how many tokens.
+
+    The order of ids is cut into blocks of equal width: tokens are summed within a block, and over blocks on the
+    driver. Tasks of a scan are dealt by the size of files, so their numbers say nothing about the order."""
+    texts, block = counts.where("rows > 0"), F.lit(0).cast("long")
+    # Only ids without arithmetic need one order of everything.
+    if counts.schema["doc_id"].dataType.typeName() in ("byte", "short", "integer", "long"):
+        count, least, most = texts.agg(F.count("doc_id"), F.min("doc_id"), F.max("doc_id")).first()
+        width = min((1 << 63) - 1, max(1, (most - least + 1) * BLOCK_TEXTS // count)) if count else 1
+        block = F.coalesce(F.expr(f"cast(doc_id as bigint) div {width}L"), F.lit((1 << 63) - 1))
+    texts, total, number, firsts = texts.withColumn("_block", block), 0, 0, []
+    for r in texts.groupBy("_block").agg(F.sum("rows").alias("rows"), F.count("*").alias("texts")).orderBy("_block").collect():
+        firsts.append((r["_block"], total))
+        total, number = total + r.rows, number + r.texts
+    before = Window.partitionBy("_block").orderBy(F.asc_nulls_last("doc_id"), "id").rowsBetween(Window.unboundedPreceding, -1)
+    table = counts.sparkSession.createDataFrame(firsts, "_block long, _first long")
+    texts = texts.withColumn("_in", F.coalesce(F.sum("rows").over(before), F.lit(0))).join(F.broadcast(table), "_block")
+    return texts.select("id", "rows", (F.col("_first") + F.col("_in")).alias("first")), number, total
+
+
+def token_positions(documents: DataFrame, low: int = 3, high: int = 13) -> tuple[DataFrame, int]:
+    """Tokens (doc_id, idx, token) with pos, their place in the order of (doc_id, idx), and how many there are.
+
+    Tokens are counted text by text, and numbered from the place of their text as they come out of it; texts are
+    shuffled only where they are too many for their places to go to every task. The documents must be a scan, whose
+    tasks are the same each time."""
+    # Counted once, and anew in each call: cached counts would outlive a change of files or of the way they are dealt.
+    places, texts, total = text_places(text_counts(documents, low, high).localCheckpoint())
+    named = documents.select("doc_id", "text", F.monotonically_increasing_id().alias("id")).join(sampler._sent(places.select("id", "first"), texts), "id")
+    tokens = named.select("doc_id", "first", F.posexplode(_kept(low, high)).alias("_i", "x"))
+    return tokens.select("doc_id", "x.idx", "x.token", (F.col("first") + F.col("_i")).alias("pos")), total
 
 
 #: Positions of one cell in which texts and gaps meet.
@@ -56,20 +71,14 @@ CELL = 1 << 12
 
 
 def sample_texts(documents: DataFrame, n: int, seed: int, algo: str = "L", low: int = 3, high: int = 13, counts: DataFrame | None = None) -> DataFrame:
-    """A sample of the tokens of all texts: (slot, version, doc_id, idx, token).
+    """A sample of the tokens of all texts, in the order of (doc_id, idx): (slot, version, doc_id, idx, token).
 
-    One pass over the texts counts their tokens; a gap then passes over whole texts at once, by their counts, and only
-    the at most n texts that hold a row of the sample are taken apart again. The documents must be a scan, whose tasks
-    are the same each time."""
+    One pass over the texts counts their tokens (or ``counts`` has them); a gap then passes over whole texts at once,
+    by their counts, and only the at most n texts that hold a row of the sample are taken apart again. The documents
+    must be a scan, whose tasks are the same each time."""
     spark = documents.sparkSession
-    counts = text_counts(documents, low, high).persist()
-    spans = weave.chained([(r.task, r.rows or 0) for r in counts.groupBy("task").agg(F.sum("rows").alias("rows")).orderBy("task").collect()])
-    total = max((x[2] for x in spans), default=0)
+    texts, _, total = text_places(text_counts(documents, low, high).localCheckpoint() if counts is None else counts)
     last = skips.skip_list(spark, n, total, seed, algo).groupBy("slot").agg(F.max("k").alias("version"), F.max_by("pos", "k").alias("pos"))
-    firsts = spark.createDataFrame([x[:2] for x in spans], "task int, _first long")
-    before = Window.partitionBy("task").orderBy("id").rowsBetween(Window.unboundedPreceding, -1)
-    texts = counts.where("rows > 0").withColumn("_in", F.coalesce(F.sum("rows").over(before), F.lit(0))).join(sampler._sent(firsts, len(spans)), "task")
-    texts = texts.select("id", "rows", (F.col("_first") + F.col("_in")).alias("first"))
     texts = texts.withColumn("_cell", F.explode(F.sequence(F.floor(F.col("first") / CELL), F.floor((F.col("first") + F.col("rows") - 1) / CELL))))
     last = last.withColumn("_cell", F.floor(F.col("pos") / CELL))
     hit = texts.join(F.broadcast(last) if n <= sampler.BROADCAST_GAPS else last, "_cell").where((F.col("pos") >= F.col("first")) & (F.col("pos") < F.col("first") + F.col("rows")))
