@@ -57,3 +57,14 @@ def test_given_counts_are_used(spark, mixed_dir):
     docs = spark.read.parquet(f"{mixed_dir}/documents.parquet")
     counts = tokens.text_counts(docs)
     assert tokens.sample_texts(docs, 64, 1, counts=counts.where("doc_id < 0")).where("doc_id >= 0").count() == 0
+
+
+def test_sample_by_tokens_equals_its_sql(spark, mixed_dir, monkeypatch):
+    assert_same(methods.tokens_sample_rows(spark, mixed_dir), methods.book.sql["tokens_sample_rows"], mixed_dir)
+    # The same where places are joined by a shuffle.
+    monkeypatch.setattr(tokens.sampler, "BROADCAST_STREAMS", 100)
+    _small_tasks(spark, True)
+    try:
+        assert_same(methods.tokens_sample_rows(spark, mixed_dir), methods.book.sql["tokens_sample_rows"], mixed_dir)
+    finally:
+        _small_tasks(spark, False)
