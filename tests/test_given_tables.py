@@ -24,3 +24,9 @@ def test_fill_takes_the_first_rows(spark, tmp_path):
 
 def test_fill_of_a_short_table(spark, tmp_path):
     assert _on(spark, tmp_path, "fill_rows", ("lineitem", ["id as l_orderkey", "id as l_partkey"], 9, 1)).count() == 9
+
+
+def test_bound_of_each_stream(spark, tmp_path):
+    """A stream of 1,000 rows is its own list; one of 5,000 needs 1,024 (1 + ln(5,000 / 1,024)) insertions."""
+    got = {r.l_linenumber: r for r in _on(spark, tmp_path, "handout_bound", ("lineitem", ["if(id < 1000, 1, 2) as l_linenumber"], 6_000, 3)).collect()}
+    assert {k: (r.total, r.expected, r.within) for k, r in got.items()} == {1: (1_000.0, 1_256.0, True), 2: (5_000.0, 2_903.78, True)}
