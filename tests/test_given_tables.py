@@ -30,3 +30,11 @@ def test_bound_of_each_stream(spark, tmp_path):
     """A stream of 1,000 rows is its own list; one of 5,000 needs 1,024 (1 + ln(5,000 / 1,024)) insertions."""
     got = {r.l_linenumber: r for r in _on(spark, tmp_path, "handout_bound", ("lineitem", ["if(id < 1000, 1, 2) as l_linenumber"], 6_000, 3)).collect()}
     assert {k: (r.total, r.expected, r.within) for k, r in got.items()} == {1: (1_000.0, 1_256.0, True), 2: (5_000.0, 2_903.78, True)}
+
+
+def test_grid_grows_with_the_years(spark, tmp_path):
+    """3,000 rows a year, of which the last has no date."""
+    out = _on(spark, tmp_path, "handout_grid", ("lineitem", ["if(id < 9000, timestamp'1992-06-01 00:00:00' + make_interval(cast(id div 3000 as int)), null) as l_shipdate"], 12_000, 3))
+    got = {(r.n, r.upto, r.threads): (r.total, r.expected) for r in out.collect()}
+    assert len(got) == 36 and {k[1]: v[0] for k, v in got.items()} == {1992: 3_000, 1993: 6_000, 1994: 9_000, None: 12_000}
+    assert got[65536, 1994, 16] == (9_000, 9_032.0) and got[64, 1992, 1] == (3_000, 312.239)
