@@ -1,6 +1,10 @@
 """Queries that work on a given table: their results follow its rows, as those of their SQL do."""
 
+import math
+
 from tests.compare import assert_same
+from weavesample.functions import formulas
+from weavesample.operators import skips
 from weavesample.workloads import measures, methods, surround
 
 
@@ -38,3 +42,17 @@ def test_grid_grows_with_the_years(spark, tmp_path):
     got = {(r.n, r.upto, r.threads): (r.total, r.expected) for r in out.collect()}
     assert len(got) == 36 and {k[1]: v[0] for k, v in got.items()} == {1992: 3_000, 1993: 6_000, 1994: 9_000, None: 12_000}
     assert got[65536, 1994, 16] == (9_000, 9_032.0) and got[64, 1992, 1] == (3_000, 312.239)
+
+
+def test_list_is_counted_at_its_rows(spark, tmp_path):
+    """The first 1,024 rows all enter, and no more come for a stream that ends there."""
+    out = _on(spark, tmp_path, "handout_list", ("lineitem", ["if(id < 1024, 1, 2) as l_linenumber"], 20_000, 3))
+    got = {r.l_linenumber: (r.rows, r.insertions, r.handouts) for r in out.collect()}
+    total = sum(1 for _ in skips.entries(1024, 20_000, 42))
+    assert got == {1: (1_024, 1_024, 1_026), 2: (18_976, total - 1_024, total - 1_022)}
+
+
+def test_list_for_two_to_the_62(spark):
+    """Within four deviations of n(1 + ln(N/n)), where the stream is far longer than any table."""
+    made = skips.skip_list(spark, 1024, 1 << 62, 42).count()
+    assert abs(made - formulas.expected_insertions(1024, 2.0**62)) < 4 * math.sqrt(formulas.insertion_variance(1024, 1 << 62))
