@@ -56,3 +56,16 @@ def test_list_for_two_to_the_62(spark):
     """Within four deviations of n(1 + ln(N/n)), where the stream is far longer than any table."""
     made = skips.skip_list(spark, 1024, 1 << 62, 42).count()
     assert abs(made - formulas.expected_insertions(1024, 2.0**62)) < 4 * math.sqrt(formulas.insertion_variance(1024, 1 << 62))
+
+
+def test_every_order_is_sampled_alike(spark, tmp_path):
+    """Tenths and priorities of 5,000 orders over 400 seeds: all 4,000 rows are there, chi-square within its bounds."""
+    out = _on(spark, tmp_path, "inclusion_histogram", ("orders", ["if(id % 3 = 0, 'low', 'high') as o_orderpriority"], 5_000, 3)).collect()
+    assert len(out) == 20 and sum(r.hits for r in out) == 4_000 and sum(r.rows for r in out) == 5_000
+    assert abs(sum(r.expected for r in out) - 4_000) < 1e-6 and sum(r.chi2_term for r in out) < 19 + 4 * math.sqrt(38)
+
+
+def test_histogram_of_few_orders(spark, tmp_path):
+    """Each of seven orders is in each sample."""
+    out = _on(spark, tmp_path, "inclusion_histogram", ("orders", ["'x' as o_orderpriority"], 7, 1)).collect()
+    assert sum(r.hits for r in out) == 2_800 and all(r.hits == r.expected for r in out)
