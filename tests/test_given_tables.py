@@ -69,3 +69,20 @@ def test_histogram_of_few_orders(spark, tmp_path):
     """Each of seven orders is in each sample."""
     out = _on(spark, tmp_path, "inclusion_histogram", ("orders", ["'x' as o_orderpriority"], 7, 1)).collect()
     assert sum(r.hits for r in out) == 2_800 and all(r.hits == r.expected for r in out)
+
+
+def test_bounded_sizes_of_the_table(spark, tmp_path):
+    """Of 2,000 rows, 600, 200 and no more lie above the cuts; a side of at most 500 is held whole."""
+    out = _on(spark, tmp_path, "merge_bounded_sizes", ("lineitem", ["case when id < 1400 then 20.0d when id < 1800 then 30.0d else 40.0d end as l_quantity"], 2_000, 3)).collect()
+    got = {(r.cut, r.threshold): (r.left_rows, r.right_rows, r.m) for r in out}
+    assert len(got) == 12 and got[25, 0.1][:2] == (1_400, 600) and got[44, 0.1] == (2_000, 0, 500)
+    assert all(got[q, 0.001][2] <= got[q, 0.01][2] <= got[q, 0.1][2] for q in (25, 37, 44)) and all(r.chance <= r.threshold for r in out)
+
+
+def test_bounded_sizes_of_no_rows(spark, tmp_path):
+    assert _on(spark, tmp_path, "merge_bounded_sizes", ("lineitem", ["double(id) as l_quantity"], 0, 1)).count() == 0
+
+
+def test_ways_of_large_tables():
+    for a, b in ((36_000_000, 1_000), (36_000_000, 35_999_700), (5_000, 3), (1_500, 700), (10, 4), (10**12, 500)):
+        assert abs(formulas._ln_choose(a, b) - float(math.log(math.comb(a, b)))) < 1e-10 * max(1, math.log(math.comb(a, b)) / 100)
