@@ -86,3 +86,9 @@ def test_bounded_sizes_of_no_rows(spark, tmp_path):
 def test_ways_of_large_tables():
     for a, b in ((36_000_000, 1_000), (36_000_000, 35_999_700), (5_000, 3), (1_500, 700), (10, 4), (10**12, 500)):
         assert abs(formulas._ln_choose(a, b) - float(math.log(math.comb(a, b)))) < 1e-10 * max(1, math.log(math.comb(a, b)) / 100)
+
+
+def test_every_customer_meets_every_seed(spark, tmp_path):
+    """One customer has no key, and so no draw."""
+    out = _on(spark, tmp_path, "op_cross_seeds", ("customer", ["nullif(id, 7) * 5 as c_custkey"], 1_000, 3)).collect()
+    assert sorted(r.seed for r in out) == list(range(20)) and all(r.n == 1_000 and 400 < r.low < 600 for r in out)
