@@ -92,3 +92,9 @@ def test_every_customer_meets_every_seed(spark, tmp_path):
     """One customer has no key, and so no draw."""
     out = _on(spark, tmp_path, "op_cross_seeds", ("customer", ["nullif(id, 7) * 5 as c_custkey"], 1_000, 3)).collect()
     assert sorted(r.seed for r in out) == list(range(20)) and all(r.n == 1_000 and 400 < r.low < 600 for r in out)
+
+
+def test_draws_of_the_customers_keys(spark, tmp_path):
+    """A null key has no draw."""
+    out = _on(spark, tmp_path, "op_udf_scalar", ("customer", ["nullif(id, 3) * 11 as c_custkey"], 50, 3)).collect()
+    assert len(out) == 50 and [(r.u, r.slot) for r in out if r.c_custkey is None] == [(None, None)]
