@@ -98,3 +98,10 @@ def test_draws_of_the_customers_keys(spark, tmp_path):
     """A null key has no draw."""
     out = _on(spark, tmp_path, "op_udf_scalar", ("customer", ["nullif(id, 3) * 11 as c_custkey"], 50, 3)).collect()
     assert len(out) == 50 and [(r.u, r.slot) for r in out if r.c_custkey is None] == [(None, None)]
+
+
+def test_a_list_for_each_stream(spark, tmp_path):
+    """Streams of 40 and of 1,960 rows: the short one is all fill."""
+    out = _on(spark, tmp_path, "op_udtf_skips", ("lineitem", ["if(id < 40, 1, 2) as l_linenumber"], 2_000, 3)).collect()
+    assert sorted(r.pos for r in out if r.l_linenumber == 1) == list(range(40))
+    assert sorted((r.k, r.skip, r.pos, r.slot) for r in out if r.l_linenumber == 2) == list(skips.entries(64, 1_960, 42))
