@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from weavesample.operators import sampler, skips
+from weavesample.workloads.base import scratch
 
 SEPARATORS = "[ \\t\\n\\r\\f]+"
 
@@ -27,6 +28,15 @@ def text_counts(documents: DataFrame, low: int = 3, high: int = 13) -> DataFrame
     return documents.select("doc_id", F.monotonically_increasing_id().alias("id"), F.size(_kept(low, high)).cast("long").alias("rows"))
 
 
+def _counted(documents: DataFrame, low: int, high: int) -> DataFrame:
+    """text_counts, once for all, in the folder that all executors share: 24 bytes a text.
+
+    They are counted anew in each call; cached ones would outlive a change of files or of the way they are dealt."""
+    counts, path = text_counts(documents, low, high), scratch(documents.sparkSession)
+    counts.write.parquet(path)
+    return documents.sparkSession.read.schema(counts.schema).parquet(path)
+
+
 #: Texts of one block of an order, about.
 BLOCK_TEXTS = 1 << 13
 
@@ -59,8 +69,7 @@ def token_positions(documents: DataFrame, low: int = 3, high: int = 13) -> tuple
     Tokens are counted text by text, and numbered from the place of their text as they come out of it; texts are
     shuffled only where they are too many for their places to go to every task. The documents must be a scan, whose
     tasks are the same each time."""
-    # Counted once, and anew in each call: cached counts would outlive a change of files or of the way they are dealt.
-    places, texts, total = text_places(text_counts(documents, low, high).localCheckpoint())
+    places, texts, total = text_places(_counted(documents, low, high))
     named = documents.select("doc_id", "text", F.monotonically_increasing_id().alias("id")).join(sampler._sent(places.select("id", "first"), texts), "id")
     tokens = named.select("doc_id", "first", F.posexplode(_kept(low, high)).alias("_i", "x"))
     return tokens.select("doc_id", "x.idx", "x.token", (F.col("first") + F.col("_i")).alias("pos")), total
@@ -77,7 +86,7 @@ def sample_texts(documents: DataFrame, n: int, seed: int, algo: str = "L", low:
     by their counts, and only the at most n texts that hold a row of the sample are taken apart again. The documents
     must be a scan, whose tasks are the same each time."""
     spark = documents.sparkSession
-    texts, _, total = text_places(text_counts(documents, low, high).localCheckpoint() if counts is None else counts)
+    texts, _, total = text_places(_counted(documents, low, high) if counts is None else counts)
     last = skips.skip_list(spark, n, total, seed, algo).groupBy("slot").agg(F.max("k").alias("version"), F.max_by("pos", "k").alias("pos"))
     texts = texts.withColumn("_cell", F.explode(F.sequence(F.floor(F.col("first") / CELL), F.floor((F.col("first") + F.col("rows") - 1) / CELL))))
     last = last.withColumn("_cell", F.floor(F.col("pos") / CELL))
